@@ -5,13 +5,21 @@ from __future__ import annotations
 from importlib import import_module
 
 _WHERE = {
+    "op9_jaccard_join": "jaccard_join",
     "op8_quality_rules": "quality_rules",
 }
 
 
+_SQL = ("op9_jaccard_join",)
+
+
 def queries() -> dict:
     return {name: getattr(import_module(f"snapbracket.llm.{module}"), name) for name, module in _WHERE.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {name: _oracle(name) for name in _SQL}
+
+
+def _oracle(name: str) -> str:
+    return import_module(f"snapbracket.llm.{_WHERE[name]}").ORACLE
