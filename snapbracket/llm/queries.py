@@ -6,11 +6,12 @@ from importlib import import_module
 
 _WHERE = {
     "op9_jaccard_join": "jaccard_join",
+    "op3_decontaminate": "decontaminate",
     "op8_quality_rules": "quality_rules",
 }
 
 
-_SQL = ("op9_jaccard_join",)
+_SQL = ("op3_decontaminate", "op9_jaccard_join",)
 
 
 def queries() -> dict:
