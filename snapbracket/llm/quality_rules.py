@@ -27,25 +27,32 @@ def words(text: Column) -> Column:
 
 
 def keyed(docs: DataFrame) -> DataFrame:
-    """doc_id and text with a hash of the text: rows that agree in both have the same answers."""
-    return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
+    """doc_id and text with a hash of the text: rows that agree in both have the same answers.
+
+    Texts are dealt by doc_id here, in the same way for every use in a query, so they are shuffled once and the
+    exchange is used again.
+    """
+    return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).repartition("doc_id").withColumn("th", F.xxhash64("text"))
 
 
 def grams(keyed_docs: DataFrame, buckets: int = BUCKETS, *extra: str) -> DataFrame:
-    """One row for each word: its bucket and that of the word pair it begins (null at the end)."""
+    """One row for each word: the word, its bucket and that of the word pair it begins (null at the end)."""
     w = keyed_docs.select("doc_id", "th", *extra, words(F.col("text")).alias("w"))
     e = w.select("doc_id", "th", *extra, F.posexplode("w").alias("pos", "a"), "w")
     b = F.get("w", F.col("pos") + 1)
     n = F.lit(buckets)
-    return e.select("doc_id", "th", *extra, F.pmod(F.xxhash64("a"), n).cast("int").alias("uni"), F.when(b.isNotNull(), F.pmod(F.xxhash64("a", b), n).cast("int") + n).alias("bi"))
+    return e.select("doc_id", "th", *extra, "a", F.pmod(F.xxhash64("a"), n).alias("uni"), F.when(b.isNotNull(), F.pmod(F.xxhash64("a", b), n) + n).alias("bi"))
+
+
+def trusted_marks(trusted_ids: DataFrame) -> DataFrame:
+    return trusted_ids.select(F.col("doc_id").alias("trusted_id")).where("trusted_id is not null").distinct()
 
 
 def fit_ratios(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS) -> DataFrame:
     """(bucket, ratio) for the at most 2 * buckets hashed n-grams; counts cover all texts, smoothed by one a bucket."""
-    marks = trusted_ids.select(F.col("doc_id").alias("trusted_id")).where("trusted_id is not null").distinct()
+    marks = trusted_marks(trusted_ids).hint("shuffle_hash")
     k = keyed(docs).join(marks, F.col("doc_id") == F.col("trusted_id"), "left").withColumn("good", F.col("trusted_id").isNotNull().cast("long"))
-    g = grams(k, buckets, "good")
-    each = g.select("good", F.explode(F.array("uni", "bi")).alias("bucket")).where("bucket is not null")
+    each = grams(k, buckets, "good").select("good", F.explode(F.array("uni", "bi")).alias("bucket")).where("bucket is not null")
     c = each.groupBy("bucket").agg(F.sum("good").alias("t"), F.count("*").alias("r"))
     half = (F.col("bucket") >= buckets).cast("int")
     tot = c.groupBy(half.alias("half")).agg(F.sum("t").alias("tt"), F.sum("r").alias("rr"))
@@ -55,53 +62,58 @@ def fit_ratios(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS)
 
 
 def ratio_scores(docs: DataFrame, ratios: DataFrame, buckets: int = BUCKETS) -> DataFrame:
-    """(doc_id, th, score): the mean ratio over the n-grams of a text. ratios has 2 * buckets rows at most, so it is broadcast."""
-    g = grams(keyed(docs), buckets).select("doc_id", "th", F.explode(F.array("uni", "bi")).alias("bucket")).where("bucket is not null")
-    s = g.join(F.broadcast(ratios), "bucket", "left").groupBy("doc_id", "th")
-    return s.agg((F.sum(F.coalesce("ratio", F.lit(0.0))) / F.count("*")).alias("score"))
+    """(doc_id, th, score, n_words, word_chars): score is the mean ratio over a text's n-grams. ratios has 2 * buckets rows
+    at most, so it is broadcast. A text without words gives no row."""
+    once = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text")).withColumn("one", F.monotonically_increasing_id())
+    g = grams(once, buckets, "one")
+    u, b = ratios.toDF("uni", "ru"), ratios.toDF("bi", "rb")
+    j = g.join(F.broadcast(u), "uni", "left").join(F.broadcast(b), "bi", "left")
+    per_row = j.groupBy("doc_id", "th", "one").agg(F.sum(F.coalesce("ru", F.lit(0.0)) + F.coalesce("rb", F.lit(0.0))).alias("s"), F.count("*").alias("n_words"), F.sum(F.length("a")).alias("word_chars"))
+    s = per_row.groupBy("doc_id", "th").agg(F.first("s").alias("s"), F.first("n_words").alias("n_words"), F.first("word_chars").alias("word_chars"))
+    return s.select("doc_id", "th", (F.col("s") / (2 * F.col("n_words") - 1)).alias("score"), "n_words", "word_chars")
+
+
+def windows3(keyed_docs: DataFrame, *extra: str) -> DataFrame:
+    w = keyed_docs.select("doc_id", "th", *extra, words(F.col("text")).alias("w")).where(F.size("w") > 3)
+    e = w.select("doc_id", "th", *extra, F.posexplode("w").alias("pos", "a"), "w").where(F.col("pos") + 2 < F.size("w"))
+    return e.select("doc_id", "th", *extra, F.col("pos").cast("long").alias("pos"), F.xxhash64("a", F.get("w", F.col("pos") + 1), F.get("w", F.col("pos") + 2)).alias("h"))
 
 
 def repeated_words(docs: DataFrame) -> DataFrame:
     """(doc_id, th, n_repeat_words): word positions inside three-word windows that the text holds twice or more.
 
-    Texts are dealt by doc_id once; all that follows stays in those partitions.
+    A window that occurs two or three times has its places from least, greatest and sum; only the texts with more
+    frequent windows are taken apart again.
     """
-    k = keyed(docs).repartition("doc_id").withColumn("row", F.monotonically_increasing_id())
-    w = k.select("doc_id", "th", "row", words(F.col("text")).alias("w")).where(F.size("w") > 3)
-    e = w.select("doc_id", "th", "row", F.posexplode("w").alias("pos", "a"), "w")
-    e = e.select("doc_id", "th", "row", "pos", F.xxhash64("a", F.get("w", F.col("pos") + 1), F.get("w", F.col("pos") + 2)).alias("h"), (F.col("pos") + 2 < F.size("w")).alias("full")).where("full")
-    from pyspark.sql import Window
-
-    e = e.withColumn("k", F.xxhash64("doc_id", "row", "h")).withColumn("c", F.count("*").over(Window.partitionBy("k", "doc_id", "th", "row", "h")))
-    p = e.where("c > 1").groupBy("doc_id", "th", "row").agg(F.collect_list("pos").alias("p"))
+    k = keyed(docs)
+    e = windows3(k.withColumn("row", F.monotonically_increasing_id()), "row")
+    g = e.groupBy("doc_id", "th", "row", "h").agg(F.count("*").alias("c"), F.min("pos").alias("p1"), F.max("pos").alias("p2"), F.sum("pos").alias("s")).where("c > 1")
+    few = g.where("c < 4").select("doc_id", "th", F.explode(F.expr("if(c = 2, array(p1, p2), array(p1, s - p1 - p2, p2))")).alias("pos"))
+    many = g.where("c >= 4").select(F.col("doc_id").alias("d"), F.col("th").alias("t"), F.col("h").alias("g")).distinct()
+    again = windows3(k.join(many.select("d", "t").distinct(), F.expr("doc_id <=> d and th = t"), "left_semi"))
+    often = again.join(many, F.expr("doc_id <=> d and th = t and h = g"), "left_semi").select("doc_id", "th", "pos")
+    p = few.union(often).groupBy("doc_id", "th").agg(F.collect_set("pos").alias("p"))
     covered = F.array_distinct(F.concat("p", F.transform("p", lambda x: x + 1), F.transform("p", lambda x: x + 2)))
-    return p.groupBy("doc_id", "th").agg(F.max(F.size(covered)).cast("long").alias("n_repeat_words"))
+    return p.select("doc_id", "th", F.size(covered).cast("long").alias("n_repeat_words"))
 
 
 def base_counts(docs: DataFrame) -> DataFrame:
-    k = keyed(docs)
-    without = lambda chars: F.length("text") - F.length(F.translate("text", chars, ""))
+    k = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
     lines = F.filter(F.split("text", "\n", -1), lambda x: F.btrim(x, F.lit(BLANKS)) != "")
-    return k.select(
-        "doc_id", "th",
-        F.size(words(F.col("text"))).cast("long").alias("n_words"),
-        (F.length("text") - without(BLANKS)).cast("long").alias("word_chars"),
-        without("#*$%&|<>").cast("long").alias("n_symbols"),
-        (F.size(lines) - F.size(F.array_distinct(lines))).cast("long").alias("n_dup_lines"),
-    )
+    return k.select("doc_id", "th", F.regexp_count("text", F.lit("[#*$%&|<>]")).cast("long").alias("n_symbols"), lines.alias("l")).select("doc_id", "th", "n_symbols", (F.size("l") - F.size(F.array_distinct("l"))).cast("long").alias("n_dup_lines"))
 
 
 def judge(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS, spread: float = 6.0, ceiling: float = -0.1) -> DataFrame:
     """One row a document: base counts, base_failed, score, threshold and kept."""
     ratios = cut(fit_ratios(docs, trusted_ids, buckets))
     scores = cut(ratio_scores(docs, ratios, buckets))
-    marks = trusted_ids.select(F.col("doc_id").alias("trusted_id")).where("trusted_id is not null").distinct()
-    own = scores.join(marks, F.col("doc_id") == F.col("trusted_id"), "left_semi")
+    own = scores.join(trusted_marks(trusted_ids), F.col("doc_id") == F.col("trusted_id"), "left_semi")
     limit = own.agg(F.least(F.coalesce(F.avg("score") - spread * F.coalesce(F.stddev_pop("score"), F.lit(0.0)), F.lit(-1e9)), F.lit(ceiling)).alias("threshold")).first()[0]
     r = repeated_words(docs).toDF("r_id", "r_th", "n_rep")
-    s = scores.select("doc_id", "th", "score").toDF("s_id", "s_th", "s_score")
+    s = scores.toDF("s_id", "s_th", "s_score", "s_words", "s_chars")
     j = base_counts(docs).join(s, F.expr("doc_id <=> s_id and th = s_th"), "left").join(r, F.expr("doc_id <=> r_id and th = r_th"), "left")
-    j = j.withColumns({"n_repeat_words": F.coalesce("n_rep", F.lit(0)).cast("long"), "score": F.coalesce("s_score", F.lit(0.0))}).drop("s_id", "s_th", "s_score", "r_id", "r_th", "n_rep")
+    zero = lambda c: F.coalesce(c, F.lit(0)).cast("long")
+    j = j.withColumns({"n_words": zero("s_words"), "word_chars": zero("s_chars"), "n_repeat_words": zero("n_rep"), "score": F.coalesce("s_score", F.lit(0.0))}).drop("s_id", "s_th", "s_score", "s_words", "s_chars", "r_id", "r_th", "n_rep")
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return j.drop("th").withColumn("base_failed", failed).withColumn("threshold", F.lit(float(limit))).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= F.col("threshold")))
 
