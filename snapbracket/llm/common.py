@@ -40,21 +40,6 @@ def map_rows(df: DataFrame, f: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.
     return df.select(*columns).mapInArrow(f, schema)
 
 
-class WordHash(dict):
-    """64-bit hashes of words given as bytes, kept while they fit MEMO entries."""
-
-    def __missing__(self, word: bytes) -> int:
-        import xxhash
-
-        if len(self) >= MEMO:
-            self.clear()
-        self[word] = h = xxhash.xxh64_intdigest(word)
-        return h
-
-    def of(self, words: list[bytes]) -> np.ndarray:
-        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
-
-
 def words_of(text: str | None) -> list[bytes]:
     """Words [^\\x20\\x09-\\x0D]+ after lower-casing A-Z; bytes.lower and bytes.split touch exactly those characters."""
     return (text or "").encode("utf-8", "surrogatepass").lower().split()
@@ -71,6 +56,85 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
+_BLANK = np.zeros(256, bool)
+_BLANK[[9, 10, 11, 12, 13, 32]] = True
+_BYTE = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xA24BAED4963EE407)) | np.uint64(1)
+_BYTE[65:91] = _BYTE[97:123]
+_P = 0x9FB21C651E98DF25
+_POWERS = [np.ones(1, np.uint64), np.ones(1, np.uint64)]
+
+
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd number and of its inverse, modulo 2 ** 64."""
+    if len(_POWERS[0]) < n:
+        for k, p in enumerate((_P, pow(_P, -1, 1 << 64))):
+            x = np.full(n, p, np.uint64)
+            x[0] = 1
+            _POWERS[k] = np.multiply.accumulate(x)
+    return _POWERS[0], _POWERS[1]
+
+
+def word_spans(data: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Starts and ends (exclusive) of the words in a buffer of texts one after another, and each text's first word."""
+    word = ~_BLANK[data]
+    first = np.zeros(len(data) + 1, bool)
+    first[offsets] = True
+    before = np.empty(len(data), bool)
+    before[:1] = True
+    np.logical_not(word[:-1], out=before[1:])
+    starts = np.flatnonzero(word & (before | first[:-1]))
+    after = np.empty(len(data), bool)
+    after[-1:] = True
+    np.logical_not(word[1:], out=after[:-1])
+    ends = np.flatnonzero(word & (after | first[1:])) + 1
+    return starts, ends, np.searchsorted(starts, offsets)
+
+
+def hash_spans(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit hashes of stretches of the buffer, A-Z as a-z: polynomial sums over all bytes at once, then mixed."""
+    up, down = _powers(len(data) + 1)
+    total = np.zeros(len(data) + 1, np.uint64)
+    np.cumsum(_BYTE[data] * up[: len(data)], out=total[1:])
+    return mix((total[ends] - total[starts]) * down[starts] + (ends - starts).astype(np.uint64))
+
+
+def text_slices(texts: pa.Array, most: int = 1 << 20) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """Runs of texts of about `most` bytes (a longer text alone): first and last (exclusive) text, bytes, offsets."""
+    texts = texts.cast(pa.large_string()).fill_null("")
+    if not len(texts):
+        return
+    off = np.frombuffer(texts.buffers()[1], np.int64)[texts.offset : texts.offset + len(texts) + 1]
+    data = np.frombuffer(texts.buffers()[2], np.uint8) if texts.buffers()[2] is not None else np.zeros(0, np.uint8)
+    a = 0
+    while a < len(texts):
+        b = max(a + 1, int(np.searchsorted(off, off[a] + most, side="right")) - 1)
+        yield a, b, data[off[a] : off[b]], off[a : b + 1] - off[a]
+        a = b
+
+
+def hashed_words(texts: pa.Array) -> Iterator[tuple[int, int, np.ndarray, np.ndarray]]:
+    """For runs of texts: first and last (exclusive) text, hashes of all their words, each text's first word and the end."""
+    for a, b, data, off in text_slices(texts):
+        starts, ends, at = word_spans(data, off)
+        yield a, b, hash_spans(data, starts, ends), at
+
+
+def shingle_runs(texts: pa.Array, width: int) -> Iterator[np.ndarray]:
+    """Hashes of each text's shingles, in order, text by text."""
+    for a, b, h, at in hashed_words(texts):
+        every = shingles(h, width) if len(h) >= width else h[:0]
+        for k in range(b - a):
+            n = at[k + 1] - at[k]
+            yield every[at[k] : at[k + 1] - width + 1] if n >= width else shingles(h[at[k] : at[k + 1]], width)
+
+
+def shingle_sets(texts: pa.Array, width: int) -> Iterator[np.ndarray]:
+    """Each text's distinct shingles, sorted."""
+    for r in shingle_runs(texts, width):
+        r = np.sort(r)
+        yield r[np.concatenate([[True], r[1:] != r[:-1]])] if len(r) else r
+
+
 def shingles(h: np.ndarray, width: int) -> np.ndarray:
     """Hashes of all runs of `width` words in order; fewer words give one run of all of them, none give nothing."""
     n = len(h)

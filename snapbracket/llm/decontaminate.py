@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from snapbracket.llm.common import WordHash, cut, map_rows, mix, shingles, signed, table, words_of
+from snapbracket.llm.common import cut, map_rows, mix, shingle_runs, shingle_sets, signed, table
 
 BANDS, FILTER_BITS, RATIO = 8, 1 << 26, 1.3
 #: Shingles that are slid over at once.
@@ -60,9 +60,8 @@ def item_rows(items: DataFrame, width: int) -> DataFrame:
     """(item_id, n, cls, s, keys): an item's size, class, distinct shingles and band keys."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordHash()
         for b in batches:
-            sets = [np.unique(shingles(memo.of(words_of(t)), width)) for t in b["text"].to_pylist()]
+            sets = list(shingle_sets(b["text"], width))
             keep = [k for k, s in enumerate(sets) if len(s)]
             sets = [sets[k] for k in keep]
             cls = [size_class(len(s)) for s in sets]
@@ -123,8 +122,6 @@ def leaks(docs: DataFrame, items: DataFrame, width: int = 5, per: int = 80) -> D
         return docs.sparkSession.createDataFrame([], "doc_id long, th long, item_id long, shared long, n long")
 
     def search(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordHash()
-
         def flush(part: list) -> pa.RecordBatch:
             found = hit_windows([r for _, _, r in part], classes, shared.value)
             rows = [(part[k][0], part[k][1], signed(v).tolist(), np.unique(part[k][2]).tobytes()) for k, v in found.items()]
@@ -132,8 +129,7 @@ def leaks(docs: DataFrame, items: DataFrame, width: int = 5, per: int = 80) -> D
 
         part, total = [], 0
         for b in batches:
-            for i, h, t in zip(b["doc_id"].to_pylist(), b["th"].to_pylist(), b["text"].to_pylist(), strict=True):
-                r = shingles(memo.of(words_of(t)), width)
+            for i, h, r in zip(b["doc_id"].to_pylist(), b["th"].to_pylist(), shingle_runs(b["text"], width), strict=True):
                 if len(r):
                     part.append((i, h, r))
                     total += len(r)

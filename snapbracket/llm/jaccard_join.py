@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from snapbracket.llm.common import WordHash, cut, map_rows, mix, shingles, signed, table, words_of
+from snapbracket.llm.common import cut, map_rows, mix, shingle_sets, shingles, signed, table
 from snapbracket.llm.components import components
 
 #: Cells of the table of shingle counts, and its parts when it is summed.
@@ -63,41 +63,29 @@ def boundary(sizes: dict[int, int], per: int, weight: float = 8.0) -> int:
     return at
 
 
-def set_of(memo: WordHash, text: str | None, width: int) -> np.ndarray:
-    return np.unique(shingles(memo.of(words_of(text)), width))
-
-
 def name_of(s: np.ndarray) -> int:
     return int.from_bytes(blake2b(s.tobytes(), digest_size=8).digest(), "little", signed=True) if len(s) else 0
 
 
-def sizes_and_names(docs: DataFrame, width: int) -> DataFrame:
-    """(doc_id, n, fp) of every row."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo = WordHash()
-        for b in batches:
-            sets = [set_of(memo, t, width) for t in b["text"].to_pylist()]
-            yield pa.RecordBatch.from_arrays([b["doc_id"].cast(pa.int64()), pa.array(map(len, sets), pa.int64()), pa.array(map(name_of, sets), pa.int64())], ["doc_id", "n", "fp"])
-
-    return map_rows(docs, run, "doc_id long, n long, fp long", "doc_id", "text")
-
-
-def cell_counts(docs: DataFrame, width: int) -> np.ndarray:
-    """How many shingles of all sets fall into each of CELLS cells: an order of shingles of fixed size, over all texts."""
+def names_and_cells(docs: DataFrame, width: int) -> tuple[DataFrame, np.ndarray]:
+    """(doc_id, n, fp) of every row, and how many shingles of all sets fall into each of CELLS cells: from the counts
+    comes an order of shingles whose table has a fixed size and covers all texts."""
     step = CELLS // PARTS
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, c = WordHash(), np.zeros(CELLS, np.int64)
-        salt, some = 0, False
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        c, salt = np.zeros(CELLS, np.int64), 0
         for b in batches:
-            for t in b["text"].to_pylist():
-                s = set_of(memo, t, width)
-                some = some or len(s) > 0
-                salt = (salt * 31 + len(s)) % 32
+            n, fp = [], []
+            for s in shingle_sets(b["text"], width):
+                n.append(len(s))
+                fp.append(name_of(s))
                 np.add.at(c, (s % np.uint64(CELLS)).astype(np.int64), 1)
-        if some:
-            yield pa.RecordBatch.from_arrays([pa.array(range(PARTS), pa.int32()), pa.array([salt] * PARTS, pa.int32()), pa.array([c[k * step : (k + 1) * step].tobytes() for k in range(PARTS)], pa.binary())], ["part", "salt", "c"])
+            salt = (salt * 31 + sum(n)) % 32
+            k = len(n)
+            yield pa.RecordBatch.from_arrays([b["doc_id"].cast(pa.int64()), pa.array(n, pa.int64()), pa.array(fp, pa.int64()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.int32()), pa.nulls(k, pa.binary())], ["doc_id", "n", "fp", "part", "salt", "c"])
+        if c.any():
+            none = pa.nulls(PARTS, pa.int64())
+            yield pa.RecordBatch.from_arrays([none, none, none, pa.array(range(PARTS), pa.int32()), pa.array([salt] * PARTS, pa.int32()), pa.array([c[k * step : (k + 1) * step].tobytes() for k in range(PARTS)], pa.binary())], ["doc_id", "n", "fp", "part", "salt", "c"])
 
     def add(t: pa.Table) -> pa.Table:
         c = np.zeros(step, np.int64)
@@ -105,12 +93,13 @@ def cell_counts(docs: DataFrame, width: int) -> np.ndarray:
             c += np.frombuffer(x.as_buffer(), np.int64)
         return pa.table({"part": t["part"][:1], "salt": t["salt"][:1], "c": pa.array([c.tobytes()], pa.binary())})
 
+    both = cut(map_rows(docs, run, "doc_id long, n long, fp long, part int, salt int, c binary", "doc_id", "text"))
     schema = "part int, salt int, c binary"
-    parts = map_rows(docs, count, schema, "text").groupBy("part", "salt").applyInArrow(add, schema).groupBy("part").applyInArrow(add, schema)
+    parts = both.where("part is not null").select("part", "salt", "c").groupBy("part", "salt").applyInArrow(add, schema).groupBy("part").applyInArrow(add, schema)
     out = np.zeros(CELLS, np.int64)
     for r in parts.collect():  # PARTS rows
         out[r["part"] * step : (r["part"] + 1) * step] = np.frombuffer(r["c"], np.int64)
-    return out
+    return both.where("part is null").select("doc_id", "n", "fp"), out
 
 
 def lists(docs: DataFrame, cells, x: int, width: int, per: int) -> DataFrame:
@@ -131,11 +120,10 @@ def lists(docs: DataFrame, cells, x: int, width: int, per: int) -> DataFrame:
         return keys, sides
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, seen, order = WordHash(), set(), cells.value
+        seen, order = set(), cells.value
         for b in batches:
             out = [[], [], [], [], []]
-            for t in b["text"].to_pylist():
-                s = set_of(memo, t, width)
+            for s in shingle_sets(b["text"], width):
                 n, fp = len(s), name_of(s)
                 if not n or fp in seen:
                     continue
@@ -163,10 +151,8 @@ def lists(docs: DataFrame, cells, x: int, width: int, per: int) -> DataFrame:
     return map_rows(docs, run, "key long, fp long, n int, pos int, side int", "text")
 
 
-def tested(docs: DataFrame, names: DataFrame, pairs: DataFrame, width: int, per: int) -> DataFrame:
-    """The pairs (u, v) of set names whose whole sets reach the similarity."""
-    pairs = cut(pairs)
-    wanted = pairs.select(F.col("u").alias("fp")).union(pairs.select("v")).distinct()
+def wanted_sets(docs: DataFrame, names: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
+    """(fp, s): the sets named in `wanted`, from one text each. A filter of fixed size spares most other texts."""
     rep = wanted.join(names.where("n > 0").groupBy("fp").agg(F.min("doc_id").alias("rep")), "fp")
     cell = rep.where("rep is not null").select(F.pmod("rep", F.lit(FILTER)).cast("int").alias("cell"))
     word = cell.select(F.expr("cell div 32").cast("int").alias("w"), F.expr("shiftleft(1L, cell % 32)").alias("bit"))
@@ -176,52 +162,88 @@ def tested(docs: DataFrame, names: DataFrame, pairs: DataFrame, width: int, per:
     shared = docs.sparkSession.sparkContext.broadcast(mask)
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        memo, m = WordHash(), shared.value
+        m, seen = shared.value, set()
         for b in batches:
-            ids, fps, sets = b["doc_id"].to_pylist(), [], []
-            for i, t in zip(ids, b["text"].to_pylist(), strict=True):
-                if i is None or m[i % FILTER >> 5] >> (i % FILTER & 31) & 1:
-                    s = set_of(memo, t, width)
-                    fps.append(name_of(s))
-                    sets.append(s.tobytes())
-            yield pa.RecordBatch.from_arrays([pa.array(fps, pa.int64()), pa.array(sets, pa.binary())], ["fp", "s"])
+            i = b["doc_id"].cast(pa.int64())
+            at = i.fill_null(0).to_numpy(zero_copy_only=False) % FILTER
+            keep = pa.array((m[at >> 5] >> (at & 31).astype(np.uint32) & 1).astype(bool) | i.is_null().to_numpy(zero_copy_only=False))
+            sets = [(name_of(s), s) for s in shingle_sets(b["text"].filter(keep), width)]
+            new = [(f, s) for f, s in dict(sets).items() if f not in seen]
+            seen.update(f for f, _ in new)
+            yield pa.RecordBatch.from_arrays([pa.array([f for f, _ in new], pa.int64()), pa.array([s.tobytes() for _, s in new], pa.binary())], ["fp", "s"])
+
+    return map_rows(docs, pick, "fp long, s binary", "doc_id", "text")
+
+
+def linked(p: np.ndarray, q: np.ndarray, per: int) -> bool:
+    both = len(np.intersect1d(p, q, assume_unique=True))
+    return 100 * both >= per * (len(p) + len(q) - both)
+
+
+def tested(docs: DataFrame, names: DataFrame, pairs: DataFrame, width: int, per: int) -> DataFrame:
+    """The pairs (u, v) of set names whose whole sets reach the similarity."""
+    pairs = cut(pairs)
+    wanted = cut(pairs.select(F.col("u").alias("fp")).union(pairs.select("v")).distinct())
 
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            keep = []
-            for p, q in zip(b["s"], b["z"], strict=True):
-                p, q = np.frombuffer(p.as_buffer(), np.uint64), np.frombuffer(q.as_buffer(), np.uint64)
-                both = len(np.intersect1d(p, q, assume_unique=True))
-                keep.append(100 * both >= per * (len(p) + len(q) - both))
+            keep = [linked(np.frombuffer(p.as_buffer(), np.uint64), np.frombuffer(q.as_buffer(), np.uint64), per) for p, q in zip(b["s"], b["z"], strict=True)]
             yield pa.RecordBatch.from_arrays([b["u"], b["v"]], ["u", "v"]).filter(pa.array(keep, pa.bool_()))
 
-    sets = cut(map_rows(docs, pick, "fp long, s binary", "doc_id", "text").join(wanted, "fp", "left_semi"))
+    sets = cut(wanted_sets(docs, names, wanted, width).join(wanted, "fp", "left_semi"))
     joined = pairs.join(sets.withColumnRenamed("fp", "v").withColumnRenamed("s", "z"), "v").join(sets.withColumnRenamed("fp", "u"), "u")
     return map_rows(joined, test, "u long, v long", "u", "v", "s", "z").distinct()
 
 
-def near_classes(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame:
+def tested_stars(docs: DataFrame, names: DataFrame, pairs: DataFrame, width: int, per: int, salts: int = 64, hot: int = 512) -> DataFrame:
+    """Like tested(), for pairs in which each v has one u. Sets travel to their centre u once; the centre's own set comes
+    first and is kept while the others pass. A centre with more than `hot` others is copied to `salts` places."""
+    pairs = cut(pairs)
+    size = pairs.groupBy("u").agg(F.count("*").alias("c")).withColumn("k", F.when(F.col("c") > hot, F.lit(salts)).otherwise(F.lit(1)))
+    rays = pairs.join(size, "u").select("u", F.col("v").alias("fp"), F.pmod("v", F.col("k")).cast("int").alias("salt"), F.lit(1).alias("own"))
+    hubs = size.select("u", F.col("u").alias("fp"), F.explode(F.sequence(F.lit(0), (F.col("k") - 1).cast("int"))).alias("salt"), F.lit(0).alias("own"))
+    places = cut(rays.union(hubs))
+    sets = wanted_sets(docs, names, places.select("fp").distinct(), width)
+    placed = places.join(sets, "fp").repartition("u", "salt").sortWithinPartitions("u", "salt", "own")
+
+    def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        at, centre = None, None
+        for b in batches:
+            keep = []
+            for u, salt, own, s in zip(b["u"].to_pylist(), b["salt"].to_pylist(), b["own"].to_pylist(), b["s"], strict=True):
+                s = np.frombuffer(s.as_buffer(), np.uint64)
+                if not own:
+                    at, centre = (u, salt), s.copy()
+                keep.append(bool(own) and at == (u, salt) and linked(centre, s, per))
+            yield pa.RecordBatch.from_arrays([b["u"], b["fp"]], ["u", "v"]).filter(pa.array(keep, pa.bool_()))
+
+    return map_rows(placed, test, "u long, v long", "u", "salt", "own", "fp", "s").distinct()
+
+
+def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 3) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row."""
     sc = docs.sparkSession.sparkContext
-    names = cut(sizes_and_names(docs, width))
+    names, cells = names_and_cells(docs, width)
     sizes = {r["n"]: r["c"] for r in names.where(F.col("n").between(1, 100 * LIGHT_LIMIT // per + 1)).groupBy("n").agg(F.approx_count_distinct("fp").alias("c")).collect()}
-    x = boundary(sizes, per)
-    cells = sc.broadcast(cell_counts(docs, width))
     by_key = Window.partitionBy("key", F.least("side", F.lit(0)))
-    found = lists(docs, cells, x, width, per).withColumns({"lo": F.min("fp").over(by_key), "hi": F.max("fp").over(by_key), "s0": F.min("side").over(by_key), "s1": F.max("side").over(by_key)})
+    found = lists(docs, sc.broadcast(cells), boundary(sizes, per), width, per)
+    found = found.withColumns({"lo": F.min("fp").over(by_key), "hi": F.max("fp").over(by_key), "s0": F.min("side").over(by_key), "s1": F.max("side").over(by_key)})
     found = cut(found.where("lo <> hi").dropDuplicates(["key", "fp", "side"]))
-    light = found.where("side = 2 or (side in (0, 1) and s0 <> s1)").where("fp <> lo").select(F.col("lo").alias("u"), F.col("fp").alias("v"))
     heavy = found.where("side = -1")
-    first = cut(tested(docs, names, heavy.where("pos < 2 and fp <> lo").select(F.col("lo").alias("u"), F.col("fp").alias("v")).distinct(), width, per).union(light).distinct())
-    label = components(first).withColumnRenamed("node", "fp")
+    links = cut(found.where("side = 2 or (side in (0, 1) and s0 <> s1)").where("fp <> lo").select(F.col("lo").alias("u"), F.col("fp").alias("v")).distinct())
+    for k in range(rounds):
+        done = links.select(F.col("v").alias("fp"))
+        star = heavy.where((F.col("pos") == k) & (F.col("fp") != F.col("lo"))).join(done, "fp", "left_anti").groupBy("fp").agg(F.min("lo").alias("u"))
+        links = cut(links.union(tested_stars(docs, names, star.select("u", F.col("fp").alias("v")), width, per)))
+    label = components(links).withColumnRenamed("node", "fp")
     placed = heavy.select("key", "fp", "n", "pos").join(label, "fp", "left").withColumn("label", F.coalesce("label", "fp"))
     at = Window.partitionBy("key")
     open_ = cut(placed.withColumns({"l0": F.min("label").over(at), "l1": F.max("label").over(at)}).where("l0 <> l1").drop("l0", "l1"))
     a, b = open_, open_.toDF(*(f"{c}_" if c != "key" else c for c in open_.columns))
-    over = F.least(F.col("pos"), F.col("pos_")) + 1 + F.least(F.col("n") - F.col("pos"), F.col("n_") - F.col("pos_")) - 1
+    over = F.least(F.col("pos"), F.col("pos_")) + F.least(F.col("n") - F.col("pos"), F.col("n_") - F.col("pos_"))
     near = (F.col("label") < F.col("label_")) & (100 * F.least("n", "n_") >= per * F.greatest("n", "n_")) & ((100 + per) * over >= per * (F.col("n") + F.col("n_")))
     rest = a.join(b, "key").where(near).select(F.col("fp").alias("u"), F.col("fp_").alias("v")).distinct()
-    links = first.union(tested(docs, names, rest, width, per))
+    links = links.union(tested(docs, names, rest, width, per))
     label = components(links).select(F.col("node").alias("fp"), "label")
     placed = names.join(label, "fp", "left").withColumn("label", F.when(F.col("n") > 0, F.coalesce("label", "fp")))
     ids = placed.where("n > 0").groupBy("label").agg(F.min("doc_id").alias("component_id"))
