@@ -12,7 +12,7 @@ rules decide; columns other than doc_id and text are not read.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from snapbracket.llm.common import cut, table
@@ -26,13 +26,13 @@ def words(text: Column) -> Column:
     return F.when(trimmed == "", F.array().cast("array<string>")).otherwise(F.split(trimmed, "[ \\t-\\r]+"))
 
 
-def keyed(docs: DataFrame) -> DataFrame:
-    """doc_id and text with a hash of the text: rows that agree in both have the same answers.
+#: So many trusted ids are broadcast at most; beyond that they are joined by key.
+BROADCAST_IDS = 1_000_000
 
-    Texts are dealt by doc_id here, in the same way for every use in a query, so they are shuffled once and the
-    exchange is used again.
-    """
-    return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).repartition("doc_id").withColumn("th", F.xxhash64("text"))
+
+def keyed(docs: DataFrame) -> DataFrame:
+    """doc_id and text with a hash of the text: rows that agree in both have the same answers."""
+    return docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
 
 
 def grams(keyed_docs: DataFrame, buckets: int = BUCKETS, *extra: str) -> DataFrame:
@@ -50,7 +50,8 @@ def trusted_marks(trusted_ids: DataFrame) -> DataFrame:
 
 def fit_ratios(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS) -> DataFrame:
     """(bucket, ratio) for the at most 2 * buckets hashed n-grams; counts cover all texts, smoothed by one a bucket."""
-    marks = trusted_marks(trusted_ids).hint("shuffle_hash")
+    marks = cut(trusted_marks(trusted_ids))
+    marks = F.broadcast(marks) if marks.count() <= BROADCAST_IDS else marks.hint("shuffle_hash")
     k = keyed(docs).join(marks, F.col("doc_id") == F.col("trusted_id"), "left").withColumn("good", F.col("trusted_id").isNotNull().cast("long"))
     each = grams(k, buckets, "good").select("good", F.explode(F.array("uni", "bi")).alias("bucket")).where("bucket is not null")
     c = each.groupBy("bucket").agg(F.sum("good").alias("t"), F.count("*").alias("r"))
@@ -64,8 +65,7 @@ def fit_ratios(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS)
 def ratio_scores(docs: DataFrame, ratios: DataFrame, buckets: int = BUCKETS) -> DataFrame:
     """(doc_id, th, score, n_words, word_chars): score is the mean ratio over a text's n-grams. ratios has 2 * buckets rows
     at most, so it is broadcast. A text without words gives no row."""
-    once = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text")).withColumn("one", F.monotonically_increasing_id())
-    g = grams(once, buckets, "one")
+    g = grams(keyed(docs).withColumn("one", F.monotonically_increasing_id()), buckets, "one")
     u, b = ratios.toDF("uni", "ru"), ratios.toDF("bi", "rb")
     j = g.join(F.broadcast(u), "uni", "left").join(F.broadcast(b), "bi", "left")
     per_row = j.groupBy("doc_id", "th", "one").agg(F.sum(F.coalesce("ru", F.lit(0.0)) + F.coalesce("rb", F.lit(0.0))).alias("s"), F.count("*").alias("n_words"), F.sum(F.length("a")).alias("word_chars"))
@@ -73,32 +73,24 @@ def ratio_scores(docs: DataFrame, ratios: DataFrame, buckets: int = BUCKETS) ->
     return s.select("doc_id", "th", (F.col("s") / (2 * F.col("n_words") - 1)).alias("score"), "n_words", "word_chars")
 
 
-def windows3(keyed_docs: DataFrame, *extra: str) -> DataFrame:
-    w = keyed_docs.select("doc_id", "th", *extra, words(F.col("text")).alias("w")).where(F.size("w") > 3)
-    e = w.select("doc_id", "th", *extra, F.posexplode("w").alias("pos", "a"), "w").where(F.col("pos") + 2 < F.size("w"))
-    return e.select("doc_id", "th", *extra, F.col("pos").cast("long").alias("pos"), F.xxhash64("a", F.get("w", F.col("pos") + 1), F.get("w", F.col("pos") + 2)).alias("h"))
-
-
 def repeated_words(docs: DataFrame) -> DataFrame:
     """(doc_id, th, n_repeat_words): word positions inside three-word windows that the text holds twice or more.
 
-    A window that occurs two or three times has its places from least, greatest and sum; only the texts with more
-    frequent windows are taken apart again.
+    Texts are dealt by doc_id once; all that follows stays in those partitions. k hashes row and window, so equal
+    windows of a row meet in one run of a sort by a single long.
     """
-    k = keyed(docs)
-    e = windows3(k.withColumn("row", F.monotonically_increasing_id()), "row")
-    g = e.groupBy("doc_id", "th", "row", "h").agg(F.count("*").alias("c"), F.min("pos").alias("p1"), F.max("pos").alias("p2"), F.sum("pos").alias("s")).where("c > 1")
-    few = g.where("c < 4").select("doc_id", "th", F.explode(F.expr("if(c = 2, array(p1, p2), array(p1, s - p1 - p2, p2))")).alias("pos"))
-    many = g.where("c >= 4").select(F.col("doc_id").alias("d"), F.col("th").alias("t"), F.col("h").alias("g")).distinct()
-    again = windows3(k.join(many.select("d", "t").distinct(), F.expr("doc_id <=> d and th = t"), "left_semi"))
-    often = again.join(many, F.expr("doc_id <=> d and th = t and h = g"), "left_semi").select("doc_id", "th", "pos")
-    p = few.union(often).groupBy("doc_id", "th").agg(F.collect_set("pos").alias("p"))
+    k = keyed(docs).repartition("doc_id").withColumn("row", F.monotonically_increasing_id())
+    w = k.select("doc_id", "th", "row", words(F.col("text")).alias("w")).where(F.size("w") > 3)
+    e = w.select("doc_id", "th", "row", F.posexplode("w").alias("pos", "a"), "w").where(F.col("pos") + 2 < F.size("w"))
+    e = e.select("doc_id", "th", "pos", F.xxhash64("row", "a", F.get("w", F.col("pos") + 1), F.get("w", F.col("pos") + 2)).alias("k"))
+    e = e.withColumn("c", F.count("*").over(Window.partitionBy("k", "doc_id")))
+    p = e.where("c > 1").groupBy("doc_id", "th").agg(F.collect_set("pos").alias("p"))
     covered = F.array_distinct(F.concat("p", F.transform("p", lambda x: x + 1), F.transform("p", lambda x: x + 2)))
     return p.select("doc_id", "th", F.size(covered).cast("long").alias("n_repeat_words"))
 
 
 def base_counts(docs: DataFrame) -> DataFrame:
-    k = docs.select("doc_id", F.coalesce(F.col("text"), F.lit("")).alias("text")).withColumn("th", F.xxhash64("text"))
+    k = keyed(docs)
     lines = F.filter(F.split("text", "\n", -1), lambda x: F.btrim(x, F.lit(BLANKS)) != "")
     return k.select("doc_id", "th", F.regexp_count("text", F.lit("[#*$%&|<>]")).cast("long").alias("n_symbols"), lines.alias("l")).select("doc_id", "th", "n_symbols", (F.size("l") - F.size(F.array_distinct("l"))).cast("long").alias("n_dup_lines"))
 
