@@ -6,6 +6,7 @@ from importlib import import_module
 
 _WHERE = {
     "op9_jaccard_join": "jaccard_join",
+    "op10_best_fit_packing": "packing",
     "op3_decontaminate": "decontaminate",
     "op8_quality_rules": "quality_rules",
 }
