@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 import zlib
 from collections.abc import Callable, Iterator
 
@@ -18,12 +19,28 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+_CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
+
+def shared_folder(spark: SparkSession) -> str:
+    """The folder that all executors share: the cluster's spark.checkpoint.dir; a local one only where that is unset."""
+    return spark.conf.get("spark.checkpoint.dir", "") or "file:///tmp/checkpoints"
+
+
 def cut(df: DataFrame) -> DataFrame:
-    """Writes df to the cluster's shared checkpoint folder and reads it back, so that lost executors cost no rework."""
-    sc = df.sparkSession.sparkContext
-    if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", "") or "/tmp/checkpoints")
-    return df.checkpoint()
+    """Writes df as a table in the shared folder and reads it back, so that lost executors cost no rework.
+
+    The shuffle files behind the table are no longer needed once it is written; they are removed then.
+    """
+    spark = df.sparkSession
+    path = f"{shared_folder(spark)}/cut-{uuid.uuid4().hex}"
+    before = spark.conf.get(_CLEANUP)
+    spark.conf.set(_CLEANUP, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(_CLEANUP, before)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def id_bucket(column: str, n: int):
