@@ -251,6 +251,13 @@ def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 3
     return j.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("n") > 0, F.col("component_id")).otherwise(F.col("doc_id")).alias("component_id"))
 
 
+def representatives(docs: DataFrame, width: int = 4, per: int = 85) -> DataFrame:
+    """One document of each class, the one with the least id, with its columns; rows without shingles or id stay."""
+    gone = near_classes(docs, width, per).where("n_shingles > 0 and component_id <> doc_id").select(F.col("doc_id").alias("gone_id")).distinct()
+    left = docs.join(gone, docs["doc_id"] == gone["gone_id"], "left_anti")
+    return left.where("doc_id is not null").dropDuplicates(["doc_id"]).union(left.where("doc_id is null"))
+
+
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_classes(table(spark, sf_dir, "documents"))
 

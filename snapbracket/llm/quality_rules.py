@@ -107,7 +107,13 @@ def judge(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS, sprea
     zero = lambda c: F.coalesce(c, F.lit(0)).cast("long")
     j = j.withColumns({"n_words": zero("s_words"), "word_chars": zero("s_chars"), "n_repeat_words": zero("n_rep"), "score": F.coalesce("s_score", F.lit(0.0))}).drop("s_id", "s_th", "s_score", "s_words", "s_chars", "r_id", "r_th", "n_rep")
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
-    return j.drop("th").withColumn("base_failed", failed).withColumn("threshold", F.lit(float(limit))).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= F.col("threshold")))
+    return j.withColumn("base_failed", failed).withColumn("threshold", F.lit(float(limit))).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= F.col("threshold")))
+
+
+def keep(docs: DataFrame, trusted_ids: DataFrame) -> DataFrame:
+    """The documents that judge() keeps, with their columns."""
+    bad = judge(docs, trusted_ids).where(~F.col("kept")).select(F.col("doc_id").alias("bad_id"), F.col("th").alias("bad_th")).distinct()
+    return docs.join(bad, docs["doc_id"].eqNullSafe(bad["bad_id"]) & (F.xxhash64(F.coalesce(docs["text"], F.lit(""))) == bad["bad_th"]), "left_anti")
 
 
 def op8_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
