@@ -36,12 +36,13 @@ def keyed(docs: DataFrame) -> DataFrame:
 
 
 def grams(keyed_docs: DataFrame, buckets: int = BUCKETS, *extra: str) -> DataFrame:
-    """One row for each word: the word, its bucket and that of the word pair it begins (null at the end)."""
+    """One row for each word: the word, its bucket and that of the word pair it begins (null at the end). A text without
+    words gives one row whose word is null. buckets is a power of two."""
     w = keyed_docs.select("doc_id", "th", *extra, words(F.col("text")).alias("w"))
-    e = w.select("doc_id", "th", *extra, F.posexplode("w").alias("pos", "a"), "w")
+    e = w.select("doc_id", "th", *extra, F.posexplode_outer("w").alias("pos", "a"), "w")
     b = F.get("w", F.col("pos") + 1)
-    n = F.lit(buckets)
-    return e.select("doc_id", "th", *extra, "a", F.pmod(F.xxhash64("a"), n).alias("uni"), F.when(b.isNotNull(), F.pmod(F.xxhash64("a", b), n) + n).alias("bi"))
+    low = F.lit(buckets - 1).cast("long")
+    return e.select("doc_id", "th", *extra, "a", F.xxhash64("a").bitwiseAND(low).alias("uni"), F.when(b.isNotNull(), F.xxhash64("a", b).bitwiseAND(low) + buckets).alias("bi"))
 
 
 def trusted_marks(trusted_ids: DataFrame) -> DataFrame:
@@ -53,7 +54,7 @@ def fit_ratios(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS)
     marks = cut(trusted_marks(trusted_ids))
     marks = F.broadcast(marks) if marks.count() <= BROADCAST_IDS else marks.hint("shuffle_hash")
     k = keyed(docs).join(marks, F.col("doc_id") == F.col("trusted_id"), "left").withColumn("good", F.col("trusted_id").isNotNull().cast("long"))
-    each = grams(k, buckets, "good").select("good", F.explode(F.array("uni", "bi")).alias("bucket")).where("bucket is not null")
+    each = grams(k, buckets, "good").where("a is not null").select("good", F.explode(F.array("uni", "bi")).alias("bucket")).where("bucket is not null")
     c = each.groupBy("bucket").agg(F.sum("good").alias("t"), F.count("*").alias("r"))
     half = (F.col("bucket") >= buckets).cast("int")
     tot = c.groupBy(half.alias("half")).agg(F.sum("t").alias("tt"), F.sum("r").alias("rr"))
@@ -62,15 +63,20 @@ def fit_ratios(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS)
     return j.select("bucket", F.when(F.col("tt") > 0, ratio).otherwise(0.0).alias("ratio"))
 
 
-def ratio_scores(docs: DataFrame, ratios: DataFrame, buckets: int = BUCKETS) -> DataFrame:
-    """(doc_id, th, score, n_words, word_chars): score is the mean ratio over a text's n-grams. ratios has 2 * buckets rows
-    at most, so it is broadcast. A text without words gives no row."""
-    g = grams(keyed(docs).withColumn("one", F.monotonically_increasing_id()), buckets, "one")
+def base_and_scores(docs: DataFrame, ratios: DataFrame, buckets: int = BUCKETS) -> DataFrame:
+    """(doc_id, th, n_words, word_chars, n_symbols, n_dup_lines, score) of every row; score is the mean ratio over the
+    n-grams of the text. ratios has 2 * buckets rows at most, so it is broadcast."""
+    lines = F.filter(F.split("text", "\n", -1), lambda x: F.btrim(x, F.lit(BLANKS)) != "")
+    k = keyed(docs).withColumns({"one": F.monotonically_increasing_id(), "n_symbols": F.regexp_count("text", F.lit("[#*$%&|<>]")).cast("long"), "l": lines})
+    k = k.withColumn("n_dup_lines", (F.size("l") - F.size(F.array_distinct("l"))).cast("long")).drop("l")
+    own = ("one", "n_symbols", "n_dup_lines")
+    g = grams(k, buckets, *own)
     u, b = ratios.toDF("uni", "ru"), ratios.toDF("bi", "rb")
     j = g.join(F.broadcast(u), "uni", "left").join(F.broadcast(b), "bi", "left")
-    per_row = j.groupBy("doc_id", "th", "one").agg(F.sum(F.coalesce("ru", F.lit(0.0)) + F.coalesce("rb", F.lit(0.0))).alias("s"), F.count("*").alias("n_words"), F.sum(F.length("a")).alias("word_chars"))
-    s = per_row.groupBy("doc_id", "th").agg(F.first("s").alias("s"), F.first("n_words").alias("n_words"), F.first("word_chars").alias("word_chars"))
-    return s.select("doc_id", "th", (F.col("s") / (2 * F.col("n_words") - 1)).alias("score"), "n_words", "word_chars")
+    sums = [F.sum(F.coalesce("ru", F.lit(0.0)) + F.coalesce("rb", F.lit(0.0))).alias("s"), F.count("a").alias("n_words"), F.sum(F.coalesce(F.length("a"), F.lit(0))).alias("word_chars")]
+    per_row = j.groupBy("doc_id", "th", *own).agg(*sums)
+    score = F.when(F.col("n_words") > 0, F.col("s") / (2 * F.col("n_words") - 1)).otherwise(0.0)
+    return per_row.select("doc_id", "th", "n_words", "word_chars", "n_symbols", "n_dup_lines", score.alias("score"))
 
 
 def repeated_words(docs: DataFrame) -> DataFrame:
@@ -89,23 +95,14 @@ def repeated_words(docs: DataFrame) -> DataFrame:
     return p.select("doc_id", "th", F.size(covered).cast("long").alias("n_repeat_words"))
 
 
-def base_counts(docs: DataFrame) -> DataFrame:
-    k = keyed(docs)
-    lines = F.filter(F.split("text", "\n", -1), lambda x: F.btrim(x, F.lit(BLANKS)) != "")
-    return k.select("doc_id", "th", F.regexp_count("text", F.lit("[#*$%&|<>]")).cast("long").alias("n_symbols"), lines.alias("l")).select("doc_id", "th", "n_symbols", (F.size("l") - F.size(F.array_distinct("l"))).cast("long").alias("n_dup_lines"))
-
-
 def judge(docs: DataFrame, trusted_ids: DataFrame, buckets: int = BUCKETS, spread: float = 6.0, ceiling: float = -0.1) -> DataFrame:
     """One row a document: base counts, base_failed, score, threshold and kept."""
     ratios = cut(fit_ratios(docs, trusted_ids, buckets))
-    scores = cut(ratio_scores(docs, ratios, buckets))
-    own = scores.join(trusted_marks(trusted_ids), F.col("doc_id") == F.col("trusted_id"), "left_semi")
+    scores = cut(base_and_scores(docs, ratios, buckets))
+    own = scores.where("n_words > 0").join(trusted_marks(trusted_ids), F.col("doc_id") == F.col("trusted_id"), "left_semi")
     limit = own.agg(F.least(F.coalesce(F.avg("score") - spread * F.coalesce(F.stddev_pop("score"), F.lit(0.0)), F.lit(-1e9)), F.lit(ceiling)).alias("threshold")).first()[0]
     r = repeated_words(docs).toDF("r_id", "r_th", "n_rep")
-    s = scores.toDF("s_id", "s_th", "s_score", "s_words", "s_chars")
-    j = base_counts(docs).join(s, F.expr("doc_id <=> s_id and th = s_th"), "left").join(r, F.expr("doc_id <=> r_id and th = r_th"), "left")
-    zero = lambda c: F.coalesce(c, F.lit(0)).cast("long")
-    j = j.withColumns({"n_words": zero("s_words"), "word_chars": zero("s_chars"), "n_repeat_words": zero("n_rep"), "score": F.coalesce("s_score", F.lit(0.0))}).drop("s_id", "s_th", "s_score", "s_words", "s_chars", "r_id", "r_th", "n_rep")
+    j = scores.join(r, F.expr("doc_id <=> r_id and th = r_th"), "left").withColumn("n_repeat_words", F.coalesce("n_rep", F.lit(0)).cast("long")).drop("r_id", "r_th", "n_rep")
     failed = (F.col("n_words") < 50) | (100 * F.col("n_repeat_words") > 50 * F.col("n_words"))
     return j.withColumn("base_failed", failed).withColumn("threshold", F.lit(float(limit))).withColumn("kept", ~F.col("base_failed") & (F.col("score") >= F.col("threshold")))
 
