@@ -33,6 +33,8 @@ CELLS, PARTS = 1 << 18, 16
 #: Bits of the filter that tells which texts' sets a test needs.
 FILTER = 1 << 23
 LIGHT_LIMIT = 40
+#: So many rows of set names are broadcast at most; beyond that they are joined by key.
+BROADCAST_ROWS = 1_000_000
 
 
 def need(a: int, b: int, per: int) -> int:
@@ -175,6 +177,11 @@ def wanted_sets(docs: DataFrame, names: DataFrame, wanted: DataFrame, width: int
     return map_rows(docs, pick, "fp long, s binary", "doc_id", "text")
 
 
+def small(rows: DataFrame) -> DataFrame:
+    """rows (already written), to be broadcast if they are few."""
+    return F.broadcast(rows) if rows.count() <= BROADCAST_ROWS else rows
+
+
 def linked(p: np.ndarray, q: np.ndarray, per: int) -> bool:
     both = len(np.intersect1d(p, q, assume_unique=True))
     return 100 * both >= per * (len(p) + len(q) - both)
@@ -190,8 +197,8 @@ def tested(docs: DataFrame, names: DataFrame, pairs: DataFrame, width: int, per:
             keep = [linked(np.frombuffer(p.as_buffer(), np.uint64), np.frombuffer(q.as_buffer(), np.uint64), per) for p, q in zip(b["s"], b["z"], strict=True)]
             yield pa.RecordBatch.from_arrays([b["u"], b["v"]], ["u", "v"]).filter(pa.array(keep, pa.bool_()))
 
-    sets = cut(wanted_sets(docs, names, wanted, width).join(wanted, "fp", "left_semi"))
-    joined = pairs.join(sets.withColumnRenamed("fp", "v").withColumnRenamed("s", "z"), "v").join(sets.withColumnRenamed("fp", "u"), "u")
+    sets = cut(wanted_sets(docs, names, wanted, width).join(small(wanted), "fp", "left_semi"))
+    joined = sets.withColumnRenamed("fp", "v").withColumnRenamed("s", "z").join(small(pairs), "v").join(sets.withColumnRenamed("fp", "u"), "u")
     return map_rows(joined, test, "u long, v long", "u", "v", "s", "z").distinct()
 
 
@@ -204,7 +211,7 @@ def tested_stars(docs: DataFrame, names: DataFrame, pairs: DataFrame, width: int
     hubs = size.select("u", F.col("u").alias("fp"), F.explode(F.sequence(F.lit(0), (F.col("k") - 1).cast("int"))).alias("salt"), F.lit(0).alias("own"))
     places = cut(rays.union(hubs))
     sets = wanted_sets(docs, names, places.select("fp").distinct(), width)
-    placed = places.join(sets, "fp").repartition("u", "salt").sortWithinPartitions("u", "salt", "own")
+    placed = sets.join(small(places), "fp").repartition("u", "salt").sortWithinPartitions("u", "salt", "own")
 
     def test(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at, centre = None, None
@@ -242,7 +249,11 @@ def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 3
     a, b = open_, open_.toDF(*(f"{c}_" if c != "key" else c for c in open_.columns))
     over = F.least(F.col("pos"), F.col("pos_")) + F.least(F.col("n") - F.col("pos"), F.col("n_") - F.col("pos_"))
     near = (F.col("label") < F.col("label_")) & (100 * F.least("n", "n_") >= per * F.greatest("n", "n_")) & ((100 + per) * over >= per * (F.col("n") + F.col("n_")))
-    rest = a.join(b, "key").where(near).select(F.col("fp").alias("u"), F.col("fp_").alias("v")).distinct()
+    # Whichever prefix ends first lies wholly before the other's end, so what it does not share is not in the other set.
+    both = a.join(b, "key").where(near).groupBy(F.col("fp").alias("u"), F.col("fp_").alias("v")).agg(F.count("*").alias("c"), F.first("n").alias("n"), F.first("n_").alias("n_"))
+    o = F.ceil((F.col("n") + F.col("n_")) * per / (100 + per) - 1e-9)
+    enough = lambda n: F.col("c") >= (n - F.ceil(n * per / 100 - 1e-9) + 1) - (n - o)
+    rest = both.where(enough(F.col("n")) | enough(F.col("n_"))).select("u", "v")
     links = links.union(tested(docs, names, rest, width, per))
     label = components(links).select(F.col("node").alias("fp"), "label")
     placed = names.join(label, "fp", "left").withColumn("label", F.when(F.col("n") > 0, F.coalesce("label", "fp")))
