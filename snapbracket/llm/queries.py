@@ -8,6 +8,7 @@ _WHERE = {
     "op9_jaccard_join": "jaccard_join",
     "op10_best_fit_packing": "packing",
     "op7_ppm_scoring": "ppm",
+    "op1_toxicity": "toxicity",
     "op6_secrets": "secrets_scan",
     "op5_pii": "pii",
     "op3_decontaminate": "decontaminate",
