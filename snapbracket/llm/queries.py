@@ -9,6 +9,8 @@ _WHERE = {
     "op10_best_fit_packing": "packing",
     "op7_ppm_scoring": "ppm",
     "op1_toxicity": "toxicity",
+    "op2_token_counts": "token_counts",
+    "op4_url_filter": "url_filter",
     "op6_secrets": "secrets_scan",
     "op5_pii": "pii",
     "op3_decontaminate": "decontaminate",
