@@ -7,7 +7,8 @@ order of shingles (counts over all texts, in a table of fixed size); lists are s
 places allow a link, and each such pair is tested on the whole sets. Both kinds reach down to 0.85 (x + 1), so no pair
 falls between. `x` is where the counted cost of subsets and lists together is least.
 Lists of hundreds of near copies would give all their pairs: so each list's sets are first tested against its least
-set, and only sets that these links leave in different classes are paired.
+set, and only lists that these links leave with different classes go on. Short ones give pairs; the sets of long ones
+are compared by the block, all overlaps of a block in one product, and only links that join classes come out.
 
 Defined results: a null or blank text has no shingles and is linked with nothing; repeated rows share a class; a null
 doc_id gets its class's least id, or null; an empty table gives no rows; only doc_id and text are read.
@@ -35,6 +36,10 @@ FILTER = 1 << 23
 LIGHT_LIMIT = 40
 #: So many rows of set names are broadcast at most; beyond that they are joined by key.
 BROADCAST_ROWS = 1_000_000
+#: Lists with more sets than this are not paired; their sets are compared by the block.
+LONG_LIST = 8
+#: Sets and shingles of one side of a block; shingles that are multiplied at once.
+BLOCK_SETS, BLOCK_SHINGLES, COLUMNS = 512, 1_000_000, 4096
 
 
 def need(a: int, b: int, per: int) -> int:
@@ -227,7 +232,71 @@ def tested_stars(docs: DataFrame, names: DataFrame, pairs: DataFrame, width: int
     return map_rows(placed, test, "u long, v long", "u", "salt", "own", "fp", "s").distinct()
 
 
-def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 3) -> DataFrame:
+def block_links(sets: list[np.ndarray], per: int) -> list[tuple[int, int]]:
+    """Links that join all sets of a block that links connect: overlaps are products of 0/1 rows over the shingles that
+    occur twice or more, a few columns at a time."""
+    n = np.array([len(s) for s in sets])
+    _, back, c = np.unique(np.concatenate(sets), return_inverse=True, return_counts=True)
+    twice = np.cumsum(c > 1) - 1
+    owner = np.repeat(np.arange(len(sets)), n)
+    used = c[back] > 1
+    owner, column = owner[used], twice[back[used]]
+    order = np.argsort(column, kind="stable")
+    owner, column = owner[order], column[order]
+    both = np.zeros((len(sets), len(sets)), np.float32)
+    for start in range(0, int(column[-1]) + 1 if len(column) else 0, COLUMNS):
+        x, y = np.searchsorted(column, (start, start + COLUMNS))
+        m = np.zeros((len(sets), COLUMNS), np.float32)
+        m[owner[x:y], column[x:y] - start] = 1
+        both += m @ m.T
+    root = list(range(len(sets)))
+
+    def top(k: int) -> int:
+        while root[k] != k:
+            root[k] = root[root[k]]
+            k = root[k]
+        return k
+
+    out = []
+    for i, j in np.argwhere(np.triu(100 * both.astype(np.float64) >= per * (n[:, None] + n[None, :] - both.astype(np.float64)), 1)):
+        p, q = top(int(i)), top(int(j))
+        if p != q:
+            root[q] = p
+            out.append((int(i), int(j)))
+    return out
+
+
+def zone_links(docs: DataFrame, names: DataFrame, zones: DataFrame, width: int, per: int) -> DataFrame:
+    """(u, v): links between all sets (fp, n) of each zone. A large zone falls into classes of sizes, of which only the
+    same and the next can link, and classes into blocks by hash; every pair of blocks that can link meets in one group."""
+    total = zones.groupBy("zone").agg(F.count("*").alias("z"), F.sum("n").alias("zn"))
+    one = (F.col("z") <= BLOCK_SETS) & (F.col("zn") <= BLOCK_SHINGLES)
+    placed = zones.join(total, "zone").withColumn("cls", F.when(one, 0).otherwise(F.floor(F.log(F.col("n")) / F.log(F.lit(100 / per)) + 1e-9)).cast("int"))
+    k = placed.groupBy("zone", "cls").agg(F.ceil(F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("k"))
+    near = lambda d, name: k.select(F.col("zone").alias(f"z{name}"), (F.col("cls") - d).alias(f"c{name}"), F.col("k").alias(name))
+    for d, name in ((0, "own"), (1, "up"), (-1, "down")):
+        placed = placed.join(near(d, name), (F.col("zone") == F.col(f"z{name}")) & (F.col("cls") == F.col(f"c{name}")), "left").drop(f"z{name}", f"c{name}")
+    placed = placed.withColumn("sub", F.pmod("fp", "own").cast("int"))
+    upto = lambda c: f"if({c} > 0, sequence(0, {c} - 1), array())"
+    groups = F.expr(f"""concat(
+        transform({upto("own")}, b -> named_struct('c1', cls, 'b1', least(sub, b), 'c2', cls, 'b2', greatest(sub, b))),
+        transform({upto("up")}, b -> named_struct('c1', cls, 'b1', sub, 'c2', cls + 1, 'b2', b)),
+        transform({upto("down")}, b -> named_struct('c1', cls - 1, 'b1', b, 'c2', cls, 'b2', sub)))""")
+    places = cut(placed.select("zone", "fp", F.explode(groups).alias("g")).select("zone", "g.*", "fp"))
+
+    def test(t: pa.Table) -> pa.Table:
+        fps = t["fp"].to_numpy()
+        _, first = np.unique(fps, return_index=True)
+        fps = fps[first]
+        links = block_links([np.frombuffer(t["s"][int(k)].as_buffer(), np.uint64) for k in first], per)
+        return pa.table({"u": pa.array([fps[i] for i, _ in links], pa.int64()), "v": pa.array([fps[j] for _, j in links], pa.int64())})
+
+    sets = wanted_sets(docs, names, places.select("fp").distinct(), width)
+    keys = ["zone", "c1", "b1", "c2", "b2"]
+    return sets.join(small(places), "fp").select(*keys, "fp", "s").groupBy(*keys).applyInArrow(test, "u long, v long")
+
+
+def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 2) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row."""
     sc = docs.sparkSession.sparkContext
     names, cells = names_and_cells(docs, width)
@@ -245,16 +314,22 @@ def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 3
     label = components(links).withColumnRenamed("node", "fp")
     placed = heavy.select("key", "fp", "n", "pos").join(label, "fp", "left").withColumn("label", F.coalesce("label", "fp"))
     at = Window.partitionBy("key")
-    open_ = cut(placed.withColumns({"l0": F.min("label").over(at), "l1": F.max("label").over(at)}).where("l0 <> l1").drop("l0", "l1"))
-    a, b = open_, open_.toDF(*(f"{c}_" if c != "key" else c for c in open_.columns))
+    open_ = placed.withColumns({"l0": F.min("label").over(at), "l1": F.max("label").over(at), "m": F.count("*").over(at), "lo": F.min("fp").over(at)})
+    open_ = cut(open_.where("l0 <> l1").drop("l0", "l1"))
+    long_ = cut(open_.where(F.col("m") > LONG_LIST).groupBy("fp", "lo").agg(F.first("n").alias("n")))
+    zone = components(long_.select(F.col("lo").alias("u"), F.col("fp").alias("v"))).select(F.col("node").alias("fp"), F.col("label").alias("zone"))
+    blocks = zone_links(docs, names, long_.groupBy("fp").agg(F.first("n").alias("n")).join(zone, "fp"), width, per)
+    a = open_.where(F.col("m") <= LONG_LIST).drop("m", "lo")
+    b = a.toDF(*(f"{c}_" if c != "key" else c for c in a.columns))
     over = F.least(F.col("pos"), F.col("pos_")) + F.least(F.col("n") - F.col("pos"), F.col("n_") - F.col("pos_"))
     near = (F.col("label") < F.col("label_")) & (100 * F.least("n", "n_") >= per * F.greatest("n", "n_")) & ((100 + per) * over >= per * (F.col("n") + F.col("n_")))
     # Whichever prefix ends first lies wholly before the other's end, so what it does not share is not in the other set.
+    # A pair that also meets in a long list may look worse here than it is, but blocks compare it.
     both = a.join(b, "key").where(near).groupBy(F.col("fp").alias("u"), F.col("fp_").alias("v")).agg(F.count("*").alias("c"), F.first("n").alias("n"), F.first("n_").alias("n_"))
     o = F.ceil((F.col("n") + F.col("n_")) * per / (100 + per) - 1e-9)
     enough = lambda n: F.col("c") >= (n - F.ceil(n * per / 100 - 1e-9) + 1) - (n - o)
     rest = both.where(enough(F.col("n")) | enough(F.col("n_"))).select("u", "v")
-    links = links.union(tested(docs, names, rest, width, per))
+    links = links.union(blocks).union(tested(docs, names, rest, width, per))
     label = components(links).select(F.col("node").alias("fp"), "label")
     placed = names.join(label, "fp", "left").withColumn("label", F.when(F.col("n") > 0, F.coalesce("label", "fp")))
     ids = placed.where("n > 0").groupBy("label").agg(F.min("doc_id").alias("component_id"))
