@@ -266,23 +266,26 @@ def block_links(sets: list[np.ndarray], per: int) -> list[tuple[int, int]]:
     return out
 
 
-def zone_links(docs: DataFrame, names: DataFrame, zones: DataFrame, width: int, per: int) -> DataFrame:
-    """(u, v): links between all sets (fp, n) of each zone. A large zone falls into classes of sizes, of which only the
-    same and the next can link, and classes into blocks by hash; every pair of blocks that can link meets in one group."""
-    total = zones.groupBy("zone").agg(F.count("*").alias("z"), F.sum("n").alias("zn"))
-    one = (F.col("z") <= BLOCK_SETS) & (F.col("zn") <= BLOCK_SHINGLES)
-    placed = zones.join(total, "zone").withColumn("cls", F.when(one, 0).otherwise(F.floor(F.log(F.col("n")) / F.log(F.lit(100 / per)) + 1e-9)).cast("int"))
-    k = placed.groupBy("zone", "cls").agg(F.ceil(F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("k"))
-    near = lambda d, name: k.select(F.col("zone").alias(f"z{name}"), (F.col("cls") - d).alias(f"c{name}"), F.col("k").alias(name))
-    for d, name in ((0, "own"), (1, "up"), (-1, "down")):
-        placed = placed.join(near(d, name), (F.col("zone") == F.col(f"z{name}")) & (F.col("cls") == F.col(f"c{name}")), "left").drop(f"z{name}", f"c{name}")
-    placed = placed.withColumn("sub", F.pmod("fp", "own").cast("int"))
-    upto = lambda c: f"if({c} > 0, sequence(0, {c} - 1), array())"
-    groups = F.expr(f"""concat(
-        transform({upto("own")}, b -> named_struct('c1', cls, 'b1', least(sub, b), 'c2', cls, 'b2', greatest(sub, b))),
-        transform({upto("up")}, b -> named_struct('c1', cls, 'b1', sub, 'c2', cls + 1, 'b2', b)),
-        transform({upto("down")}, b -> named_struct('c1', cls - 1, 'b1', b, 'c2', cls, 'b2', sub)))""")
-    places = cut(placed.select("zone", "fp", F.explode(groups).alias("g")).select("zone", "g.*", "fp"))
+def family_links(docs: DataFrame, names: DataFrame, rows: DataFrame, width: int, per: int) -> DataFrame:
+    """(u, v): links between sets that share a long list; rows (key, fp, n, m) are the long lists.
+
+    A set's family is its longest list. Two families are compared if some list has sets of both and their sizes can
+    link; a family that is too large for a task falls into blocks by hash, and every two blocks meet in one group.
+    """
+    own = cut(rows.groupBy("fp").agg(F.first("n").alias("n"), F.max_by("key", F.struct("m", "key")).alias("fam")))
+    size = own.groupBy("fam").agg(F.ceil(F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("k"), F.min("n").alias("lo"), F.max("n").alias("hi"))
+    size = cut(size)
+    met = rows.select("key", "fp").join(own.select("fp", "fam"), "fp").select("key", "fam").distinct()
+    met = met.join(small(size), "fam")
+    a, b = met.toDF("f1", "key", "k1", "lo1", "hi1"), met.toDF("f2", "key", "k2", "lo2", "hi2")
+    fits = (F.col("f1") < F.col("f2")) & (100 * F.col("hi1") >= per * F.col("lo2")) & (100 * F.col("hi2") >= per * F.col("lo1"))
+    pairs = cut(a.join(b, "key").where(fits).select("f1", "f2", "k1", "k2").distinct())
+    own = own.join(small(size.select("fam", "k")), "fam").withColumn("sub", F.pmod("fp", "k").cast("int"))
+    upto = lambda k: F.sequence(F.lit(0), F.col(k) - 1)
+    inner = own.select("fp", "fam", "sub", F.explode(upto("k")).alias("b")).select("fp", F.col("fam").alias("f1"), F.least("sub", "b").alias("b1"), F.col("fam").alias("f2"), F.greatest("sub", "b").alias("b2"))
+    left = own.join(pairs, F.col("fam") == F.col("f1")).select("fp", "f1", F.col("sub").alias("b1"), "f2", F.explode(upto("k2")).alias("b2"))
+    right = own.join(pairs, F.col("fam") == F.col("f2")).select("fp", "f1", F.explode(upto("k1")).alias("b1"), "f2", F.col("sub").alias("b2"))
+    places = cut(inner.union(left).union(right))
 
     def test(t: pa.Table) -> pa.Table:
         fps = t["fp"].to_numpy()
@@ -292,8 +295,8 @@ def zone_links(docs: DataFrame, names: DataFrame, zones: DataFrame, width: int,
         return pa.table({"u": pa.array([fps[i] for i, _ in links], pa.int64()), "v": pa.array([fps[j] for _, j in links], pa.int64())})
 
     sets = wanted_sets(docs, names, places.select("fp").distinct(), width)
-    keys = ["zone", "c1", "b1", "c2", "b2"]
-    return sets.join(small(places), "fp").select(*keys, "fp", "s").groupBy(*keys).applyInArrow(test, "u long, v long")
+    keys = ["f1", "b1", "f2", "b2"]
+    return cut(sets.join(small(places), "fp").select(*keys, "fp", "s").groupBy(*keys).applyInArrow(test, "u long, v long"))
 
 
 def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 2) -> DataFrame:
@@ -314,12 +317,10 @@ def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 2
     label = components(links).withColumnRenamed("node", "fp")
     placed = heavy.select("key", "fp", "n", "pos").join(label, "fp", "left").withColumn("label", F.coalesce("label", "fp"))
     at = Window.partitionBy("key")
-    open_ = placed.withColumns({"l0": F.min("label").over(at), "l1": F.max("label").over(at), "m": F.count("*").over(at), "lo": F.min("fp").over(at)})
+    open_ = placed.withColumns({"l0": F.min("label").over(at), "l1": F.max("label").over(at), "m": F.count("*").over(at)})
     open_ = cut(open_.where("l0 <> l1").drop("l0", "l1"))
-    long_ = cut(open_.where(F.col("m") > LONG_LIST).groupBy("fp", "lo").agg(F.first("n").alias("n")))
-    zone = components(long_.select(F.col("lo").alias("u"), F.col("fp").alias("v"))).select(F.col("node").alias("fp"), F.col("label").alias("zone"))
-    blocks = zone_links(docs, names, long_.groupBy("fp").agg(F.first("n").alias("n")).join(zone, "fp"), width, per)
-    a = open_.where(F.col("m") <= LONG_LIST).drop("m", "lo")
+    blocks = family_links(docs, names, open_.where(F.col("m") > LONG_LIST).select("key", "fp", "n", "m"), width, per)
+    a = open_.where(F.col("m") <= LONG_LIST).drop("m")
     b = a.toDF(*(f"{c}_" if c != "key" else c for c in a.columns))
     over = F.least(F.col("pos"), F.col("pos_")) + F.least(F.col("n") - F.col("pos"), F.col("n_") - F.col("pos_"))
     near = (F.col("label") < F.col("label_")) & (100 * F.least("n", "n_") >= per * F.greatest("n", "n_")) & ((100 + per) * over >= per * (F.col("n") + F.col("n_")))
