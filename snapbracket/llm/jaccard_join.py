@@ -267,19 +267,22 @@ def block_links(sets: list[np.ndarray], per: int) -> list[tuple[int, int]]:
 
 
 def family_links(docs: DataFrame, names: DataFrame, rows: DataFrame, width: int, per: int) -> DataFrame:
-    """(u, v): links between sets that share a long list; rows (key, fp, n, m) are the long lists.
+    """(u, v): links between sets that share a long list; rows (key, fp, n, m) are all open lists.
 
-    A set's family is its longest list. Two families are compared if some list has sets of both and their sizes can
-    link; a family that is too large for a task falls into blocks by hash, and every two blocks meet in one group.
+    A set's family is its longest list together with a narrow class of sizes. Two families are compared if they meet in
+    a long list, their sizes can link, and they meet in as many lists as a link between them needs. A family that is too
+    large for a task falls into blocks by hash, and every two blocks meet in one group.
     """
-    own = cut(rows.groupBy("fp").agg(F.first("n").alias("n"), F.max_by("key", F.struct("m", "key")).alias("fam")))
-    size = own.groupBy("fam").agg(F.ceil(F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("k"), F.min("n").alias("lo"), F.max("n").alias("hi"))
-    size = cut(size)
-    met = rows.select("key", "fp").join(own.select("fp", "fam"), "fp").select("key", "fam").distinct()
-    met = met.join(small(size), "fam")
-    a, b = met.toDF("f1", "key", "k1", "lo1", "hi1"), met.toDF("f2", "key", "k2", "lo2", "hi2")
+    own = rows.where(F.col("m") > LONG_LIST).groupBy("fp").agg(F.first("n").alias("n"), F.max_by("key", F.struct("m", "key")).alias("top"))
+    own = cut(own.select("fp", "n", F.xxhash64("top", F.floor(F.log(F.col("n")) / F.log(F.lit(1.05)) + 1e-9)).alias("fam")))
+    size = cut(own.groupBy("fam").agg(F.ceil(F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("k")))
+    met = rows.join(own.select("fp", "fam"), "fp").groupBy("key", "fam").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.first("m").alias("m")).join(small(size), "fam")
+    a, b = met.toDF("f1", "key", "lo1", "hi1", "m", "k1"), met.drop("m").toDF("f2", "key", "lo2", "hi2", "k2")
     fits = (F.col("f1") < F.col("f2")) & (100 * F.col("hi1") >= per * F.col("lo2")) & (100 * F.col("hi2") >= per * F.col("lo1"))
-    pairs = cut(a.join(b, "key").where(fits).select("f1", "f2", "k1", "k2").distinct())
+    both = a.join(b, "key").where(fits).groupBy("f1", "f2").agg(F.count("*").alias("c"), F.max("m").alias("m"), F.least(F.min("lo1"), F.min("lo2")).alias("lo"), F.greatest(F.max("hi1"), F.max("hi2")).alias("hi"), F.first("k1").alias("k1"), F.first("k2").alias("k2"))
+    # a link between sets of lo .. hi shingles needs o - 0.85 n + 1 common lists for one of its two sizes n
+    needs = F.col("lo") * per / (100 + per) + F.col("hi") * (per / (100 + per) - per / 100) - 1
+    pairs = cut(both.where((F.col("m") > LONG_LIST) & (F.col("c") >= needs)).select("f1", "f2", "k1", "k2"))
     own = own.join(small(size.select("fam", "k")), "fam").withColumn("sub", F.pmod("fp", "k").cast("int"))
     upto = lambda k: F.sequence(F.lit(0), F.col(k) - 1)
     inner = own.select("fp", "fam", "sub", F.explode(upto("k")).alias("b")).select("fp", F.col("fam").alias("f1"), F.least("sub", "b").alias("b1"), F.col("fam").alias("f2"), F.greatest("sub", "b").alias("b2"))
@@ -319,7 +322,7 @@ def near_classes(docs: DataFrame, width: int = 4, per: int = 85, rounds: int = 2
     at = Window.partitionBy("key")
     open_ = placed.withColumns({"l0": F.min("label").over(at), "l1": F.max("label").over(at), "m": F.count("*").over(at)})
     open_ = cut(open_.where("l0 <> l1").drop("l0", "l1"))
-    blocks = family_links(docs, names, open_.where(F.col("m") > LONG_LIST).select("key", "fp", "n", "m"), width, per)
+    blocks = family_links(docs, names, open_.select("key", "fp", "n", "m"), width, per)
     a = open_.where(F.col("m") <= LONG_LIST).drop("m")
     b = a.toDF(*(f"{c}_" if c != "key" else c for c in a.columns))
     over = F.least(F.col("pos"), F.col("pos_")) + F.least(F.col("n") - F.col("pos"), F.col("n_") - F.col("pos_"))
