@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from snapbracket import central, metrics, segment, similarity, spath, storage, synth, trend
-from snapbracket.intervals import change_log, expand, vertex_intervals
+from snapbracket.intervals import change_log, edges_at, expand, vertex_intervals
 from snapbracket.local import RULES, Segment
 from snapbracket.model import Grid, Series
 from snapbracket.sources.tables import GRIDS, series
@@ -349,6 +349,12 @@ def queries() -> dict[str, Query]:
     q["worked_example"] = worked_example
     q["append_equals_batch"] = append_equals_batch
     q["change_log"] = lambda spark, sf: change_log(_get(spark, sf, "follow")).select("snap", "src", "dst", F.col("op").cast("int").alias("op"))
+    for name in ("follow", "trade"):
+        q[f"edge_intervals_{name}"] = lambda spark, sf, name=name: _get(spark, sf, name).intervals.select("src", "dst", "first", "last", "prev_last")
+    q["edges_weighted"] = lambda spark, sf: _get(spark, sf, "nation_flow").intervals.select("src", "dst", "first", "last", "w")
+    q["edge_similarity_pair"] = lambda spark, sf: similarity.edit_similarity(edges_at(s := _get(spark, sf, "follow"), 0), edges_at(s, s.n - 1)).select(F.round("similarity", 9).alias("similarity"))
+    q["sp_per_snapshot_frontier"] = lambda spark, sf: spath.shortest_paths_per_snapshot_frontier(s := _get(spark, sf, "follow", 4), query_pairs(s, 3)).select("qid", "snap", "dist")
+    q["wsp_baseline"] = lambda spark, sf: spath.shortest_paths_per_snapshot(s := _get(spark, sf, "nation_flow"), query_pairs(s, 10)).select("qid", "snap", "dist")
     q["vertex_intervals"] = lambda spark, sf: vertex_intervals(_get(spark, sf, "follow"))
     q["consecutive_similarity"] = lambda spark, sf: similarity.consecutive_similarity(_get(spark, sf, "follow")).withColumn("similarity", F.round("similarity", 9))
     q["extra_edges"] = lambda spark, sf: segment.extra_edges(s := _get(spark, sf, "follow"), segment.segment_series(s, 0.95)).select("snap", "src", "dst")
@@ -396,6 +402,12 @@ def oracle_sql() -> dict[str, str]:
     o["worked_example"] = f"SELECT CAST(qid AS INTEGER) AS qid, CAST(snap AS INTEGER) AS snap, CAST(dist AS BIGINT) AS dist, rule FROM (VALUES {', '.join(rows)}) t(qid, snap, dist, rule)"
     n = GRIDS["follow"].n
     o["change_log"] = follow + f", c AS (SELECT b.snap, b.src, b.dst, 1 AS op FROM x b WHERE NOT EXISTS (SELECT 1 FROM x a WHERE a.snap = b.snap - 1 AND a.src = b.src AND a.dst = b.dst) UNION ALL SELECT a.snap + 1, a.src, a.dst, -1 FROM x a WHERE a.snap < {n - 1} AND NOT EXISTS (SELECT 1 FROM x b WHERE b.snap = a.snap + 1 AND a.src = b.src AND a.dst = b.dst)) SELECT CAST(snap AS INTEGER) AS snap, src, dst, CAST(op AS INTEGER) AS op FROM c"
+    for name in ("follow", "trade"):
+        o[f"edge_intervals_{name}"] = f"WITH {snapshots_sql(name)}, g AS (SELECT src, dst, snap, snap - row_number() OVER (PARTITION BY src, dst ORDER BY snap) AS k FROM x), runs AS (SELECT src, dst, min(snap) AS first, max(snap) AS last FROM g GROUP BY src, dst, k) SELECT *, coalesce(lag(last) OVER (PARTITION BY src, dst ORDER BY first), -1) AS prev_last FROM runs"
+    o["edges_weighted"] = f"WITH {snapshots_sql('nation_flow')}, g AS (SELECT *, snap - row_number() OVER (PARTITION BY src, dst, w ORDER BY snap) AS k FROM x) SELECT src, dst, min(snap) AS first, max(snap) AS last, w FROM g GROUP BY src, dst, w, k"
+    o["edge_similarity_pair"] = follow + f" SELECT round(2 * (SELECT count(*) FROM x a JOIN x b ON a.src = b.src AND a.dst = b.dst AND a.snap = 0 AND b.snap = {n - 1})::DOUBLE / count(*), 9) AS similarity FROM x WHERE snap IN (0, {n - 1})"
+    o["sp_per_snapshot_frontier"] = dist_sql("follow", 3, 4) + "SELECT qid, snap, dist FROM dists"
+    o["wsp_baseline"] = weighted_sql("nation_flow") + "SELECT qid, snap, dist FROM dists"
     o["vertex_intervals"] = follow + ", m AS (SELECT DISTINCT snap, y FROM (SELECT snap, src AS y FROM x UNION ALL SELECT snap, dst FROM x)), g AS (SELECT y, snap, snap - row_number() OVER (PARTITION BY y ORDER BY snap) AS k FROM m) SELECT y AS vertex, min(snap) AS first, max(snap) AS last FROM g GROUP BY y, k"
     o["consecutive_similarity"] = follow + f", e AS (SELECT i.range AS snap, count(x.src) AS c FROM range({n}) i LEFT JOIN x ON x.snap = i.range GROUP BY 1), b AS (SELECT a.snap, count(*) AS c FROM x a JOIN x b ON a.snap + 1 = b.snap AND a.src = b.src AND a.dst = b.dst GROUP BY 1) SELECT CAST(p.snap AS INTEGER) AS snap, round(CASE WHEN p.c + q.c = 0 THEN 1.0::DOUBLE ELSE 2 * coalesce(b.c, 0)::DOUBLE / (p.c + q.c) END, 9) AS similarity FROM e p JOIN e q ON p.snap + 1 = q.snap LEFT JOIN b ON b.snap = p.snap"
     seg = f"WITH RECURSIVE seg AS (SELECT * FROM ({segments_sql('follow', 0.95)})), {snapshots_sql('follow')}, k AS (SELECT segment_id, src, dst, count(*) AS c, any_value(last - first + 1) AS k FROM x JOIN seg ON snap BETWEEN first AND last GROUP BY segment_id, src, dst)"

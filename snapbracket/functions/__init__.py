@@ -5,6 +5,7 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def path_edges(path: str) -> Column:
@@ -16,19 +17,19 @@ def path_interior(path: str) -> Column:
     return F.expr(f"if(size({path}) > 2, slice({path}, 2, size({path}) - 2), cast(array() as array<bigint>))")
 
 
-@F.pandas_udf("boolean")
+@F.pandas_udf(T.BooleanType())
 def path_is_simple(path: pd.Series) -> pd.Series:
     """Whether a path visits no vertex twice; null paths are simple."""
     return path.map(lambda p: p is None or len(set(p)) == len(p))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def core_hull_similarity(in_core: pd.Series) -> float:
     """Aggregate: similarity of core and hull from the hull rows' core flags."""
     return 1.0 if not len(in_core) else float(2 * in_core.sum() / (in_core.sum() + len(in_core)))
 
 
-@F.udtf(returnType="step int, src long, dst long")
+@F.udtf(returnType=T.StructType([T.StructField("step", T.IntegerType()), T.StructField("src", T.LongType()), T.StructField("dst", T.LongType())]))
 class ExplodePath:
     """Table function: one row for each step of a path."""
 
