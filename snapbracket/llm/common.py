@@ -52,8 +52,16 @@ def crc_bucket(ids: list, n: int) -> list[int]:
     return [zlib.crc32(("" if i is None else str(i)).encode()) % n for i in ids]
 
 
+def small_batches(spark: SparkSession, rows: int = 1000) -> None:
+    """Texts are long: batches of the usual ten thousand rows would take tens of MB on both sides of each worker."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if int(spark.conf.get(name)) > rows:
+        spark.conf.set(name, str(rows))
+
+
 def map_rows(df: DataFrame, f: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str, *columns: str) -> DataFrame:
     """mapInArrow over the named columns only, so that extra columns of the input never reach Python or clash."""
+    small_batches(df.sparkSession)
     return df.select(*columns).mapInArrow(f, schema)
 
 

@@ -24,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from snapbracket.llm.common import map_rows, table, text_slices
+from snapbracket.llm.common import map_rows, small_batches, table, text_slices
 from snapbracket.llm.tagger import KINDS, Tagger, encode
 
 WINDOW, STRIDE, MARGIN = 96, 40, 40
@@ -308,4 +308,5 @@ def redacted(docs: DataFrame) -> DataFrame:
                 columns["n_chars"] = pa.array([n if t is None else len(t) for t, n in zip(texts, b["n_chars"].to_pylist(), strict=True)], b["n_chars"].type)
             yield pa.RecordBatch.from_arrays([columns[c] for c in names], names)
 
+    small_batches(docs.sparkSession)
     return docs.mapInArrow(run, schema)
