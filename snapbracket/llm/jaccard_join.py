@@ -39,7 +39,7 @@ BROADCAST_ROWS = 1_000_000
 #: Lists with more sets than this are not paired; their sets are compared by the block.
 LONG_LIST = 8
 #: Sets and shingles of one side of a block; shingles that are multiplied at once.
-BLOCK_SETS, BLOCK_SHINGLES, COLUMNS = 512, 1_000_000, 4096
+BLOCK_SETS, BLOCK_SHINGLES, COLUMNS = 2048, 2_000_000, 2048
 
 
 def need(a: int, b: int, per: int) -> int:
@@ -270,8 +270,9 @@ def family_links(docs: DataFrame, names: DataFrame, rows: DataFrame, width: int,
     """(u, v): links between sets that share a long list; rows (key, fp, n, m) are all open lists.
 
     A set's family is its longest list together with a narrow class of sizes. Two families are compared if they meet in
-    a long list, their sizes can link, and they meet in as many lists as a link between them needs. A family that is too
-    large for a task falls into blocks by hash, and every two blocks meet in one group.
+    a long list, their sizes can link, and they meet in as many lists as a link between them needs. Families that such
+    pairs connect are one block if that is small; else each family falls into blocks by hash, and every two blocks that
+    must be compared meet in one group.
     """
     own = rows.where(F.col("m") > LONG_LIST).groupBy("fp").agg(F.first("n").alias("n"), F.max_by("key", F.struct("m", "key")).alias("top"))
     own = cut(own.select("fp", "n", F.xxhash64("top", F.floor(F.log(F.col("n")) / F.log(F.lit(1.05)) + 1e-9)).alias("fam")))
@@ -283,12 +284,17 @@ def family_links(docs: DataFrame, names: DataFrame, rows: DataFrame, width: int,
     # a link between sets of lo .. hi shingles needs o - 0.85 n + 1 common lists for one of its two sizes n
     needs = F.col("lo") * per / (100 + per) + F.col("hi") * (per / (100 + per) - per / 100) - 1
     pairs = cut(both.where((F.col("m") > LONG_LIST) & (F.col("c") >= needs)).select("f1", "f2", "k1", "k2"))
-    own = own.join(small(size.select("fam", "k")), "fam").withColumn("sub", F.pmod("fp", "k").cast("int"))
+    zone = components(pairs.select(F.col("f1").alias("u"), F.col("f2").alias("v"))).select(F.col("node").alias("fam"), "label")
+    own = own.join(small(size.select("fam", "k")), "fam").join(zone, "fam", "left").withColumn("zone", F.coalesce("label", "fam")).drop("label")
+    sums = own.groupBy("zone").agg((F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES) <= 1).alias("one"))
+    own = cut(own.join(sums, "zone").withColumn("sub", F.pmod("fp", "k").cast("int")))
+    single = own.where("one").select("fp", F.col("zone").alias("f1"), F.lit(0).alias("b1"), F.col("zone").alias("f2"), F.lit(0).alias("b2"))
+    own = own.where("not one")
     upto = lambda k: F.sequence(F.lit(0), F.col(k) - 1)
     inner = own.select("fp", "fam", "sub", F.explode(upto("k")).alias("b")).select("fp", F.col("fam").alias("f1"), F.least("sub", "b").alias("b1"), F.col("fam").alias("f2"), F.greatest("sub", "b").alias("b2"))
     left = own.join(pairs, F.col("fam") == F.col("f1")).select("fp", "f1", F.col("sub").alias("b1"), "f2", F.explode(upto("k2")).alias("b2"))
     right = own.join(pairs, F.col("fam") == F.col("f2")).select("fp", "f1", F.explode(upto("k1")).alias("b1"), "f2", F.col("sub").alias("b2"))
-    places = cut(inner.union(left).union(right))
+    places = cut(single.union(inner).union(left).union(right))
 
     def test(t: pa.Table) -> pa.Table:
         fps = t["fp"].to_numpy()
