@@ -303,8 +303,8 @@ def alpha_sweep(spark: SparkSession, sf: str) -> DataFrame:
     return out
 
 
-SYNTH_SQL = """base AS (SELECT (r * 7919 + 104729 + r * r * 31) % 200 AS src, (r * 15485863 + 32452843 + r * r * 17 + 1) % 200 AS dst, 0 AS a, CASE WHEN r < 7 * 19 THEN r // 7 ELSE 19 END AS b FROM (SELECT range AS r FROM range(800))),
-more AS (SELECT (r * 7919 + 104729 + r * r * 31) % 200 AS src, (r * 15485863 + 32452843 + r * r * 17 + 1) % 200 AS dst, (r - 800) // 9 + 1 AS a, 19 AS b FROM (SELECT range + 800 AS r FROM range(9 * 19))),
+SYNTH_SQL = """base AS (SELECT (r * 7919 + 104729) % 200 AS src, (r * 15485863 + 32452843 + (r // 200) * (r // 200 + 7) * 13 + 1) % 200 AS dst, 0 AS a, CASE WHEN r < 7 * 19 THEN r // 7 ELSE 19 END AS b FROM (SELECT range AS r FROM range(800))),
+more AS (SELECT (r * 7919 + 104729) % 200 AS src, (r * 15485863 + 32452843 + (r // 200) * (r // 200 + 7) * 13 + 1) % 200 AS dst, (r - 800) // 9 + 1 AS a, 19 AS b FROM (SELECT range + 800 AS r FROM range(9 * 19))),
 x AS (SELECT DISTINCT CAST(i.range AS INTEGER) AS snap, src, dst FROM (SELECT * FROM base UNION ALL SELECT * FROM more) e JOIN range(20) i ON i.range BETWEEN a AND b WHERE src <> dst)"""
 
 

@@ -14,7 +14,7 @@ def synth_runs(spark: SparkSession, n: int, vertices: int, degree: int, change:
     """(src, dst, first, last). vertices * degree edges at the start; `change` in a thousand of them per step are events,
     of which `inserts` in a hundred add an edge and the rest end one that was there from the start."""
     m = vertices * degree
-    ends = [F.expr(f"(r * 7919L + {seed} * 104729L + r * r * 31L) % {vertices}").alias("src"), F.expr(f"(r * 15485863L + {seed} * 32452843L + r * r * 17L + 1) % {vertices}").alias("dst")]
+    ends = [F.expr(f"(r * 7919L + {seed} * 104729L) % {vertices}").alias("src"), F.expr(f"(r * 15485863L + {seed} * 32452843L + (r div {vertices}) * (r div {vertices} + 7) * 13L + 1) % {vertices}").alias("dst")]
     per = max(1, m * change // 1000)
     ins, dels = per * inserts // 100, per - per * inserts // 100
     base = spark.range(m).select(F.col("id").alias("r")).select(*ends, F.lit(0).alias("first"), F.when((F.col("r") < dels * (n - 1)), F.expr(f"cast(r div {max(1, dels)} as int)")).otherwise(n - 1).alias("last"))
