@@ -150,7 +150,9 @@ class Model:
             low = np.uint64((1 << 8 * (k + 1)) - 1)
             ctx = self.ctx[k].find((key & low) >> np.uint64(8)).astype(np.int64)
             sym = self.pair[k].find(key & low).astype(np.int64)
-            shut = (child >= 0) & ~self.open[k + 1][child] if k < self.order else np.zeros(len(left), bool)
+            shut, inner = np.zeros(len(left), bool), child >= 0
+            if inner.any():
+                shut[inner] = ~self.open[k + 1][child[inner]]
             live = (ctx >= 0) & ~shut
             den, esc = np.zeros(len(left)), np.zeros(len(left))
             new, old = live & (child < 0), live & (child >= 0)
