@@ -41,6 +41,10 @@ ids AS (SELECT name, dense_rank() OVER (ORDER BY name) - 1 AS id FROM (SELECT ho
 links AS (SELECT h.id AS src, t.id AS dst, page_id * {g.n} // (SELECT count(*) FROM pages) AS f FROM p JOIN ids h ON host = h.name JOIN ids t ON target = t.name),
 arcs AS (SELECT src, dst, f FROM links UNION ALL SELECT dst, src, f FROM links),
 x AS (SELECT DISTINCT CAST(i.range AS INTEGER) AS snap, src, dst FROM arcs JOIN range({n or g.n}) i ON f <= i.range WHERE src <> dst)"""
+    if name == "knn_grow":
+        return f"""vecs AS (SELECT vec_id, CAST(embedding AS DOUBLE[]) AS z FROM embeddings),
+near AS (SELECT a.vec_id AS src, b.vec_id AS dst, list_cosine_similarity(a.z, b.z) AS cos FROM vecs a JOIN vecs b ON a.vec_id <> b.vec_id),
+x AS (SELECT CAST(i.range AS INTEGER) AS snap, src, dst FROM near JOIN range({n or GRIDS[name].n}) i ON cos >= 0.45::DOUBLE - 0.0125::DOUBLE * i.range - 1e-11)"""
     g: Grid = GRIDS[name]
     at = f"({g.t0} + i.range * {g.step})"
     live = f"t <= {at}" + (f" AND t > {at} - {g.window}" if g.window is not None else "")
@@ -310,9 +314,9 @@ x AS (SELECT DISTINCT CAST(i.range AS INTEGER) AS snap, src, dst FROM (SELECT *
 
 def queries() -> dict[str, Query]:
     q: dict[str, Query] = {}
-    for name in ("follow", "follow_grow", "trade", "nation_flow", "page_links"):
+    for name in ("follow", "follow_grow", "trade", "nation_flow", "page_links", "knn_grow"):
         q[f"series_stats_{name}"] = lambda spark, sf, name=name: similarity.series_stats(_get(spark, sf, name))
-    for name in ("follow", "follow_grow", "trade90", "page_links"):
+    for name in ("follow", "follow_grow", "trade90", "page_links", "knn_grow"):
         q[f"sp_{name}"] = sp(name)
     q["sp_trade"] = sp("trade", n=30)
     q["sp_baseline_follow"] = baseline("follow")
@@ -367,9 +371,9 @@ def queries() -> dict[str, Query]:
 
 def oracle_sql() -> dict[str, str]:
     o: dict[str, str] = {}
-    for name in ("follow", "follow_grow", "trade", "nation_flow", "page_links"):
+    for name in ("follow", "follow_grow", "trade", "nation_flow", "page_links", "knn_grow"):
         o[f"series_stats_{name}"] = stats_sql(name)
-    for name in ("follow", "follow_grow", "trade90", "page_links"):
+    for name in ("follow", "follow_grow", "trade90", "page_links", "knn_grow"):
         o[f"sp_{name}"] = sp_sql(name)
     o["sp_trade"] = sp_sql("trade", n=30)
     for name in ("sp_baseline_follow", "sp_no_splice", "sp_probe_only", "sp_recompute_only"):

@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from datetime import datetime, timezone
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -58,6 +60,40 @@ def page_edges(spark: SparkSession, sf_dir: str, n: int = 20) -> DataFrame:
     return p.join(ids.toDF("host", "src"), "host").join(ids.toDF("target", "dst"), "target").select("src", "dst", "t")
 
 
+#: The most vectors of a query set that one task holds.
+QUERY_VECTORS = 200_000
+
+
+def knn_edges(spark: SparkSession, sf_dir: str, n: int = 17, start: float = 0.45, step: float = 0.0125, every: int = 1) -> DataFrame:
+    """(src, dst, t): vectors and, from a query set, those whose cosine reaches start - step * t, first at t < n.
+
+    The query set (ids divisible by `every`) is shipped to the tasks behind a check of its size and met block by block;
+    the work is rows times queries, so for large tables the query set has to be a small part of them.
+    """
+    table = load(spark, sf_dir, "embeddings").select("vec_id", "embedding").where("vec_id is not null and embedding is not null")
+    asked = table.where(F.col("vec_id") % every == 0)
+    if asked.count() > QUERY_VECTORS:
+        raise ValueError("more query vectors than one task takes; raise `every`")
+    rows = asked.collect()
+    unit = lambda x: x / np.maximum(np.linalg.norm(x, axis=1, keepdims=True), 1e-30)
+    ids = np.array([r["vec_id"] for r in rows], np.int64)
+    shared = spark.sparkContext.broadcast((ids, unit(np.array([r["embedding"] for r in rows], np.float64).reshape(len(rows), -1)) if rows else np.zeros((0, 1))))
+
+    def meet(batches):
+        own, q = shared.value
+        for b in batches:
+            if not b.num_rows or not len(own):
+                continue
+            v, x = b["vec_id"].to_numpy(), unit(np.array(b["embedding"].to_pylist(), np.float64))
+            for a in range(0, len(own), 1024):
+                cos = x @ q[a : a + 1024].T
+                at = np.maximum(np.ceil((start - cos) / step - 1e-9), 0)
+                i, j = np.nonzero((at < n) & (v[:, None] != own[None, a : a + 1024]))
+                yield pa.RecordBatch.from_arrays([pa.array(v[i]), pa.array(own[a + j]), pa.array(at[i, j].astype(np.int64))], ["src", "dst", "t"])
+
+    return table.mapInArrow(meet, "src long, dst long, t long")
+
+
 YEAR = instant(2000, 1, 1)
 GRIDS = {
     "follow": Grid(instant(2024, 1, 11), 4 * HOUR, 60, 7 * DAY),
@@ -68,6 +104,7 @@ GRIDS = {
     "trade_w": Grid(YEAR, DAY, 120, 365 * DAY),
     "nation_flow": Grid(YEAR, DAY, 60, 365 * DAY),
     "page_links": Grid(0, 1, 20, None),
+    "knn_grow": Grid(0, 1, 17, None),
 }
 SERIES = tuple(GRIDS)
 
@@ -88,4 +125,6 @@ def series(spark: SparkSession, sf_dir: str, name: str, n: int | None = None) ->
         return from_events(name, nation_edges(spark, sf_dir), g, weighted=True)
     if name == "page_links":
         return from_events(name, page_edges(spark, sf_dir, g.n), g, symmetric=True)
+    if name == "knn_grow":
+        return from_events(name, knn_edges(spark, sf_dir, g.n), g, symmetric=True)
     raise ValueError(f"no series {name}")
