@@ -274,16 +274,19 @@ def family_links(docs: DataFrame, names: DataFrame, rows: DataFrame, width: int,
     pairs connect are one block if that is small; else each family falls into blocks by hash, and every two blocks that
     must be compared meet in one group.
     """
-    own = rows.where(F.col("m") > LONG_LIST).groupBy("fp").agg(F.first("n").alias("n"), F.max_by("key", F.struct("m", "key")).alias("top"))
-    own = cut(own.select("fp", "n", F.xxhash64("top", F.floor(F.log(F.col("n")) / F.log(F.lit(1.05)) + 1e-9)).alias("fam")))
+    top = F.max(F.struct("m", "key")).over(Window.partitionBy("fp"))
+    rows = rows.withColumn("top", top).where(F.col("top.m") > LONG_LIST)
+    rows = cut(rows.select("key", "m", "fp", "n", F.xxhash64("top.key", F.floor(F.log(F.col("n")) / F.log(F.lit(1.05)) + 1e-9)).alias("fam")))
+    own = cut(rows.select("fp", "n", "fam").distinct())
     size = cut(own.groupBy("fam").agg(F.ceil(F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("k")))
-    met = rows.join(own.select("fp", "fam"), "fp").groupBy("key", "fam").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.first("m").alias("m")).join(small(size), "fam")
-    a, b = met.toDF("f1", "key", "lo1", "hi1", "m", "k1"), met.drop("m").toDF("f2", "key", "lo2", "hi2", "k2")
+    met = rows.groupBy("key", "fam").agg(F.min("n").alias("lo"), F.max("n").alias("hi"), F.first("m").alias("m"))
+    a, b = met.toDF("key", "f1", "lo1", "hi1", "m"), met.drop("m").toDF("key", "f2", "lo2", "hi2")
     fits = (F.col("f1") < F.col("f2")) & (100 * F.col("hi1") >= per * F.col("lo2")) & (100 * F.col("hi2") >= per * F.col("lo1"))
-    both = a.join(b, "key").where(fits).groupBy("f1", "f2").agg(F.count("*").alias("c"), F.max("m").alias("m"), F.least(F.min("lo1"), F.min("lo2")).alias("lo"), F.greatest(F.max("hi1"), F.max("hi2")).alias("hi"), F.first("k1").alias("k1"), F.first("k2").alias("k2"))
+    both = a.join(b, "key").where(fits).groupBy("f1", "f2").agg(F.count("*").alias("c"), F.max("m").alias("m"), F.least(F.min("lo1"), F.min("lo2")).alias("lo"), F.greatest(F.max("hi1"), F.max("hi2")).alias("hi"))
     # a link between sets of lo .. hi shingles needs o - 0.85 n + 1 common lists for one of its two sizes n
     needs = F.col("lo") * per / (100 + per) + F.col("hi") * (per / (100 + per) - per / 100) - 1
-    pairs = cut(both.where((F.col("m") > LONG_LIST) & (F.col("c") >= needs)).select("f1", "f2", "k1", "k2"))
+    pairs = cut(both.where((F.col("m") > LONG_LIST) & (F.col("c") >= needs)).select("f1", "f2"))
+    pairs = cut(pairs.join(small(size.toDF("f1", "k1")), "f1").join(small(size.toDF("f2", "k2")), "f2"))
     zone = components(pairs.select(F.col("f1").alias("u"), F.col("f2").alias("v"))).select(F.col("node").alias("fam"), "label")
     own = own.join(small(size.select("fam", "k")), "fam").join(zone, "fam", "left").withColumn("zone", F.coalesce("label", "fam")).drop("label")
     sums = own.groupBy("zone").agg((F.greatest(F.count("*") / BLOCK_SETS, F.sum("n") / BLOCK_SHINGLES) <= 1).alias("one"))
