@@ -70,6 +70,7 @@ class Segment:
                 self.core_w[a, b] = hi
         self.search = dijkstra if weighted else bfs
         self._members: dict[int, Adj] = {}
+        self._extras: dict[int, list[tuple[int, int, int]]] | None = None
 
     def weight(self, a: int, b: int, i: int) -> int | None:
         return next((w for x, y, w in self.runs.get((a, b), ()) if x <= i <= y), None)
@@ -95,6 +96,8 @@ class Segment:
 
     def extras(self) -> dict[int, list[tuple[int, int, int]]]:
         """Edges of each member outside the core, or lighter there than their core weight."""
+        if self._extras is not None:
+            return self._extras
         out: dict[int, list[tuple[int, int, int]]] = defaultdict(list)
         for (a, b), own in self.runs.items():
             cw = self.core_w.get((a, b))
@@ -102,6 +105,7 @@ class Segment:
                 if cw is None or w < cw:
                     for i in range(x, y + 1):
                         out[i].append((a, b, w))
+        self._extras = out
         return out
 
     def answer(self, u: int, v: int, eps: float = 0.0, rules: tuple[str, ...] = RULES) -> list[tuple[int, int | None, list[int] | None, str]]:

@@ -25,20 +25,28 @@ def query_pairs(series: Series, q: int) -> DataFrame:
     return j.join(x, "a").join(y, "b").where("u <> v").select("qid", "u", "v")
 
 
-def per_segment(series: Series, segments: DataFrame, kernel, schema: str) -> DataFrame:
-    """kernel(segment_id, Segment) -> rows, once for each segment with all its runs in one task."""
+def per_segment(series: Series, segments: DataFrame, kernel, schema: str, parts: int = 1) -> DataFrame:
+    """kernel(part, Segment) -> rows, once for each segment and part with all the segment's runs in one task."""
     blank = segments.select("segment_id", F.col("first").alias("s"), F.col("last").alias("e"), *(F.lit(None).cast(t).alias(c) for c, t in (("src", "long"), ("dst", "long"), ("first", "int"), ("last", "int"), ("w", "long"))))
     weighted, names = series.weighted, [x.split()[0] for x in schema.split(", ")]
 
     def run(t: pa.Table) -> pa.Table:
-        s, e, k = t["s"][0].as_py(), t["e"][0].as_py(), t["segment_id"][0].as_py()
+        s, e, k = t["s"][0].as_py(), t["e"][0].as_py(), t["part"][0].as_py()
         rows = [r for r in zip(*(t[c].to_pylist() for c in ("src", "dst", "first", "last", "w")), strict=True) if r[0] is not None]
         out = list(kernel(k, Segment(s, e, rows, weighted)))
         return pa.Table.from_pylist([dict(zip(names, r, strict=True)) for r in out], arrow)
 
     kinds = {"int": pa.int32(), "long": pa.int64(), "double": pa.float64(), "string": pa.string(), "array<long>": pa.list_(pa.int64()), "boolean": pa.bool_()}
     arrow = pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in schema.split(", ")])
-    return overlaps(series, segments).unionByName(blank).groupBy("segment_id").applyInArrow(run, schema)
+    rows = overlaps(series, segments).unionByName(blank).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    return rows.groupBy("segment_id", "part").applyInArrow(run, schema)
+
+
+def parts_of(series: Series, segments: DataFrame, pairs: int) -> int:
+    """Into how many parts the pairs are split: few segments alone would leave most cores without work. Runs are sent to
+    each part, so there are at most 16."""
+    cores = series.intervals.sparkSession.sparkContext.defaultParallelism
+    return max(1, min(16, pairs, 2 * cores // max(1, segments.count())))
 
 
 def bracketed_shortest_paths(series: Series, queries: DataFrame, alpha: float = 0.95, rules: tuple[str, ...] = RULES, strategy: str = "auto", eps: float = 0.0, segments: DataFrame | None = None, want_path: bool = True) -> DataFrame:
@@ -57,7 +65,8 @@ def bracketed_shortest_paths(series: Series, queries: DataFrame, alpha: float =
         pairs = [tuple(r) for r in queries.select("qid", "u", "v").limit(LOCAL_PAIRS + 1).collect()]
         if len(pairs) > LOCAL_PAIRS:
             raise ValueError("more pairs than one task takes; ask in parts or use the frontier strategy")
-        out = per_segment(series, segments, lambda _, s: ((q, *a) for q, u, v in pairs for a in s.answer(u, v, eps, rules)), ANSWERS)
+        parts = parts_of(series, segments, len(pairs))
+        out = per_segment(series, segments, lambda k, s: ((q, *a) for q, u, v in pairs[k::parts] for a in s.answer(u, v, eps, rules)), ANSWERS, parts)
     return out if want_path else out.drop("path")
 
 
