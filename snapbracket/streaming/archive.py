@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 from snapbracket.intervals import from_events
 from snapbracket.model import Grid
@@ -43,6 +45,37 @@ def clicks_before_purchases(events: DataFrame, within: str = "1 hour") -> DataFr
     return p.join(c, F.expr(f"user_id = cu and ct <= ts and ct >= ts - interval {within}")).select("user_id", "click_id", "purchase_id")
 
 
+def closed_runs(dated: DataFrame, window_seconds: int) -> DataFrame:
+    """(src, dst, start, end) of each maximal run in which an edge stays alive, once the watermark has passed its end.
+
+    dated has src, dst and a watermarked ts; an edge is alive for the window after each of its times. The state of an
+    edge is one open run, and event-time timers close runs that get no more times.
+    """
+    width = pd.Timedelta(seconds=window_seconds)
+
+    def step(key, frames, state):
+        out, open_ = [], tuple(pd.Timestamp(x, unit="us") for x in state.get) if state.exists else None
+        if state.hasTimedOut:
+            out.append((*key, open_[0], open_[1] + width))
+            state.remove()
+        else:
+            for t in sorted(t for f in frames for t in f["ts"]):
+                if open_ is None:
+                    open_ = (t, t)
+                elif t > open_[1] + width:
+                    out.append((*key, open_[0], open_[1] + width))
+                    open_ = (t, t)
+                else:
+                    open_ = (min(open_[0], t), max(open_[1], t))
+            state.update(tuple(int(x.value // 1000) for x in open_))
+            due = int((open_[1] + width).value // 1_000_000)
+            state.setTimeoutTimestamp(max(due, state.getCurrentWatermarkMs() + 1))
+        yield pd.DataFrame(out, columns=["src", "dst", "start", "end"])
+
+    schema = "src long, dst long, start timestamp, end timestamp"
+    return dated.groupBy("src", "dst").applyInPandasWithState(step, schema, "start long, last long", "append", GroupStateTimeout.EventTimeTimeout)
+
+
 class Archive:
     """Dated edges that arrive in batches, the grid so far, and the segments, of which a batch touches only the last ones.
 

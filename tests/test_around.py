@@ -87,6 +87,18 @@ def test_streams(spark, tmp_path):
     assert len(_drain(spark, archive.sliding(ev, "1 day", "4 hours"), tmp_path, "sliding_q", "complete")) > 6
 
 
+def test_runs_close_behind_the_watermark(spark, tmp_path):
+    t0 = dt.datetime(2024, 1, 1)
+    times = {(1, 2): (0, 5, 40, 41), (2, 3): (3,), (9, 9): (500,)}
+    rows = [(a, b, t0 + dt.timedelta(minutes=m)) for (a, b), own in times.items() for m in own]
+    for k, part in enumerate((rows[:2] + rows[4:5], rows[2:4], rows[5:], rows[5:])):
+        spark.createDataFrame(part, "src long, dst long, ts timestamp").coalesce(1).write.parquet(f"{tmp_path}/in/{k}")
+    ev = spark.readStream.schema("src long, dst long, ts timestamp").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in").withWatermark("ts", "1 minute")
+    got = {(r["src"], r["dst"], r["start"], r["end"]) for r in _drain(spark, archive.closed_runs(ev, 600), tmp_path, "runs_q")}
+    at = lambda m: t0 + dt.timedelta(minutes=m)
+    assert got == {(1, 2, at(0), at(15)), (1, 2, at(40), at(51)), (2, 3, at(3), at(13))}
+
+
 def test_data_source_and_functions(spark):
     snapshots.register(spark)
     df = spark.read.format("snapshot_series").option("n", 6).option("vertices", 20).load()
