@@ -27,7 +27,7 @@ from snapbracket.llm.common import cut, map_rows, mix, shingle_runs, shingle_set
 
 BANDS, FILTER_BITS, RATIO = 8, 1 << 26, 1.3
 #: Shingles that are slid over at once.
-CHUNK = 1 << 19
+CHUNK = 1 << 16
 _MAX = np.uint64(0xFFFFFFFFFFFFFFFF)
 _SEEDS = np.array([0x9E3779B97F4A7C15 * (2 * k + 3) & 0xFFFFFFFFFFFFFFFF | 1 for k in range(BANDS)], np.uint64)
 
