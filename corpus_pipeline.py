@@ -21,8 +21,9 @@ def good_text(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def one_of_each(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the least id of each class of near copies; texts without words are in no class and stay."""
-    return jaccard_join.representatives(docs)
+    """The document with the least id of each class of near copies (five-word shingles, similarity 0.8); texts without
+    words are in no class and stay."""
+    return jaccard_join.representatives(docs, width=5, per=80)
 
 
 def uncontaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

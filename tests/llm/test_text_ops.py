@@ -625,3 +625,17 @@ def test_pipeline_against_plain_python(spark):
     packed = corpus_pipeline.sequences(spark, safe, SF)
     assert {str(r["doc_id"]) for r in packed.select("doc_id").distinct().collect()} == left
     assert corpus_pipeline.run(spark, SF).count() == packed.count()
+
+
+def test_pipeline_near_copies_by_five_words(spark):
+    import corpus_pipeline
+
+    texts = []
+    for k in range(6):
+        words = [f"w{k}x{j}" for j in range(100)]
+        texts += [words, [*words[:30], "y", *words[31:70], *["z"] * (k > 2), *words[71:]], words[: 78 + k]]
+    docs = [(i, " ".join(t)) for i, t in enumerate(texts)]
+    want = {i for i, _, c in classes(docs, 5, 80) if i == c}
+    assert want != {i for i, _, c in classes(docs, 4, 85) if i == c}
+    rows = corpus_pipeline.one_of_each(spark, frame(spark, docs), SF).collect()
+    assert {str(r["doc_id"]) for r in rows} == {str(i) for i in want}
