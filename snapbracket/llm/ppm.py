@@ -6,9 +6,10 @@ context in the trie predicts; an unseen symbol costs an escape to the next short
 longer one no longer count. Below the empty context all bytes left are equally likely. A byte that UTF-8 never uses
 ends each text, so probabilities of all texts sum to one.
 
-The trie keeps the (context, symbol) pairs that are at least total / `limit` of all places, so each order has at most
-`limit` of them whatever the corpus; while a corpus has fewer places than `limit` everything is kept. What is left out
-is predicted by escape.
+Every counted (context, symbol) pair is kept. Windows are dealt into parts by the last SPLIT bytes of their context, so a
+part has all pairs of the longer contexts that it needs; those of shorter contexts, of which an alphabet of 256 bytes
+allows only so many, are sent to every part. A part scores each of its distinct windows once, and the blocks of texts
+that asked for a window get its score back.
 
 Beside it stands the plain word model with add-one counts. A word's count is looked up exactly for the whole
 vocabulary: texts are dealt into blocks, each block asks for its distinct words only, and the answers come back to it.
@@ -29,10 +30,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from snapbracket.llm.common import crc_bucket, cut, hashed_words, id_bucket, signed, table, words_of
+from snapbracket.llm.jaccard_join import small
 
 ORDER = 5
 #: Documents in a block.
 BLOCK = 4096
+#: Bytes of context by which windows are dealt into parts, and distinct windows in a part.
+SPLIT, PART = 3, 1 << 19
 
 
 def plain_bytes(text: str | None) -> bytes:
@@ -215,7 +219,22 @@ def _block_words(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate(parts or [np.zeros(0, np.uint64)]), np.concatenate([*firsts, [at]]).astype(np.int64)
 
 
-def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER, limit: int = 1 << 20, escape: str = "C", block: int = BLOCK) -> DataFrame:
+def _short_pairs(grams: DataFrame, split: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Sorted pairs and counts of the orders below `split`: 256 ** (order + 1) pairs an order at most, whatever the corpus."""
+    if not split:
+        return []
+    by_order = grams.where("c > 0").select(F.explode(F.array(*(F.struct(F.lit(k).alias("k"), F.col("h").bitwiseAND((1 << 8 * (k + 1)) - 1).alias("key")) for k in range(split)))).alias("x"), "c")
+    t = by_order.groupBy("x").agg(F.sum("c").alias("c")).select("x.k", "x.key", "c").toArrow()
+    k, key, c = t["k"].to_numpy(), t["key"].to_numpy().view(np.uint64), t["c"].to_numpy()
+    pairs = []
+    for o in range(split):
+        at = np.flatnonzero(k == o)
+        at = at[np.argsort(key[at])]
+        pairs.append((key[at], c[at]))
+    return pairs
+
+
+def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER, escape: str = "C", block: int = BLOCK) -> DataFrame:
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row; documents whose id's crc32
     leaves `held` modulo `modulo` are not learned from."""
     spark = docs.sparkSession
@@ -227,12 +246,13 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
         mine = np.repeat(train, np.diff(first))
         h, back = np.unique(words, return_inverse=True)
         c = np.bincount(back[mine], minlength=len(h)).astype(np.int64)
-        texts = [plain_bytes(x.as_py()) for x, own in zip(t["text"], train, strict=True) if own]
         keys, n = [], []
-        for a in range(0, len(texts), 512):
-            k, m = _run_lengths(windows(texts[a : a + 512], order)[0])
-            keys.append(k)
-            n.append(m)
+        for learned in (True, False):
+            texts = [plain_bytes(x.as_py()) for x, own in zip(t["text"], train, strict=True) if own == learned]
+            for a in range(0, len(texts), 512):
+                k, m = _run_lengths(windows(texts[a : a + 512], order)[0])
+                keys.append(k)
+                n.append(m * learned)
         k, back = np.unique(np.concatenate([*keys, np.zeros(0, np.uint64)]), return_inverse=True)
         m = np.bincount(back, np.concatenate([*n, np.zeros(0)]), len(k)).astype(np.int64)
         own = t["block"][0].as_py()
@@ -247,27 +267,31 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
     trained = docs.where(id_bucket("doc_id", modulo) != held).count()
     n, v = size["n"] + trained, size["v"] + (trained > 0)
 
-    grams = asked.where("kind = 1").groupBy("h").agg(F.sum("c").alias("c"))
-    places = grams.agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
-    least = max(1, -(-places // limit))
-    by_order = grams.select(F.explode(F.array(*(F.struct(F.lit(k).alias("k"), F.col("h").bitwiseAND((1 << 8 * (k + 1)) - 1).alias("key")) for k in range(order + 1)))).alias("x"), "c")
-    kept = cut(by_order.groupBy("x").agg(F.sum("c").alias("c")).where(F.col("c") >= least).select("x.k", "x.key", "c"))  # limit rows an order at most
-    t = kept.toArrow()
-    k, key, c = t["k"].to_numpy(), t["key"].to_numpy().view(np.uint64), t["c"].to_numpy()
-    pairs = []
-    for o in range(order + 1):
-        at = np.flatnonzero(k == o)
-        at = at[np.argsort(key[at])]
-        pairs.append((key[at], c[at]))
-    model = spark.sparkContext.broadcast(Model(pairs, escape))
+    split = min(SPLIT, order)
+    grams = cut(asked.where("kind = 1").groupBy("h").agg(F.sum("c").alias("c")))
+    short = spark.sparkContext.broadcast(_short_pairs(grams, split))
+
+    def weigh(t: pa.Table) -> pa.Table:
+        h, c = t["h"].to_numpy().view(np.uint64), t["c"].to_numpy()
+        pairs, learned = list(short.value), c > 0
+        for k in range(split, order + 1):
+            key, back = np.unique(h[learned] & np.uint64((1 << 8 * (k + 1)) - 1), return_inverse=True)
+            pairs.append((key, np.bincount(back, c[learned], len(key)).astype(np.int64)))
+        return pa.table({"h": t["h"], "x": Model(pairs, escape).log10(h)})
+
+    ends = F.shiftrightunsigned("h", 8).bitwiseAND((1 << 8 * split) - 1)
+    parted = grams.withColumn("part", F.pmod(F.xxhash64(ends), F.lit(max(1, -(-grams.count() // PART)))))
+    weights = cut(parted.groupBy("part").applyInArrow(weigh, "h long, x double"))
+    told = asked.where("kind = 1").select("block", "h").join(small(weights), "h").select("block", F.lit(1).alias("kind"), "h", "x")
+    told = told.union(answers.select("block", F.lit(0).alias("kind"), "h", F.col("total").cast("double").alias("x")))
 
     def score(docs_: pa.Table, found: pa.Table) -> pa.Table:
         words, first = _block_words(docs_)
         h, back = np.unique(words, return_inverse=True)
         c = np.zeros(len(h))
-        if found.num_rows:
-            key = found["h"].to_numpy().view(np.uint64)
-            c[np.searchsorted(h, key)] = found["total"].to_numpy()
+        key, x, gram = found["h"].to_numpy().view(np.uint64), found["x"].to_numpy(), found["kind"].to_numpy() == 1
+        c[np.searchsorted(h, key[~gram])] = x[~gram]
+        place, x = Table(key[gram]), x[gram]
         own, known = np.concatenate([np.log10(c + 1)[back], [0.0]]), np.concatenate([(c > 0)[back], [False]]).astype(np.int64)
         size_ = np.diff(first)
         ids = docs_["doc_id"].to_pylist()
@@ -277,7 +301,7 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
         tokens = size_ + 1
         base = base + np.log10(trained + 1) - tokens * np.log10(n + v + 1)
         out = np.zeros(len(ids))
-        texts = [plain_bytes(x.as_py()) for x in docs_["text"]]
+        texts = [plain_bytes(t.as_py()) for t in docs_["text"]]
         a = 0
         while a < len(texts):
             b, room = a, 1 << 20
@@ -285,7 +309,7 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
                 room -= len(texts[b])
                 b += 1
             keys, at = windows(texts[a:b], order)
-            out[a:b] = np.add.reduceat(model.value.log10(keys), at[:-1])
+            out[a:b] = np.add.reduceat(x[place.find(keys)], at[:-1])
             a = b
         rest = [r == held for r in crc_bucket(ids, modulo)]
         return pa.table({"doc_id": pa.array(ids, pa.int64()), "held_out": rest, "n_tokens": tokens.astype(np.int64), "n_known": n_known + int(trained > 0), "train_tokens": np.full(len(ids), n, np.int64), "base_score": base, "score": out})
@@ -293,7 +317,7 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     empty = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])
     both = lambda d, f: score(d, f) if d.num_rows else empty.empty_table()
-    return blocked.groupBy("block").cogroup(answers.groupBy("block")).applyInArrow(both, schema)
+    return blocked.groupBy("block").cogroup(told.groupBy("block")).applyInArrow(both, schema)
 
 
 def op7_ppm_scoring(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -419,6 +419,19 @@ def test_probabilities_sum_to_one():
     assert ppm.adaptive_log10(b"ababababab" * 5) > ppm.adaptive_log10(bytes(range(97, 122)) * 2)
 
 
+def test_ppm_keeps_rare_pairs(spark, monkeypatch):
+    r = random.Random(21)
+    docs = [(k, prose(r, 40) + f" rare{k}") for k in range(60)] + [(60 + k, "so it goes on " * 10_000) for k in range(12)]
+    train = [i for i, _ in docs if zlib.crc32(str(i).encode()) % 7 != 2]
+    keys, _ = ppm.windows([ppm.plain_bytes(docs[i][1]) for i in train])
+    assert len(keys) > 1 << 20
+    m = ppm.Model([np.unique(keys & np.uint64((1 << 8 * (k + 1)) - 1), return_counts=True) for k in range(ppm.ORDER + 1)])
+    want = {i: m.log10(ppm.windows([ppm.plain_bytes(t)])[0]).sum() for i, t in docs}
+    monkeypatch.setattr(ppm, "PART", 500)
+    got = {x["doc_id"]: x["score"] for x in ppm.scored(frame(spark, docs), block=16).collect()}
+    assert got == pytest.approx(want)
+
+
 def test_ppm_rows(spark, mixed):
     got = ppm.scored(frame(spark, mixed), block=8).collect()
     crc = lambda i: zlib.crc32(("" if i is None else str(i)).encode()) % 7
