@@ -1,8 +1,8 @@
 """URL filtering: rules on host and path, and for all other addresses naive Bayes on segmented names.
 
 Hosts are made of names run together. A unigram Viterbi search splits each label into the most probable words, with
-word counts from the pages' own visible text (every page; words of at least total / `limit` occurrences, so at most
-`limit` words whatever the corpus) and from the labelled names below; an unknown stretch costs ten times more for each
+word counts from the pages' own visible text (every page; exact for each word that occurs in a label of a host, however
+rare, as no other word can be asked for) and from the labelled names below; an unknown stretch costs ten times more for each
 character. Words of host and path then go to a multinomial naive Bayes classifier fitted on labelled names.
 
 Defined results: a null url or one without :// has empty host and path, which no rule fits, and has no words, so the
@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from snapbracket.llm.common import MEMO, map_rows, table
+from snapbracket.llm.common import MEMO, cut, map_rows, table
 
 # The rules of the query, and labelled names for the classifier.
 RULES = (("org/", "allow"), ("example.org/es/", "block"), ("example.org/en/1", "block"), ("com/fr/", "allow"), ("com/de/", "block"))
@@ -67,9 +67,20 @@ class Rules:
         return best
 
 
+#: The longest word that a label is split into.
+LONGEST = 24
+
+
+def labels(host: str) -> list[str]:
+    """Names run together in a host."""
+    return re.findall("[a-z]+", host)
+
+
 class Segmenter:
-    def __init__(self, counts: dict[str, int], longest: int = 24) -> None:
-        self.total = sum(counts.values()) or 1
+    """`total` is the number of words that the counts were taken from, if counts has not all of them."""
+
+    def __init__(self, counts: dict[str, int], longest: int = LONGEST, total: int | None = None) -> None:
+        self.total = total or sum(counts.values()) or 1
         self.log = {w: math.log10(c / self.total) for w, c in counts.items()}
         self.longest, self.memo = longest, {}
 
@@ -95,7 +106,7 @@ class Segmenter:
     def words(self, host: str, path: str) -> list[str]:
         """Words of an address: labels of the host are split, the path is taken apart at what is no letter."""
         out = []
-        for label in re.findall("[a-z]+", host):
+        for label in labels(host):
             out += self.split(label)
         return out + re.findall("[a-z]+", path.lower())
 
@@ -115,23 +126,40 @@ class NaiveBayes:
         return self.prior + sum(self.odds.get(w, 0.0) for w in words)
 
 
-def word_counts(pages: DataFrame, limit: int = 1 << 17) -> dict[str, int]:
-    """Counts of ASCII words in the visible text of all pages; at most `limit` words."""
+def word_parts(pages: DataFrame, longest: int = LONGEST) -> DataFrame:
+    """(w): the distinct stretches of at most `longest` letters of all labels of the pages' hosts."""
+
+    def own(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            found = {x for url in b["url"].to_pylist() for x in labels(parts(url)[0])}
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.string())], ["label"])
+
+    def stretches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            found = {x[s:e] for x in b["label"].to_pylist() for s in range(len(x)) for e in range(s + 1, min(s + longest, len(x)) + 1)}
+            yield pa.RecordBatch.from_arrays([pa.array(found, pa.string())], ["w"])
+
+    return map_rows(map_rows(pages, own, "label string", "url").distinct(), stretches, "w string", "label").distinct()
+
+
+def word_counts(pages: DataFrame) -> tuple[dict[str, int], int]:
+    """Exact counts of those ASCII words of all pages' visible text that occur in a label of a host; the number of all words."""
     seen = F.regexp_replace(F.regexp_replace(F.lower(F.coalesce("html", F.lit(""))), "<(script|style)[^>]*>[^<]*", " "), "<[^>]*>", " ")
-    c = pages.select(F.explode(F.regexp_extract_all(seen, F.lit("[a-z]+"), F.lit(0))).alias("w")).groupBy("w").agg(F.count("*").alias("c"))
+    c = cut(pages.select(F.explode(F.regexp_extract_all(seen, F.lit("[a-z]+"), F.lit(0))).alias("w")).groupBy("w").agg(F.count("*").alias("c")))
     total = c.agg(F.coalesce(F.sum("c"), F.lit(0))).first()[0]
-    return {r["w"]: r["c"] for r in c.where(F.col("c") >= max(1, -(-total // limit))).toLocalIterator()}
+    return {r["w"]: r["c"] for r in c.join(word_parts(pages), "w", "left_semi").toLocalIterator()}, total
 
 
 def judged(pages: DataFrame, rules: tuple[tuple[str, str], ...] = RULES, names: tuple[tuple[str, ...], tuple[str, ...]] = (BLOCK_NAMES, ALLOW_NAMES)) -> DataFrame:
     """(page_id, host, path, rule, verdict, words, score) of every row; words and score are those of the classifier."""
-    counts = Counter(word_counts(pages))
-    weight = max(10, sum(counts.values()) // 10_000)
+    counts, total = word_counts(pages)
+    counts, weight = Counter(counts), max(10, total // 10_000)
     examples = [(n.split(), label) for own, label in zip(names, ("block", "allow"), strict=True) for n in own]
     for words, _ in examples:
         for w in words:
             counts[w] += weight
-    shared = pages.sparkSession.sparkContext.broadcast((Rules(rules), Segmenter(dict(counts)), NaiveBayes(examples)))
+            total += weight
+    shared = pages.sparkSession.sparkContext.broadcast((Rules(rules), Segmenter(dict(counts), total=total), NaiveBayes(examples)))
     names_ = ["page_id", "host", "path", "rule", "verdict", "words", "score"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -218,6 +218,15 @@ def test_url_parts_and_rules(spark):
         assert rule is None or r["verdict"] == verdict[rule]
 
 
+def test_rare_words_of_hosts_are_known(spark):
+    html = "so " * 300_000 + "ray " * 1000 + "betray"
+    pages = spark.createDataFrame([(1, "https://betray.com/", html), (2, "https://raybetray.com/", None)], "page_id long, url string, html string")
+    counts, total = url_filter.word_counts(pages)
+    assert counts == {"ray": 1000, "betray": 1} and total == 301_001
+    rows = {r["page_id"]: r["words"] for r in url_filter.judged(pages).collect()}
+    assert rows[1].split()[0] == "betray" and rows[2].split()[:2] == ["ray", "betray"]
+
+
 def test_viterbi_and_bayes_against_all_splits():
     counts = {"free": 9, "bets": 5, "be": 20, "news": 8, "paper": 4, "new": 10, "spaper": 1}
     s = url_filter.Segmenter(counts)
