@@ -1,7 +1,9 @@
 """Secrets in whole texts: plain patterns, and stretches that a battery of randomness tests finds.
 
-A candidate is a stretch of 20 or more key characters with digits and letters outside all base spans. Its encoding is
-the smallest of several alphabets that has its characters. Under "drawn uniformly from that alphabet" three statistics
+A candidate is a stretch of 20 or more key characters with digits and letters outside all base spans; "=" only ends it,
+as padding. Its encoding is the smallest of several alphabets that has its characters; a stretch that fits none is split
+at + and /, at - and _, and at all four, and its parts of 20 or more characters are candidates (of overlapping ones that
+are found, the longest stays). Under "drawn uniformly from that alphabet" three statistics
 get two-sided p-values: Pearson's chi-squared (with the exact variance for small counts), runs above and below the
 middle of the alphabet, and lag-one serial correlation. A candidate that any of them rejects at `level` / 3 is no
 random string. Whether the rest could be ordinary text is judged by the log-likelihood ratio of the uniform and the
@@ -31,7 +33,8 @@ KINDS = ("assign", "access", "hex", "random")
 _ASSIGN = re.compile(r"""(password|passwd|secret|token|api_?key)["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)""", re.I | re.A)
 _ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 _HEX = re.compile(r"[0-9a-f]{24,}")
-_LONG = re.compile(r"[A-Za-z0-9+/_=-]{20,}")
+_LONG = re.compile(r"(?=[A-Za-z0-9+/_=-]{20})[A-Za-z0-9+/_-]+(?:=+(?![A-Za-z0-9+/_=-]))?")
+_PARTS = [re.compile(rf"[A-Za-z0-9{kept}]{{20,}}=*") for kept in ("_-", "+/", "")]
 _UPPER, _LOWER, _DIGITS = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz", "0123456789"
 ALPHABETS = {
     "hex": _DIGITS + "abcdef",
@@ -63,6 +66,28 @@ def encoding(s: str) -> str | None:
     return min(fits, key=lambda k: len(_SETS[k])) if fits else None
 
 
+def stretches(text: str) -> list[tuple[int, int]]:
+    """Places of the stretches that may be keys, by start; those of a split stretch may overlap."""
+    out = set()
+    for m in _LONG.finditer(text):
+        if len(m[0]) < 20:
+            continue
+        if encoding(m[0]):
+            out.add(m.span())
+        else:
+            out.update(x.span() for p in _PARTS for x in p.finditer(text, *m.span()))
+    return sorted((x, y) for x, y in out if re.search("[0-9]", text[x:y]) and re.search("[A-Za-z]", text[x:y]))
+
+
+def apart(spans: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """The spans without those that overlap a longer one."""
+    out: list[tuple[int, int]] = []
+    for x, y in sorted(spans, key=lambda s: (s[0] - s[1], s)):
+        if all(y <= a or b <= x for a, b in out):
+            out.append((x, y))
+    return sorted(out)
+
+
 def _tail(z: float) -> float:
     return math.erfc(abs(z) / math.sqrt(2))
 
@@ -138,8 +163,8 @@ def find(docs: DataFrame, level: float = 0.01, rate: float = 0.01) -> DataFrame:
                 t = t or ""
                 own = sorted(base_spans(t))
                 base.append([{"kind": k, "start": x, "end": y} for x, _, y, k in own])
-                more = [m for m in _LONG.finditer(t) if re.search("[0-9]", m[0]) and re.search("[A-Za-z]", m[0])] if d else []
-                cands.append([{"s": m[0], "start": m.start(), "end": m.end()} for m in more if all(m.end() <= x or y <= m.start() for x, _, y, _ in own)])
+                more = stretches(t) if d else []
+                cands.append([{"s": t[a:e], "start": a, "end": e} for a, e in more if all(e <= x or y <= a for x, _, y, _ in own)])
             yield pa.RecordBatch.from_arrays([b["doc_id"].cast(pa.int64()), pa.array(base, pa.list_(span)), pa.array(cands, pa.list_(cand)), pa.nulls(b.num_rows, pa.list_(pa.int64()))], ["doc_id", "base", "cands", "counts"])
         yield pa.RecordBatch.from_arrays([pa.nulls(1, pa.int64()), pa.nulls(1, pa.list_(span)), pa.nulls(1, pa.list_(cand)), pa.array([total.tolist()], pa.list_(pa.int64()))], ["doc_id", "base", "cands", "counts"])
 
@@ -179,7 +204,7 @@ def find(docs: DataFrame, level: float = 0.01, rate: float = 0.01) -> DataFrame:
             added = []
             for row in b["cands"].to_pylist():
                 kept = [x for x in row if (bin_ := judged(x["s"])) is not None and bin_ >= least.get(octave(len(x["s"])), BINS)]
-                added.append([{"kind": "random", "start": x["start"], "end": x["end"]} for x in kept])
+                added.append([{"kind": "random", "start": x, "end": y} for x, y in apart([(k["start"], k["end"]) for k in kept])])
             yield pa.RecordBatch.from_arrays([b["doc_id"], b["base"], pa.array(added, pa.list_(span))], ["doc_id", "base", "added"])
 
     return map_rows(rows, choose, f"doc_id long, base {spans}, added {spans}", "doc_id", "base", "cands")

@@ -344,6 +344,20 @@ def test_windows_reconcile_to_the_best_set():
         assert sum(w[x] for x in pii.reconciled(spans)) == pytest.approx(best)
 
 
+def test_secrets_behind_names_and_paths(spark, mixed):
+    r = random.Random(31)
+    low = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
+    shapes = ["CLIENT_KEY={}", "private_key={}", "/blob?sig={}", "a_b/c-d/{}", "x-y_z/q/{}/end_", "={}=="]
+    planted = [(700 + k, shapes[k % 6], "".join(r.choice(low) for _ in range(40))) for k in range(60)]
+    docs = mixed + [(i, f"{prose(r, 30)} {shape.format(s)} {prose(r, 9)}") for i, shape, s in planted]
+    added = {x["doc_id"]: x["added"] for x in secrets_scan.find(frame(spark, docs)).collect()}
+    texts = dict(docs)
+    hit = Counter(shape for i, shape, s in planted if any(s in texts[i][x["start"] : x["end"]] for x in added[i]))
+    assert all(hit[shape] >= 8 for shape in shapes), hit
+    assert all(x["end"] <= y["start"] for own in added.values() for x, y in zip(own, own[1:]))
+    assert secrets_scan.stretches("abcdefghi123456789==") == [(0, 20)] and secrets_scan.stretches("a1=" * 20) == []
+
+
 def test_secrets(spark, mixed):
     r = random.Random(12)
     rand = lambda n, a="ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789": "".join(r.choice(a) for _ in range(n))
