@@ -82,8 +82,11 @@ def one_each(series: Series) -> DataFrame:
 
 
 def shortest_paths_per_snapshot(series: Series, queries: DataFrame) -> DataFrame:
-    """The baseline: every pair searched on every snapshot (breadth first, or Dijkstra where there are weights)."""
+    """The baseline: every pair searched on every snapshot (breadth first, or Dijkstra where there are weights); pairs
+    that are too many for one task go through rounds of DataFrames."""
     pairs = [tuple(r) for r in queries.select("qid", "u", "v").limit(LOCAL_PAIRS + 1).collect()]
+    if len(pairs) > LOCAL_PAIRS:
+        return shortest_paths_per_snapshot_frontier(series, queries)
     return per_segment(series, one_each(series), lambda _, s: ((q, *s.recompute(u, v, s.s)) for q, u, v in pairs), ANSWERS)
 
 

@@ -130,6 +130,17 @@ def test_size_guards(spark, monkeypatch):
     assert segment.segment_series(s, 0.9).collect() == segment.segment_series(s, 0.9, "scan").collect()
 
 
+def test_baseline_answers_all_pairs(spark, monkeypatch):
+    for name in ("follow", "nation_flow"):
+        s = series(spark, SF, name)
+        q = spath.query_pairs(s, 3)
+        few = spath.shortest_paths_per_snapshot(s, q).select("qid", "snap", "dist").collect()
+        with monkeypatch.context() as m:
+            m.setattr(spath, "LOCAL_PAIRS", 1)
+            many = spath.shortest_paths_per_snapshot(s, q).select("qid", "snap", "dist").collect()
+        assert len(few) == q.count() * s.n and sorted(map(str, many)) == sorted(map(str, few))
+
+
 def test_entry(spark):
     import __spark_entry__ as e
 
