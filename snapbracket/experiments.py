@@ -204,12 +204,13 @@ ecc AS (SELECT a.snap, a.y AS vertex, max(coalesce(r.d, size.n)) AS ecc FROM m a
 """
 
 
+#: Snapshots of the queries that are held against SQL; those named ..._whole take the same questions to the whole series.
 _SMALL = 12
 
 
-def _diameter(rules, eps: float = 0.0) -> Query:
+def _diameter(rules, eps: float = 0.0, n: int | None = None) -> Query:
     def run(spark: SparkSession, sf: str) -> DataFrame:
-        s = _get(spark, sf, "follow", _SMALL)
+        s = _get(spark, sf, "follow", n)
         d = central.diameter_per_snapshot(s) if rules is None else central.bracketed_diameter(s, 0.8, eps, rules)
         return d.select("snap", "value")
 
@@ -231,8 +232,8 @@ def _answers(spark: SparkSession, sf: str, name: str = "trade90") -> tuple[Serie
 
 
 # The least of all shortest paths, so that SQL can find the same.
-def canonical_paths(spark: SparkSession, sf: str) -> DataFrame:
-    s = _get(spark, sf, "follow", _SMALL)
+def canonical_paths(spark: SparkSession, sf: str, n: int | None = _SMALL) -> DataFrame:
+    s = _get(spark, sf, "follow", n)
     pairs = [tuple(r) for r in query_pairs(s, 10).select("qid", "u", "v").collect()]
 
     def kernel(_, m: Segment):
@@ -335,8 +336,8 @@ def queries() -> dict[str, Query]:
     q["cc_exact"] = closeness_exact
     q["cc_bracket_ok"] = closeness_within(0.1)
     q["cc_bounds"] = closeness_within(0.5)
-    q["diameter_exact"] = _diameter(None)
-    q["diameter_bracket"] = _diameter(("tight_bracket", "witness"))
+    q["diameter_exact"] = _diameter(None, n=_SMALL)
+    q["diameter_bracket"] = _diameter(("tight_bracket", "witness"), n=_SMALL)
     q["radius"] = lambda spark, sf: central.radius_series(_get(spark, sf, "follow", _SMALL))
     q["eccentricity"] = lambda spark, sf: central.eccentricity_series(_get(spark, sf, "follow", _SMALL))
     q["degree_distribution"] = lambda spark, sf: central.degree_distribution(_get(spark, sf, "follow"))
@@ -366,7 +367,21 @@ def queries() -> dict[str, Query]:
     q["brackets_weighted"] = lambda spark, sf: segment.build_brackets(s := _get(spark, sf, "nation_flow"), segment.segment_series(s, 0.95)).drop("in_core")
     q["synth_stats"] = lambda spark, sf: expand(synth.synth(spark)).groupBy("snap").agg(F.count("*").alias("edges"), F.sum("src").alias("s"), F.sum("dst").alias("d"))
     q["synth_sp"] = lambda spark, sf: spath.checked(s := _kept(synth.synth(spark)), spath.bracketed_shortest_paths(s, query_pairs(s, 10), 0.9))
-    return q
+    return q | whole()
+
+
+def whole() -> dict[str, Query]:
+    """Queries on all snapshots and all ten pairs where SQL is held against a prefix only; tested against plain searches."""
+    return {
+        "sp_trade_whole": sp("trade"),
+        "sp_frontier_whole": sp("follow", 0.7, strategy="frontier"),
+        "sp_per_snapshot_frontier_whole": lambda spark, sf: spath.shortest_paths_per_snapshot_frontier(s := _get(spark, sf, "follow"), query_pairs(s, 10)).select("qid", "snap", "dist"),
+        "diameter_exact_whole": _diameter(None),
+        "diameter_bracket_whole": _diameter(("tight_bracket", "witness")),
+        "radius_whole": lambda spark, sf: central.radius_series(_get(spark, sf, "follow")),
+        "eccentricity_whole": lambda spark, sf: central.eccentricity_series(_get(spark, sf, "follow")),
+        "popular_path_whole": lambda spark, sf: canonical_paths(spark, sf, None),
+    }
 
 
 def oracle_sql() -> dict[str, str]:

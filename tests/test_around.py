@@ -141,6 +141,68 @@ def test_baseline_answers_all_pairs(spark, monkeypatch):
         assert len(few) == q.count() * s.n and sorted(map(str, many)) == sorted(map(str, few))
 
 
+def _plain(s):
+    """Each snapshot's vertices, and all distances from a vertex of it."""
+    near = [{} for _ in range(s.n)]
+    for r in s.intervals.collect():
+        for k in range(r["first"], r["last"] + 1):
+            near[k].setdefault(r["src"], set()).add(r["dst"])
+            near[k].setdefault(r["dst"], set())
+
+    def search(k, u):
+        dist, edge = {u: 0}, [u]
+        while edge:
+            edge = list({y for x in edge for y in near[k].get(x, ()) if y not in dist})
+            dist.update(dict.fromkeys(edge, dist[max(dist, key=dist.get)] + 1))
+        return dist
+
+    return near, search
+
+
+def test_whole_series_against_plain_searches(spark):
+    q, s = experiments.whole(), series(spark, SF, "follow")
+    near, search = _plain(s)
+    far = {}
+    for k, own in enumerate(near):
+        for u in own:
+            d = search(k, u)
+            far[k, u] = max(d.get(v, len(own)) for v in own)
+    assert {(r["snap"], r["vertex"]): r["ecc"] for r in q["eccentricity_whole"](spark, SF).collect()} == far
+    for name, column, pick in (("diameter_exact", "value", max), ("diameter_bracket", "value", max), ("radius", "radius", min)):
+        got = {r["snap"]: r[column] for r in q[f"{name}_whole"](spark, SF).collect()}
+        assert got == {k: pick(far[k, u] for u in own) if own else got.get(k) for k, own in enumerate(near) if own or k in got}
+    assert max(got) >= experiments._SMALL
+
+
+@pytest.mark.parametrize("name", ["sp_trade", "sp_frontier", "sp_per_snapshot_frontier"])
+def test_whole_paths_against_plain_searches(spark, name):
+    s = series(spark, SF, "trade" if name == "sp_trade" else "follow")
+    _, search = _plain(s)
+    pairs = spath.query_pairs(s, 10).collect()
+    want = {(p["qid"], k): search(k, p["u"]).get(p["v"]) for p in pairs for k in range(s.n)}
+    got = {(r["qid"], r["snap"]): r["dist"] for r in experiments.whole()[f"{name}_whole"](spark, SF).collect()}
+    assert got == want
+
+
+def test_whole_popular_paths_against_plain_searches(spark):
+    s = series(spark, SF, "follow")
+    near, search = _plain(s)
+    want = {}
+    for p in spath.query_pairs(s, 10).collect():
+        times = {}
+        for k in range(s.n):
+            path, left = [p["u"]], search(k, p["u"]).get(p["v"])
+            while left:
+                left -= 1
+                path.append(min(y for y in near[k][path[-1]] if search(k, y).get(p["v"]) == left))
+            if left is not None:
+                times[tuple(path)] = times.get(tuple(path), 0) + 1
+        if times:
+            best = min(times, key=lambda x: (-times[x], x))
+            want[p["qid"]] = ",".join(map(str, best)), times[best]
+    assert {r["qid"]: (r["path"], r["times"]) for r in experiments.whole()["popular_path_whole"](spark, SF).collect()} == want
+
+
 def test_entry(spark):
     import __spark_entry__ as e
 
