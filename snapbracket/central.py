@@ -2,7 +2,7 @@
 
 Sums and maxima run over the vertices of the member in question (those with an edge there), so core, member and hull
 are compared over one vertex set. Unreachable vertices count as the size of that set ("penalty"; with weights as one
-more than the sum of the hull's weights) or make closeness 0 and the diameter null ("strict").
+more than the sum of the hull's weights) or make closeness 0 ("strict", of closeness only).
 """
 
 from __future__ import annotations
