@@ -1,15 +1,19 @@
 """Personal data in whole texts: plain patterns, and spans that a character tagger adds.
 
 The tagger (tagger.py) is trained here from labelled spans: made sentences with e-mail addresses, IP addresses, card
-and phone numbers in many spellings, and numbers that are none of them. Every kind holds a digit, an at sign or a
-bracketed "at", so windows are laid over the surroundings of all such characters that no base span covers; elsewhere
-there is nothing to decode. Windows overlap, each is decoded whole, a span cut by a window's edge is left to its
-neighbour, and of the spans of all windows of a text those of greatest total weight without overlap stay. What the
-tagger adds must also be well-formed for its kind (a card passes Luhn, an address part is at most 255), must not touch
-a base span, and needs a mean posterior of `sure`.
+and phone numbers in many spellings, and numbers and keys that are none of them, half of them set into stretches of the
+documents (at most `background` stretches of `STRETCH` characters, of the documents whose ids hash lowest).
+
+Overlapping windows cover every character of every text, and all are decoded: a text's windows have one width, a
+multiple of 32 up to LONG, and neighbours share at least OVER characters, which is longer than any span that counts. A
+pass over all windows finds those whose best tag path is anything but "outside" throughout; these are decoded again with
+posteriors. A span cut by a window's edge is left to its neighbour, and of the spans of all windows of a text those of
+greatest total weight without overlap stay. What the tagger adds must not touch a base span and needs a mean posterior of
+`sure`; beyond that only the two checks of the base patterns remain: a card passes Luhn, an address part is at most 255.
 
 Defined results: a null text is empty and gets no spans; repeated rows get equal answers; null ids are kept; an empty
-table gives no rows; only doc_id and text are read.
+table gives no rows; only doc_id and text are read. Very long texts are windows like any others, LONG x SLICE characters
+at a time.
 """
 
 from __future__ import annotations
@@ -25,9 +29,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from snapbracket.llm.common import map_rows, small_batches, table, text_slices
-from snapbracket.llm.tagger import KINDS, Tagger, encode
+from snapbracket.llm.tagger import KINDS, Tagger, encode, encode_bytes
 
-WINDOW, STRIDE, MARGIN = 96, 40, 40
+#: Longest window, least overlap of neighbours, and windows of one width that are decoded at once.
+LONG, OVER, QUANTUM, SLICE = 1024, 96, 32, 1024
+#: Characters of a training example and of a stretch of a document behind it.
+WINDOW, STRETCH = 96, 160
 Span = tuple[int, int, int, str]
 
 _LOCAL = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
@@ -80,102 +87,133 @@ def base_spans(text: str) -> list[Span]:
     return spans
 
 
-_FORM = {
-    "email": re.compile(r"[\w.%+-]+ ?(@|[(\[] ?at ?[)\]]) ?[A-Za-z0-9-]+( ?(\.|[(\[] ?dot ?[)\]]) ?[A-Za-z0-9-]+)+"),
-    "ip": re.compile(r"[0-9]{1,3}( ?[.] ?[0-9]{1,3}| ?\[[.]\] ?[0-9]{1,3}){3}"),
-    "card": re.compile(r"[0-9]+([ ./_-]{1,2}[0-9]+)*"),
-    "phone": re.compile(r"(\+ ?|00|\()?[0-9][0-9 ()./-]*[0-9]"),
-}
-
-
-def well_formed(kind: str, s: str) -> bool:
+def possible(kind: str, s: str) -> bool:
+    """The checks of the base patterns: Luhn and twelve to nineteen digits, four numbers up to 255."""
     d = digits_of(s)
-    if not _FORM[kind].fullmatch(s):
-        return False
     if kind == "ip":
-        return all(int(x) <= 255 for x in re.findall("[0-9]+", s))
+        numbers = re.findall("[0-9]+", s)
+        return len(numbers) == 4 and all(len(x) <= 3 and int(x) <= 255 for x in numbers)
     if kind == "card":
-        return 12 <= len(d) <= 19 and luhn(d) and len(set(d)) > 1
-    if kind == "phone":
-        return 9 <= len(d) <= 15 and bool(re.search(r"[ ()./-]", s)) and not re.fullmatch(r"[0-9]{1,4}([./-])[0-9]{1,2}\1[0-9]{1,4}", s)
+        return 12 <= len(d) <= 19 and luhn(d)
     return True
 
 
-def _made(r: random.Random) -> tuple[str, list[int]]:
-    """A sentence and its tags."""
+def _pieces(r: random.Random):
+    """Makers of words, of things that are no personal data, and of each kind in many spellings."""
     syllables = ["the", "an", "er", "tion", "re", "en", "qui", "sch", "ou", "la", "mente", "ó", "ü", "é", "st", "at", "do", "on", "li"]
     word = lambda: "".join(r.choice(syllables) for _ in range(r.randint(1, 4)))
     num = lambda n: "".join(r.choice("0123456789") for _ in range(n))
+    of = lambda letters, n: "".join(r.choice(letters) for _ in range(n))
+    hexes, upper, both = "0123456789abcdef", "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567", "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789"
 
     def card() -> str:
-        d = r.choice("3456") + num(r.choice((12, 14, 14, 14, 15, 17)))
+        d = r.choice("3456") + num(r.choice((12, 14, 14, 14, 14, 15, 17)))
         d += str(next(k for k in range(10) if luhn(d + str(k))))
-        return r.choice(("", "", " ", "-", ".", "/", "_")).join(d[k : k + 4] for k in range(0, len(d), 4))
+        return r.choice(("", "", "", " ", " ", "-", "-", ".", "/", "_")).join(d[k : k + 4] for k in range(0, len(d), 4))
 
     def email() -> str:
-        at, dot = r.choice((("@", "."), ("@", "."), (" @ ", "."), (" at ", " dot "), ("(at)", "."), (" [at] ", " [dot] "), ("(at)", "(dot)")))
-        if at == " at ":
-            at, dot = "(at)", "(dot)"
-        user = r.choice((word(), word() + "." + word(), word()[:3] + "." + num(2), word() + "_" + num(3)))
-        return "".join(c for c in user if c.isascii()) + "x" * (user == "") + at + r.choice(("mail", "post", "web", "host")) + num(r.randint(0, 2)) + dot + r.choice(("example" + dot + "com", "org", "net", "com", "de", "fr"))
+        at, dot = r.choice((("@", "."), ("@", "."), (" @ ", "."), ("(at)", "."), ("(at)", "(dot)"), (" (at) ", " (dot) "), (" [at] ", " [dot] "), ("[at]", "[dot]")))
+        user = r.choice((word(), word() + "." + word(), word()[:5] + "." + num(2), word() + "_" + num(3)))
+        return "".join(c for c in user if c.isascii()) + "x" * (user == "") + at + r.choice(("mail", "post", "web", "host", "inbox")) + num(r.randint(0, 2)) + dot + r.choice(("example" + dot + "com", "org", "net", "com", "de", "fr"))
 
     def phone() -> str:
         a, b, c = num(3), num(3), num(4)
-        return r.choice((f"+1 ({a}) {b}-{c}", f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"{a}.{b}.{c}", f"+49 {num(2)} {num(7)}", f"0049 {num(2)} {num(7)}", f"+33/{num(1)}/{num(2)}/{num(2)}/{num(4)}"))
+        return r.choice((f"+1 ({a}) {b}-{c}", f"+1 ({a}) {b}-{c}", f"({a}) {b}-{c}", f"{a}-{b}-{c}", f"+1 {a} {b} {c}", f"+49 {num(2)} {num(7)}", f"0049 {num(2)} {num(7)}", f"+33/{num(1)}/{num(2)}/{num(2)}/{num(4)}"))
 
     def ip() -> str:
-        p = [str(r.randint(0, 255)) for _ in range(4)]
-        return r.choice((".", ".", ".", " . ", "[.]")).join(p)
+        return r.choice((".", ".", ".", " . ", "[.]")).join(str(r.randint(0, 255)) for _ in range(4))
 
     def other() -> str:
-        return r.choice((f"{num(4)}-{r.randint(1, 12):02}-{r.randint(1, 28):02}", f"{r.randint(0, 23)}:{r.randint(10, 59)}", f"{num(1)}.{num(1)}.{num(2)}", num(r.randint(1, 8)), f"{num(2)}.{num(2)}", f"#{num(5)}", f"v{num(1)}.{num(1)}", f"@{word()}", "AKIA" + num(3) + "KXQ" + num(2), f"{num(3)}%", f"key={num(4)}ab{num(3)}f", "at", "dot", f"{num(4)}/{num(4)}", num(25)))
+        return r.choice((
+            f"{num(4)}-{r.randint(1, 12):02}-{r.randint(1, 28):02}", f"{r.randint(0, 23)}:{r.randint(10, 59)}", f"{num(1)}.{num(1)}.{num(2)}", num(r.randint(1, 9)), f"{num(2)}.{num(2)}", f"#{num(5)}", f"v{num(1)}.{num(1)}",
+            f"@{word()}", "AKIA" + of(upper, 16), "AKIA" + of(upper, 16), f"{num(3)}%", f"password={of(hexes, 18)}", f'token = "{of(hexes, 40)}"', of(hexes, 32), "at", "dot", "(at)", "(a)", f"{num(4)}/{num(4)}", num(25), of(both, 24),
+            f"version {num(1)}.", f"Version {num(1)}.{num(1)}.", f"BY-NC {num(1)}.{num(1)}.", f"${num(2)},{num(3)}.{num(2)}", f"{num(1)}.{num(1)}.{num(1)}", f"{num(3)}.{num(3)}", f"{word()}.{word()}", f"{word()}{num(2)}", f"[{num(2)}]",
+            (word() + r.choice((". ", " ", "-", "_", ", "))) * r.randint(3, 9), f"{word()}. {word()}@", f"{word()} @ {num(2)}", f"{word()} at {word()}.", r.choice(("_", "-", ".", "*", "=", "...")) * r.randint(2, 20), "".join(r.choice(("x", "a", ".", "/", "-", "1")) for _ in range(20)),
+        ))
+
+    return word, other, {"email": email, "ip": ip, "card": card, "phone": phone}
 
+
+def _made(r: random.Random, background: list[str] = []) -> tuple[str, list[int]]:  # noqa: B006
+    """A text and its tags: made pieces between made words, or between words of a stretch of a document."""
+    word, other, kinds = _pieces(r)
+    around = [x for x in re.split("([ \n]+)", r.choice(background)) if x] if background and r.random() < 0.6 else None
     text, tags = "", []
-    for _ in range(r.randint(6, 11)):
-        kind = r.choices((None, "other", *KINDS), (9, 3, 1, 1, 1, 1))[0]
-        piece = word() if kind is None else other() if kind == "other" else {"email": email, "ip": ip, "card": card, "phone": phone}[kind]()
+
+    def put(piece: str, k: int = -1) -> None:
+        nonlocal text, tags
         text += piece
-        k = KINDS.index(kind) if kind in KINDS else -1
         tags += [0] * len(piece) if k < 0 else [1 + 2 * k] + [2 + 2 * k] * (len(piece) - 1)
-        gap = r.choice((" ", " ", " ", " ", ", ", ". ", "\n", " | ", ": "))
-        text += gap
-        tags += [0] * len(gap)
+
+    def own(s: str) -> None:
+        """A stretch of a document with the tags of its base spans."""
+        at = 0
+        for a, k, b, _ in sorted(base_spans(s)):
+            if a >= at:
+                put(s[at:a])
+                put(s[a:b], k)
+                at = b
+        put(s[at:])
+
+    if around:
+        cut, more = r.randint(0, len(around)), r.choice((0, 1, 1, 2, 3))
+        own("".join(around[:cut]))
+        for _ in range(more):
+            kind = r.choices(("other", *KINDS), (4, 1, 1, 1, 1))[0]
+            put(r.choice((" ", " ", " ", "\n", ": ", " (", ", ")))
+            put(other() if kind == "other" else kinds[kind](), KINDS.index(kind) if kind in KINDS else -1)
+        if more:
+            put(r.choice((" ", " ", " ", ".", ", ", "\n", ") ")))
+        own("".join(around[cut:]))
+    else:
+        for _ in range(r.randint(6, 11)):
+            kind = r.choices((None, "other", *KINDS), (9, 4, 1, 1, 1, 1))[0]
+            put(word() if kind is None else other() if kind == "other" else kinds[kind](), KINDS.index(kind) if kind in KINDS else -1)
+            put(r.choice((" ", " ", " ", " ", " ", ", ", ". ", "\n", " | ", ": ")))
     return text, tags
 
 
-@cache
-def trained(examples: int = 1000, epochs: int = 14, seed: int = 5) -> Tagger:
-    """The tagger, trained from `examples` made windows; the same seed gives the same weights."""
-    r = random.Random(seed)
-    ids, tags = np.zeros((examples, WINDOW), np.int64), np.zeros((examples, WINDOW), np.int64)
-    for k in range(examples):
-        text, own = _made(r)
+def examples(count: int, seed: int, background: tuple[str, ...] = ()) -> tuple[np.ndarray, np.ndarray]:
+    """Codes and tags of `count` windows that no span is cut by at their start."""
+    r, behind = random.Random(seed), list(background)
+    ids, tags = np.zeros((count, WINDOW), np.int64), np.zeros((count, WINDOW), np.int64)
+    for k in range(count):
+        text, own = _made(r, behind)
         a = r.randint(0, max(0, len(text) - WINDOW))
-        while own[a] and own[a] % 2 == 0:  # no window begins inside a span
+        while a < len(own) and own[a] and own[a] % 2 == 0:
             a += 1
         part = encode(text[a : a + WINDOW])
         ids[k, : len(part)], tags[k, : len(part)] = part, own[a : a + WINDOW]
+    return ids, tags
+
+
+@cache
+def trained(background: tuple[str, ...] = (), count: int = 2500, epochs: int = 10, seed: int = 5) -> Tagger:
+    """The tagger, trained from `count` made windows; the same seed and background give the same weights."""
     tagger = Tagger()
-    tagger.fit(ids, tags, epochs)
+    tagger.fit(*examples(count, seed, background), epochs)
     return tagger
 
 
-def windows(text: str, base: list[Span]) -> list[int]:
-    """Starts of the windows to decode."""
-    covered, starts, upto = sorted((a, b) for a, _, b, _ in base), [], -1
-    k = 0
-    for m in _SIGN.finditer(text):
-        p = m.start()
-        while k < len(covered) and covered[k][1] <= p:
-            k += 1
-        if (k < len(covered) and covered[k][0] <= p) or any(a <= p < b for a, b in covered[max(0, k - 3) : k]):
-            continue
-        want = p + MARGIN
-        while upto < min(want, len(text)):
-            a = max(0, p - MARGIN) if upto < p - MARGIN or not starts else starts[-1] + STRIDE
-            starts.append(a)
-            upto = a + WINDOW
-    return starts
+def background(docs: DataFrame, most: int = 1000) -> tuple[str, ...]:
+    """Stretches of STRETCH characters of the `most` documents whose ids hash lowest, from a place that the hash gives."""
+    h = F.xxhash64(F.col("doc_id").cast("string"))
+    place = F.expr(f"cast(pmod(h, greatest(n - {STRETCH}, 1)) as int) + 1")
+    few = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text")).withColumn("h", h).withColumn("n", F.length("text"))
+    few = few.select("h", "doc_id", F.substring("text", place, F.lit(STRETCH)).alias("s")).orderBy("h", "doc_id", "s").limit(most)
+    return tuple(r["s"] for r in few.collect() if r["s"])  # `most` rows of STRETCH characters
+
+
+def layout(lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Text, start and width of the windows that cover texts of these lengths."""
+    texts = np.flatnonzero(lengths > 0)
+    n = lengths[texts]
+    k = np.maximum(1, -(-(n - OVER) // (LONG - OVER)))
+    width = np.minimum(-(-(n + (k - 1) * OVER) // (k * QUANTUM)) * QUANTUM, LONG)
+    row = np.repeat(np.arange(len(texts)), k)
+    nth = np.arange(len(row)) - np.repeat(np.cumsum(k) - k, k)
+    room = np.maximum(n - width, 0)
+    return texts[row], nth * room[row] // np.maximum(k[row] - 1, 1), width[row]
 
 
 def reconciled(spans: list[tuple[int, int, str, float]]) -> list[tuple[int, int, str]]:
@@ -193,37 +231,66 @@ def reconciled(spans: list[tuple[int, int, str, float]]) -> list[tuple[int, int,
     return out[::-1]
 
 
-def added_spans(texts: list[str], bases: list[list[Span]], tagger: Tagger, sure: float = 0.9, batch: int = 256) -> list[list[Span]]:
-    todo = [(k, a) for k, (t, b) in enumerate(zip(texts, bases, strict=True)) for a in windows(t, b)]
-    found: dict[int, list] = {}
-    for at in range(0, len(todo), batch):
-        part = todo[at : at + batch]
-        ids = np.zeros((len(part), WINDOW), np.int64)
-        for row, (k, a) in enumerate(part):
-            code = encode(texts[k][a : a + WINDOW])
-            ids[row, : len(code)] = code
-        path, post = tagger.decode(ids)
-        for (k, a), tags, p in zip(part, path, post, strict=True):
-            if not tags.any():
+def tagged(tagger: Tagger, ids: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> Iterator[tuple[int, int, int, str, float, float]]:
+    """(row, start, end, kind, weight, mean posterior) of the spans on the best paths of windows that their edges do not
+    cut; starts and lengths place the windows in their texts."""
+    path, post = tagger.decode(ids)
+    width = ids.shape[1]
+    for row in np.flatnonzero(path.any(axis=1)):
+        tags, p, a, length = path[row], post[row], int(starts[row]), int(lengths[row])
+        n, s = min(width, length - a), 0
+        while s < n:
+            if not tags[s]:
+                s += 1
                 continue
-            n, s = min(WINDOW, len(texts[k]) - a), 0
-            while s < n:
-                if not tags[s]:
-                    s += 1
-                    continue
-                e = s + 1
-                while e < n and tags[e] == (tags[s] | 1) + 1 and tags[e] % 2 == 0:
-                    e += 1
-                kind, whole = KINDS[(tags[s] - 1) // 2], (s > 0 or a == 0) and (e < WINDOW or a + e == len(texts[k]))
-                if whole and float(p[s:e].mean()) >= sure and well_formed(kind, texts[k][a + s : a + e]):
-                    found.setdefault(k, []).append((a + s, a + e, kind, round(float(p[s:e].sum()), 4)))
-                s = e
-    out = [[] for _ in texts]
-    for k, spans in found.items():
-        for a, b, kind in reconciled(spans):
-            if all(b <= x or y <= a for x, _, y, _ in bases[k]):
-                out[k].append((a, KINDS.index(kind), b, kind))
-    return out
+            e = s + 1
+            while e < n and tags[e] == (tags[s] | 1) + 1 and tags[e] % 2 == 0:
+                e += 1
+            if (s > 0 or a == 0) and (e < width or a + e == length):
+                yield int(row), a + s, a + e, KINDS[(tags[s] - 1) // 2], round(float(p[s:e].sum()), 3), float(p[s:e].mean())
+            s = e
+
+
+def candidates(codes: np.ndarray, at: np.ndarray, tagger: Tagger, sure: float = 0.9) -> tuple[dict[int, list], np.ndarray]:
+    """Spans (start, end, kind, weight) by text, and the number of each text's windows. Text k's codes are
+    codes[at[k] : at[k + 1]]; every one of them lies in a window, and every window is decoded."""
+    text, start, width = layout(np.diff(at))
+    length = np.diff(at)[text]
+    found: dict[int, list] = {}
+    padded = np.concatenate([codes, np.zeros(LONG, np.uint8)])
+    for w in np.unique(width):
+        same = np.flatnonzero(width == w)
+        steps = np.arange(w)[:, None]
+        for a in range(0, len(same), SLICE):
+            part = same[a : a + SLICE]
+            ids = padded[(at[text[part]] + start[part])[None, :] + steps]
+            ids[steps >= (length[part] - start[part])[None, :]] = 0
+            hot = np.flatnonzero(tagger.stirred(ids))
+            for b in range(0, len(hot), 64):
+                rows = part[hot[b : b + 64]]
+                for row, s, e, kind, weight, mean in tagged(tagger, np.ascontiguousarray(ids[:, hot[b : b + 64]].T).astype(np.int64), start[rows], length[rows]):
+                    if mean >= sure:
+                        found.setdefault(int(text[rows[row]]), []).append((s, e, kind, weight))
+    return found, np.bincount(text, minlength=len(at) - 1)
+
+
+def spans_of(texts: pa.Array, tagger: Tagger, sure: float = 0.9) -> tuple[list[list[Span]], list[list[Span]], np.ndarray, np.ndarray]:
+    """Base spans, added spans, and the numbers of windows and of characters decoded, of each text."""
+    n = len(texts)
+    base, added, windows, chars = [[] for _ in range(n)], [[] for _ in range(n)], np.zeros(n, np.int64), np.zeros(n, np.int64)
+    signs = with_signs(texts)
+    for x, y, data, off in text_slices(texts, 1 << 22):
+        lead = np.concatenate([[0], np.cumsum(data.view(np.int8) >= -64)])
+        at = lead[off]
+        found, windows[x:y] = candidates(encode_bytes(data), at, tagger, sure)
+        chars[x:y] = np.diff(at)
+        for k in sorted(set(np.flatnonzero(signs[x:y]).tolist()) | set(found)):
+            t = texts[x + k].as_py()
+            base[x + k] = own = sorted(base_spans(t)) if signs[x + k] else []
+            for a, b, kind in reconciled([s for s in found.get(k, ()) if possible(s[2], t[s[0] : s[1]])]):
+                if all(b <= p or q <= a for p, _, q, _ in own):
+                    added[x + k].append((a, KINDS.index(kind), b, kind))
+    return base, added, windows, chars
 
 
 def with_signs(texts: pa.Array) -> np.ndarray:
@@ -237,28 +304,22 @@ def with_signs(texts: pa.Array) -> np.ndarray:
     return out
 
 
-def find(docs: DataFrame, keep_text: bool = False) -> DataFrame:
-    """(doc_id, base, added[, text]): arrays of (kind, start, end) by start; code points, end exclusive."""
-    weights = docs.sparkSession.sparkContext.broadcast(trained().p)
+def find(docs: DataFrame) -> DataFrame:
+    """(doc_id, base, added, n_windows, n_decoded): arrays of (kind, start, end) by start, code points, end exclusive; and
+    how many windows and characters of the text were decoded."""
+    weights = docs.sparkSession.sparkContext.broadcast(trained(background(docs)).p)
     kind = pa.struct([("kind", pa.string()), ("start", pa.int64()), ("end", pa.int64())])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tagger = Tagger()
         tagger.p = weights.value
         for b in batches:
-            n = b.num_rows
-            base, added = [[] for _ in range(n)], [[] for _ in range(n)]
-            at = np.flatnonzero(with_signs(b["text"]))
-            texts = b["text"].take(pa.array(at)).to_pylist()
-            for k, t in zip(at, texts, strict=True):
-                base[k] = sorted(base_spans(t))
-            for k, more in zip(at, added_spans(texts, [base[k] for k in at], tagger), strict=True):
-                added[k] = more
+            base, added, windows, chars = spans_of(b["text"], tagger)
             show = lambda spans: pa.array([[{"kind": k, "start": x, "end": y} for x, _, y, k in s] for s in spans], pa.list_(kind))
-            yield pa.RecordBatch.from_arrays([b["doc_id"].cast(pa.int64()), show(base), show(added)] + [b["text"]] * keep_text, ["doc_id", "base", "added"] + ["text"] * keep_text)
+            yield pa.RecordBatch.from_arrays([b["doc_id"].cast(pa.int64()), show(base), show(added), pa.array(windows), pa.array(chars)], ["doc_id", "base", "added", "n_windows", "n_decoded"])
 
     spans = "array<struct<kind:string,start:long,end:long>>"
-    return map_rows(docs, run, f"doc_id long, base {spans}, added {spans}" + ", text string" * keep_text, "doc_id", "text")
+    return map_rows(docs, run, f"doc_id long, base {spans}, added {spans}, n_windows long, n_decoded long", "doc_id", "text")
 
 
 def _joined(column: str, kinds: tuple[str, ...]):
@@ -267,10 +328,11 @@ def _joined(column: str, kinds: tuple[str, ...]):
 
 
 def digest(found: DataFrame, kinds: tuple[str, ...]) -> DataFrame:
-    """The digest columns of found spans: a count for each kind of base span, base_sha256, spans, and n_added."""
+    """The digest columns of found spans: a count for each kind of base span, base_sha256, spans and n_added; then what
+    else found has."""
     counts = [F.expr(f"cast(size(filter(base, x -> x.kind = '{k}')) as long)").alias(f"n_{k}") for k in kinds]
-    all_spans = found.withColumn("both", F.concat("base", "added"))
-    return all_spans.select("doc_id", *counts, F.sha2(_joined("base", kinds).cast("binary"), 256).alias("base_sha256"), _joined("both", kinds).alias("spans"), F.size("added").cast("long").alias("n_added"))
+    all_spans, more = found.withColumn("both", F.concat("base", "added")), [c for c in found.columns if c not in ("doc_id", "base", "added")]
+    return all_spans.select("doc_id", *counts, F.sha2(_joined("base", kinds).cast("binary"), 256).alias("base_sha256"), _joined("both", kinds).alias("spans"), F.size("added").cast("long").alias("n_added"), *more)
 
 
 def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -291,18 +353,17 @@ def hide(text: str | None, spans: list[Span]) -> str | None:
 
 def redacted(docs: DataFrame) -> DataFrame:
     """The documents with personal data replaced in text, and n_chars, if there, as the new length; other columns as they are."""
-    weights, names, schema = docs.sparkSession.sparkContext.broadcast(trained().p), docs.columns, docs.schema
+    weights, names, schema = docs.sparkSession.sparkContext.broadcast(trained(background(docs)).p), docs.columns, docs.schema
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tagger = Tagger()
         tagger.p = weights.value
         for b in batches:
             texts = b["text"].to_pylist()
-            at = np.flatnonzero(with_signs(b["text"]))
-            own = [texts[k] for k in at]
-            base = [sorted(base_spans(t)) for t in own]
-            for k, t, s, more in zip(at, own, base, added_spans(own, base, tagger), strict=True):
-                texts[k] = hide(t, s + more)
+            base, added, _, _ = spans_of(b["text"], tagger)
+            for k, (s, more) in enumerate(zip(base, added, strict=True)):
+                if s or more:
+                    texts[k] = hide(texts[k], s + more)
             columns = {c: b[c] for c in names} | {"text": pa.array(texts, pa.string())}
             if "n_chars" in columns:
                 columns["n_chars"] = pa.array([n if t is None else len(t) for t, n in zip(texts, b["n_chars"].to_pylist(), strict=True)], b["n_chars"].type)

@@ -14,9 +14,27 @@ _OWN = {c: 7 + len(_PUNCT) + k for k, c in enumerate("atdo")}
 SYMBOLS = 7 + len(_PUNCT) + len(_OWN)
 
 
-def encode(text: str) -> list[int]:
-    """1 zero, 2 other digit, 3 lower ASCII letter, 4 upper, 5 other letter, 6 anything else; 0 pads."""
-    return [_OWN.get(c) or _CODE.get(c) or (1 if c == "0" else 2 if "1" <= c <= "9" else 3 if "a" <= c <= "z" else 4 if "A" <= c <= "Z" else 5 if c.isalpha() else 6) for c in text]
+def _classes() -> np.ndarray:
+    """Codes by the first byte of a character: 1 zero, 2 other digit, 3 lower ASCII letter, 4 upper, 5 letter beyond ASCII,
+    6 anything else; signs and the letters of "at" and "dot" have their own. 0 pads."""
+    out = np.full(256, 6, np.uint8)
+    out[48], out[49:58], out[97:123], out[65:91] = 1, 2, 3, 4
+    out[0xC3:0xE2], out[0xE3:0xF0] = 5, 5
+    for c, code in {**_CODE, **_OWN}.items():
+        out[ord(c)] = code
+    return out
+
+
+_CLASS = _classes()
+
+
+def encode_bytes(data: np.ndarray) -> np.ndarray:
+    """Codes of the characters of UTF-8 bytes."""
+    return np.take(_CLASS, data[data.view(np.int8) >= -64])
+
+
+def encode(text: str) -> np.ndarray:
+    return encode_bytes(np.frombuffer(text.encode("utf-8", "replace"), np.uint8))
 
 
 def _allowed() -> tuple[np.ndarray, np.ndarray]:
@@ -43,7 +61,7 @@ def _logsum(x: np.ndarray, axis: int) -> np.ndarray:
 
 
 class Tagger:
-    def __init__(self, embed: int = 10, hidden: int = 20, seed: int = 7) -> None:
+    def __init__(self, embed: int = 10, hidden: int = 10, seed: int = 7) -> None:
         r = np.random.default_rng(seed)
         u = lambda *s: (r.uniform(-1, 1, s) / np.sqrt(s[0])).astype(np.float32)
         self.h = hidden
@@ -157,3 +175,61 @@ class Tagger:
             path[:, t - 1] = back[np.arange(n), t, path[:, t]]
         post = np.exp(a + b - z[:, None, None])
         return path, np.take_along_axis(post, path[:, :, None], 2)[:, :, 0]
+
+    def _columns(self, d: str) -> tuple[np.ndarray, np.ndarray]:
+        """Input table and recurrent weights with one column a window; the three gates' rows are halved, as
+        sigmoid(x) = (1 + tanh(x / 2)) / 2."""
+        half = np.ones((4 * self.h, 1), np.float32)
+        half[: 3 * self.h] = 0.5
+        table = (self.p["E"] @ self.p[f"W{d}"] + self.p[f"c{d}"]).T * half
+        return np.ascontiguousarray(table), np.ascontiguousarray(self.p[f"U{d}"].T * half * 0.5)
+
+    def _sweep(self, codes: np.ndarray, d: str, out: np.ndarray) -> None:
+        """Adds each step's share of the emissions to out (steps x tags x windows), in the direction d."""
+        k, n = self.h, codes.shape[1]
+        table, u = self._columns(d)
+        share = np.ascontiguousarray((self.p["O"][:k] if d == "f" else self.p["O"][k:]).T * 0.5)
+        z, r = np.empty((4 * k, n), np.float32), np.empty((4 * k, n), np.float32)
+        h, c, x, e = np.zeros((k, n), np.float32), np.zeros((k, n), np.float32), np.empty((k, n), np.float32), np.empty((TAGS, n), np.float32)
+        i, f, o, g, gates = z[:k], z[k : 2 * k], z[2 * k : 3 * k], z[3 * k :], z[: 3 * k]
+        for t in range(len(codes)) if d == "f" else reversed(range(len(codes))):
+            np.take(table, codes[t], axis=1, out=z, mode="clip")
+            np.matmul(u, h, out=r)
+            z += r
+            np.tanh(z, out=z)
+            gates += 1
+            c *= f
+            np.multiply(i, g, out=x)
+            c += x
+            c *= 0.5
+            np.tanh(c, out=x)
+            np.multiply(o, x, out=h)  # twice the output; u and share are halved for it
+            np.matmul(share, h, out=e)
+            out[t] += e
+
+    def stirred(self, codes: np.ndarray) -> np.ndarray:
+        """Which columns of codes (steps x windows) have a best tag path other than "outside" throughout."""
+        codes = codes.astype(np.intp)
+        steps, n = codes.shape
+        e = np.empty((steps, TAGS, n), np.float32)
+        e[:] = self.p["o"][:, None]
+        self._sweep(codes, "b", e)
+        self._sweep(codes, "f", e)
+        move, into = self.p["T"], [0, *range(1, TAGS, 2)]
+        wide = np.ascontiguousarray(move[:, into])[:, :, None]
+        begun, within = move[range(1, TAGS, 2), range(2, TAGS, 2)][:, None], move[range(2, TAGS, 2), range(2, TAGS, 2)][:, None]
+        best, new = e[0] + _FIRST[:, None], np.empty((TAGS, n), np.float32)
+        x, y, z = np.empty((TAGS, len(into), n), np.float32), np.empty((len(into), n), np.float32), np.empty((len(KINDS), n), np.float32)
+        quiet = best[0].copy()
+        for t in range(1, steps):
+            np.add(best[:, None, :], wide, out=x)
+            np.max(x, axis=0, out=y)
+            new[0], new[1::2] = y[0], y[1:]
+            np.add(best[1::2], begun, out=new[2::2])
+            np.add(best[2::2], within, out=z)
+            np.maximum(new[2::2], z, out=new[2::2])
+            new += e[t]
+            quiet += move[0, 0]
+            quiet += e[t, 0]
+            best, new = new, best
+        return best.max(axis=0) > quiet
