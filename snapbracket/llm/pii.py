@@ -4,12 +4,13 @@ The tagger (tagger.py) is trained here from labelled spans: made sentences with
 and phone numbers in many spellings, and numbers and keys that are none of them, half of them set into stretches of the
 documents (at most `background` stretches of `STRETCH` characters, of the documents whose ids hash lowest).
 
-Overlapping windows cover every character of every text, and all are decoded: a text's windows have one width, a
-multiple of 32 up to LONG, and neighbours share at least OVER characters, which is longer than any span that counts. A
+Overlapping windows cover every character of every text, and all are decoded: a text's windows have one width, one
+of WIDTHS, and neighbours share at least OVER characters, which is longer than any span that counts. A
 pass over all windows finds those whose best tag path is anything but "outside" throughout; these are decoded again with
 posteriors. A span cut by a window's edge is left to its neighbour, and of the spans of all windows of a text those of
 greatest total weight without overlap stay. What the tagger adds must not touch a base span and needs a mean posterior of
-`sure`; beyond that only the two checks of the base patterns remain: a card passes Luhn, an address part is at most 255.
+`sure`; beyond that only the two checks of the base patterns remain (a card passes Luhn, an address part is at most 255), and
+that it begins and ends with no separator.
 
 Defined results: a null text is empty and gets no spans; repeated rows get equal answers; null ids are kept; an empty
 table gives no rows; only doc_id and text are read. Very long texts are windows like any others, LONG x SLICE characters
@@ -31,8 +32,10 @@ from pyspark.sql import functions as F
 from snapbracket.llm.common import map_rows, small_batches, table, text_slices
 from snapbracket.llm.tagger import KINDS, Tagger, encode, encode_bytes
 
-#: Longest window, least overlap of neighbours, and windows of one width that are decoded at once.
-LONG, OVER, QUANTUM, SLICE = 1024, 96, 32, 1024
+#: Widths of windows, the longest of them, least overlap of neighbours, windows of one width that are decoded at once
+#: in the first pass and in the second, and bytes of text whose windows are brought together for that.
+WIDTHS, OVER, SLICE, AGAIN, GATHER = (1024, 896, 768, 640, 512, 384, 256, 128), 96, 1024, 128, 1 << 24
+LONG = WIDTHS[0]
 #: Characters of a training example and of a stretch of a document behind it.
 WINDOW, STRETCH = 96, 160
 Span = tuple[int, int, int, str]
@@ -43,7 +46,7 @@ _HOST = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 _IP = re.compile(r"(?<![0-9])[0-9]++(\.[0-9]++)(\.[0-9]++)(\.[0-9]++)")
 _CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 _PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
-_SIGN = re.compile(r"[0-9@]|[(\[] ?at ?[)\]]")
+_MARKED = re.compile(r"[^ \n]*[0-9@(\[][^ \n]*")
 
 
 def luhn(digits: str) -> bool:
@@ -88,8 +91,11 @@ def base_spans(text: str) -> list[Span]:
 
 
 def possible(kind: str, s: str) -> bool:
-    """The checks of the base patterns: Luhn and twelve to nineteen digits, four numbers up to 255."""
+    """The checks of the base patterns (Luhn and twelve to nineteen digits, four numbers up to 255), and that a span is
+    whole: it ends with a letter or digit and does not begin with a separator."""
     d = digits_of(s)
+    if not s[-1].isalnum() or not (s[0].isalnum() or s[0] in "+("):
+        return False
     if kind == "ip":
         numbers = re.findall("[0-9]+", s)
         return len(numbers) == 4 and all(len(x) <= 3 and int(x) <= 255 for x in numbers)
@@ -146,14 +152,15 @@ def _made(r: random.Random, background: list[str] = []) -> tuple[str, list[int]]
         tags += [0] * len(piece) if k < 0 else [1 + 2 * k] + [2 + 2 * k] * (len(piece) - 1)
 
     def own(s: str) -> None:
-        """A stretch of a document with the tags of its base spans."""
+        """A stretch of a document with the tags of its base spans; other words with signs, which may be personal data
+        that nobody has labelled, are left out."""
         at = 0
         for a, k, b, _ in sorted(base_spans(s)):
             if a >= at:
-                put(s[at:a])
+                put(_MARKED.sub("", s[at:a]))
                 put(s[a:b], k)
                 at = b
-        put(s[at:])
+        put(_MARKED.sub("", s[at:]))
 
     if around:
         cut, more = r.randint(0, len(around)), r.choice((0, 1, 1, 2, 3))
@@ -205,11 +212,13 @@ def background(docs: DataFrame, most: int = 1000) -> tuple[str, ...]:
 
 
 def layout(lengths: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Text, start and width of the windows that cover texts of these lengths."""
+    """Text, start and width of the windows that cover texts of these lengths: of each text the width that takes the
+    fewest characters in all, the longest of equals."""
     texts = np.flatnonzero(lengths > 0)
-    n = lengths[texts]
-    k = np.maximum(1, -(-(n - OVER) // (LONG - OVER)))
-    width = np.minimum(-(-(n + (k - 1) * OVER) // (k * QUANTUM)) * QUANTUM, LONG)
+    n, widths = lengths[texts], np.array(WIDTHS)
+    every = np.maximum(1, -(-(n[:, None] - OVER) // (widths - OVER)))
+    best = np.argmin(every * widths, axis=1)
+    k, width = every[np.arange(len(texts)), best], widths[best]
     row = np.repeat(np.arange(len(texts)), k)
     nth = np.arange(len(row)) - np.repeat(np.cumsum(k) - k, k)
     room = np.maximum(n - width, 0)
@@ -259,18 +268,22 @@ def candidates(codes: np.ndarray, at: np.ndarray, tagger: Tagger, sure: float =
     found: dict[int, list] = {}
     padded = np.concatenate([codes, np.zeros(LONG, np.uint8)])
     for w in np.unique(width):
-        same = np.flatnonzero(width == w)
-        steps = np.arange(w)[:, None]
-        for a in range(0, len(same), SLICE):
-            part = same[a : a + SLICE]
+        same, steps, stirred = np.flatnonzero(width == w), np.arange(w)[:, None], []
+
+        def windows(part: np.ndarray, steps: np.ndarray = steps) -> np.ndarray:
             ids = padded[(at[text[part]] + start[part])[None, :] + steps]
             ids[steps >= (length[part] - start[part])[None, :]] = 0
-            hot = np.flatnonzero(tagger.stirred(ids))
-            for b in range(0, len(hot), 64):
-                rows = part[hot[b : b + 64]]
-                for row, s, e, kind, weight, mean in tagged(tagger, np.ascontiguousarray(ids[:, hot[b : b + 64]].T).astype(np.int64), start[rows], length[rows]):
-                    if mean >= sure:
-                        found.setdefault(int(text[rows[row]]), []).append((s, e, kind, weight))
+            return ids
+
+        for a in range(0, len(same), SLICE):
+            part = same[a : a + SLICE]
+            stirred.append(part[tagger.stirred(windows(part))])
+        hot = np.concatenate(stirred)
+        for a in range(0, len(hot), AGAIN):
+            rows = hot[a : a + AGAIN]
+            for row, s, e, kind, weight, mean in tagged(tagger, np.ascontiguousarray(windows(rows).T).astype(np.int64), start[rows], length[rows]):
+                if mean >= sure:
+                    found.setdefault(int(text[rows[row]]), []).append((s, e, kind, weight))
     return found, np.bincount(text, minlength=len(at) - 1)
 
 
@@ -279,7 +292,7 @@ def spans_of(texts: pa.Array, tagger: Tagger, sure: float = 0.9) -> tuple[list[l
     n = len(texts)
     base, added, windows, chars = [[] for _ in range(n)], [[] for _ in range(n)], np.zeros(n, np.int64), np.zeros(n, np.int64)
     signs = with_signs(texts)
-    for x, y, data, off in text_slices(texts, 1 << 22):
+    for x, y, data, off in text_slices(texts, GATHER):
         lead = np.concatenate([[0], np.cumsum(data.view(np.int8) >= -64)])
         at = lead[off]
         found, windows[x:y] = candidates(encode_bytes(data), at, tagger, sure)
@@ -304,6 +317,19 @@ def with_signs(texts: pa.Array) -> np.ndarray:
     return out
 
 
+def gathered(batches: Iterator[pa.RecordBatch], most: int = GATHER) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of about `most` bytes."""
+    own, size = [], 0
+    for b in batches:
+        own.append(b)
+        size += b.nbytes
+        if size >= most:
+            yield pa.concat_batches(own)
+            own, size = [], 0
+    if own:
+        yield pa.concat_batches(own)
+
+
 def find(docs: DataFrame) -> DataFrame:
     """(doc_id, base, added, n_windows, n_decoded): arrays of (kind, start, end) by start, code points, end exclusive; and
     how many windows and characters of the text were decoded."""
@@ -313,7 +339,7 @@ def find(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tagger = Tagger()
         tagger.p = weights.value
-        for b in batches:
+        for b in gathered(batches):
             base, added, windows, chars = spans_of(b["text"], tagger)
             show = lambda spans: pa.array([[{"kind": k, "start": x, "end": y} for x, _, y, k in s] for s in spans], pa.list_(kind))
             yield pa.RecordBatch.from_arrays([b["doc_id"].cast(pa.int64()), show(base), show(added), pa.array(windows), pa.array(chars)], ["doc_id", "base", "added", "n_windows", "n_decoded"])
@@ -358,7 +384,7 @@ def redacted(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         tagger = Tagger()
         tagger.p = weights.value
-        for b in batches:
+        for b in gathered(batches):
             texts = b["text"].to_pylist()
             base, added, _, _ = spans_of(b["text"], tagger)
             for k, (s, more) in enumerate(zip(base, added, strict=True)):

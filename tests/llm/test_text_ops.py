@@ -280,6 +280,7 @@ def test_pii_rows_and_redaction(spark, mixed):
         assert [r[f"n_{k}"] for k in tagger.KINDS] == [sum(x[3] == k for x in base) for k in tagger.KINDS]
         spans = [s for s in r["spans"].split(",") if s]
         assert set(key.split(",")) - {""} <= set(spans) and len(spans) == len(base) + r["n_added"]
+        assert r["n_decoded"] == len(t or "") and (r["n_windows"] > 0) == bool(t)
     assert any(r["n_added"] for r in got.values())
     out = pii.redacted(frame(spark, docs))
     assert out.columns == frame(spark, []).columns
@@ -327,12 +328,21 @@ def test_tagger_finds_held_out_spans():
                 k = e
             else:
                 k += 1
-        base = sorted(pii.base_spans(text))
-        got = {(a, b, kind) for a, _, b, kind in base + pii.added_spans([text], [base], pii.trained())[0]}
+        base, added, _, _ = pii.spans_of(pa.array([text]), pii.trained())
+        got = {(a, b, kind) for a, _, b, kind in base[0] + added[0]}
         hit, total, wrong = hit + len(gold & got), total + len(gold), wrong + len(got - gold)
     assert hit / total > 0.65 and wrong <= 0.05 * total
 
 
+def test_windows_cover_every_character():
+    n = np.array([0, 1, 95, 127, 128, 129, 400, 1024, 1025, 5000, 20_001])
+    text, start, width = pii.layout(n)
+    for k, length in enumerate(n):
+        own = sorted((a, a + w) for t, a, w in zip(text, start, width, strict=True) if t == k)
+        assert set(range(length)) <= {x for a, b in own for x in range(a, b)}
+        assert all(p[1] - q[0] >= pii.OVER for p, q in zip(own, own[1:]))
+
+
 def test_windows_reconcile_to_the_best_set():
     r = random.Random(6)
     from itertools import combinations
