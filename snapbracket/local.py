@@ -1,14 +1,21 @@
-"""Search kernels in the memory of one task, for segments whose hull fits: plain dictionaries of neighbours.
+"""Search kernels in the memory of one task, for segments whose hull fits.
 
-Ties go to the smallest parent, so results do not depend on the order of rows.
+Edges are arrays sorted by their ends, and neighbours are offsets into them: about 50 bytes a run and 40 an edge. Searches
+without weights go level by level over these arrays; those with weights, closeness and diameters take dictionaries, which
+are made from the arrays on first use. Ties go to the smallest parent, so results do not depend on the order of rows.
 """
 
 from __future__ import annotations
 
 import heapq
 from collections import defaultdict
+from functools import cached_property
+
+import numpy as np
 
 Adj = dict[int, dict[int, int]]
+#: Bytes of member graphs that a segment keeps; beyond them they are made again when asked for.
+KEPT_BYTES = 256 << 20
 RULES = ("no_hull_path", "tight_bracket", "hull_path_survives", "core_path_unbeaten", "detour_splice")
 
 
@@ -51,27 +58,132 @@ def path(parent: dict[int, int], target: int) -> list[int]:
     return out[::-1]
 
 
+class Graph:
+    """Neighbours of vertices 0 to n - 1: those of x are to[start[x] : start[x + 1]], over the edges of the same places."""
+
+    def __init__(self, n: int, a: np.ndarray, b: np.ndarray, edge: np.ndarray) -> None:
+        """Edges must be sorted by a."""
+        self.start = np.concatenate([[0], np.cumsum(np.bincount(a, minlength=n))])
+        self.to, self.edge = b, edge
+
+    def levels(self, source: int, target: int = -1, deepest: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Distance (-1: not reached) of each vertex, and the edge it was reached by; as `bfs`."""
+        n = len(self.start) - 1
+        dist, via = np.full(n, -1, np.int32), np.full(n, -1, np.int64)
+        if source < 0:
+            return dist, via
+        dist[source], level, d = 0, np.array([source]), 0
+        while len(level) and (target < 0 or dist[target] < 0) and (deepest is None or d < deepest):
+            d += 1
+            x = self.start[level]
+            many = self.start[level + 1] - x
+            at = np.repeat(x - np.cumsum(many) + many, many) + np.arange(many.sum())
+            to = self.to[at]
+            fresh = dist[to] < 0
+            to, at = to[fresh], at[fresh]
+            dist[to] = d
+            via[to[::-1]] = self.edge[at[::-1]]  # the last write stays: that of the smallest parent
+            level = np.unique(to)
+        return dist, via
+
+
 class Segment:
-    """One segment: hull and core neighbours with their weights, and the runs of each edge inside it."""
+    """One segment: the runs of each edge inside it, and hull, core and member graphs made from them on demand.
+
+    Rows are (src, dst, first, last, w), clipped to the segment.
+    """
 
-    def __init__(self, s: int, e: int, rows: list[tuple[int, int, int, int, int]], weighted: bool = False) -> None:
+    def __init__(self, s: int, e: int, rows, weighted: bool = False) -> None:
         self.s, self.e, self.weighted = s, e, weighted
-        self.runs: dict[tuple[int, int], list[tuple[int, int, int]]] = defaultdict(list)
-        for src, dst, first, last, w in rows:
-            self.runs[src, dst].append((first, last, w if weighted else 1))
-        self.hull, self.back, self.core, self.core_w = {}, {}, {}, {}
-        for (a, b), own in self.runs.items():
-            lo = min(w for *_, w in own)
-            self.hull.setdefault(a, {})[b] = lo
-            self.back.setdefault(b, {})[a] = lo
-            if sum(y - x + 1 for x, y, _ in own) == e - s + 1:
-                hi = max(w for *_, w in own)
-                self.core.setdefault(a, {})[b] = hi
-                self.core_w[a, b] = hi
+        rows = np.asarray(rows, np.int64).reshape(-1, 5)
+        rows = rows[np.lexsort(rows.T[2::-1])] if len(rows) else rows
+        self.x, self.y, self.w = rows[:, 2], rows[:, 3], rows[:, 4] if weighted else np.ones(len(rows), np.int64)
+        self.names, ends = np.unique(rows[:, :2], return_inverse=True)
+        a, b = ends.reshape(-1, 2).T
+        fresh = np.ones(len(rows), bool)
+        fresh[1:] = (a[1:] != a[:-1]) | (b[1:] != b[:-1])
+        self.begin = np.flatnonzero(fresh)  # first run of each edge
+        self.of = np.cumsum(fresh) - 1  # edge of each run
+        self.a, self.b = a[self.begin], b[self.begin]
+        covered = np.bincount(self.of, self.y - self.x + 1, len(self.begin))
+        self.always = covered == e - s + 1  # edges of the core
         self.search = dijkstra if weighted else bfs
         self._members: dict[int, Adj] = {}
+        self._kept: dict[int, tuple[np.ndarray, np.ndarray, Graph]] = {}
         self._extras: dict[int, list[tuple[int, int, int]]] | None = None
 
+    @cached_property
+    def runs(self) -> dict[tuple[int, int], list[tuple[int, int, int]]]:
+        out: dict[tuple[int, int], list[tuple[int, int, int]]] = defaultdict(list)
+        src, dst = self.names[self.a[self.of]].tolist(), self.names[self.b[self.of]].tolist()
+        for a, b, x, y, w in zip(src, dst, self.x.tolist(), self.y.tolist(), self.w.tolist(), strict=True):
+            out[a, b].append((x, y, w))
+        return out
+
+    def _dict(self, edges: np.ndarray, w: np.ndarray, back: bool = False) -> Adj:
+        out: Adj = {}
+        a, b = (self.b, self.a) if back else (self.a, self.b)
+        for x, y, c in zip(self.names[a[edges]].tolist(), self.names[b[edges]].tolist(), w[edges].tolist(), strict=True):
+            out.setdefault(x, {})[y] = c
+        return out
+
+    @cached_property
+    def lightest(self) -> np.ndarray:
+        return np.minimum.reduceat(self.w, self.begin) if len(self.begin) else self.w
+
+    @cached_property
+    def heaviest(self) -> np.ndarray:
+        return np.maximum.reduceat(self.w, self.begin) if len(self.begin) else self.w
+
+    @cached_property
+    def hull(self) -> Adj:
+        return self._dict(np.arange(len(self.a)), self.lightest)
+
+    @cached_property
+    def back(self) -> Adj:
+        return self._dict(np.arange(len(self.a)), self.lightest, True)
+
+    @cached_property
+    def core(self) -> Adj:
+        return self._dict(np.flatnonzero(self.always), self.heaviest)
+
+    @cached_property
+    def core_w(self) -> dict[tuple[int, int], int]:
+        return {(a, b): w for a, own in self.core.items() for b, w in own.items()}
+
+    def _graph(self, edges: np.ndarray) -> Graph:
+        return Graph(len(self.names), self.a[edges], self.b[edges], edges)
+
+    @cached_property
+    def hull_graph(self) -> Graph:
+        return self._graph(np.arange(len(self.a)))
+
+    @cached_property
+    def back_graph(self) -> Graph:
+        order = np.argsort(self.b, kind="stable")
+        return Graph(len(self.names), self.b[order], self.a[order], order)
+
+    @cached_property
+    def core_graph(self) -> Graph:
+        return self._graph(np.flatnonzero(self.always))
+
+    def living(self, i: int) -> tuple[np.ndarray, np.ndarray, Graph]:
+        """Of a member: whether each edge is alive, its edges outside the core, its graph."""
+        got = self._kept.get(i)
+        if got is None:
+            alive = np.zeros(len(self.a), bool)
+            alive[self.of[(self.x <= i) & (i <= self.y)]] = True
+            edges = np.flatnonzero(alive)
+            got = alive, np.flatnonzero(alive & ~self.always), self._graph(edges)
+            if (len(self._kept) + 1) * (len(alive) + 24 * len(edges) + 8 * len(self.names)) > KEPT_BYTES:
+                self._kept.clear()
+            self._kept[i] = got
+        return got
+
+    def place(self, name: int) -> int:
+        k = int(np.searchsorted(self.names, name))
+        return k if k < len(self.names) and self.names[k] == name else -1
+
     def weight(self, a: int, b: int, i: int) -> int | None:
         return next((w for x, y, w in self.runs.get((a, b), ()) if x <= i <= y), None)
 
@@ -110,9 +222,102 @@ class Segment:
 
     def answer(self, u: int, v: int, eps: float = 0.0, rules: tuple[str, ...] = RULES) -> list[tuple[int, int | None, list[int] | None, str]]:
         """(snap, dist, path, rule) of every member. With eps, a path may be longer than the best by the factor 1 + eps."""
-        span = range(self.s, self.e + 1)
         if u == v:
-            return [(i, 0, [u], "tight_bracket") for i in span]
+            return [(i, 0, [u], "tight_bracket") for i in range(self.s, self.e + 1)]
+        return self._weighted(u, v, eps, rules) if self.weighted else self._plain(u, v, rules)
+
+    def _steps(self, via: np.ndarray, end: int, back: bool = False) -> list[int]:
+        """Edges of a tree path in walking order; with `back`, of a tree of reversed edges, from `end` to its root."""
+        out, near = [], self.b if back else self.a
+        while via[end] >= 0:
+            out.append(int(via[end]))
+            end = int(near[out[-1]])
+        return out if back else out[::-1]
+
+    def _walk(self, edges: list[int]) -> list[int]:
+        return self.names[[self.a[edges[0]], *self.b[edges]]].tolist()
+
+    def _where(self, edges: list[int]) -> np.ndarray:
+        """In which members all the edges are alive."""
+        out = np.ones(self.e - self.s + 1, bool)
+        for k in edges:
+            if not self.always[k]:
+                end = self.begin[k + 1] if k + 1 < len(self.begin) else len(self.x)
+                own = np.zeros(len(out), bool)
+                for r in range(self.begin[k], end):
+                    own[self.x[r] - self.s : self.y[r] - self.s + 1] = True
+                out &= own
+        return out
+
+    def _lives(self, via: np.ndarray, ends: np.ndarray, alive: np.ndarray, back: bool = False) -> np.ndarray:
+        """Whether the whole tree path of each of the vertices is alive."""
+        ok, at, near = np.ones(len(ends), bool), ends.copy(), self.b if back else self.a
+        while True:
+            k = via[at]
+            more = k >= 0
+            if not more.any():
+                return ok
+            ok[more] &= alive[k[more]]
+            at[more] = near[k[more]]
+
+    def _plain(self, u: int, v: int, rules: tuple[str, ...]) -> list[tuple[int, int | None, list[int] | None, str]]:
+        span, inf = range(self.s, self.e + 1), float("inf")
+        pu, pv = self.place(u), self.place(v)
+        linked = pu >= 0 and pv >= 0
+        hd, via = self.hull_graph.levels(pu, pv) if linked else (None, None)
+        h = int(hd[pv]) if linked and hd[pv] >= 0 else inf
+        if h == inf and "no_hull_path" in rules:
+            return [(i, None, None, "no_hull_path") for i in span]
+        hull_steps = self._steps(via, pv) if h < inf else []
+        c, core_steps = inf, []
+        if hull_steps and self.always[hull_steps].all():  # the hull's path lies in the core, so no search there is needed
+            c, core_steps = h, hull_steps
+        elif linked:
+            cd, via = self.core_graph.levels(pu, pv)
+            if cd[pv] >= 0:
+                c, core_steps = int(cd[pv]), self._steps(via, pv)
+        core_path = self._walk(core_steps) if core_steps else None
+        if core_path and c == h and "tight_bracket" in rules:
+            return [(i, h, core_path, "tight_bracket") for i in span]
+        hull_path = self._walk(hull_steps) if hull_steps else None
+        survives = self._where(hull_steps) if hull_path and "hull_path_survives" in rules else np.zeros(len(span), bool)
+        bounded = {"core_path_unbeaten", "detour_splice"} & set(rules)
+        out, bound = [], None
+        for i in span:
+            if survives[i - self.s]:
+                out.append((i, h, hull_path, "hull_path_survives"))
+                continue
+            if not bounded:
+                out.append(self.recompute(u, v, i))
+                continue
+            if not linked:
+                out.append((i, None, None, "core_path_unbeaten"))
+                continue
+            if bound is None:  # only once a member is still open
+                deep = None if c == inf else c - 2
+                (du, vu), (dv, vv) = self.hull_graph.levels(pu, -1, deep), self.back_graph.levels(pv, -1, deep)
+                near, far = du[self.a], dv[self.b]
+                bound = np.where((near >= 0) & (far >= 0), near + far + 1, np.iinfo(np.int32).max)
+            alive, extra, _ = self.living(i)
+            own = bound[extra]
+            least = int(own.min(initial=np.iinfo(np.int32).max))
+            least = inf if least == np.iinfo(np.int32).max else least
+            floor = max(h, min(c, least))
+            if floor == inf:
+                out.append((i, None, None, "core_path_unbeaten"))
+                continue
+            best = (c, core_path, "core_path_unbeaten") if core_path and "core_path_unbeaten" in rules else (inf, None, "")
+            if best[0] > floor and least < best[0] and "detour_splice" in rules:
+                ties = extra[own == least]
+                ties = ties[self._lives(vu, self.a[ties], alive) & self._lives(vv, self.b[ties], alive, True)]
+                if len(ties):
+                    k = int(ties[0])
+                    best = (least, self._walk([*self._steps(vu, int(self.a[k])), k, *self._steps(vv, int(self.b[k]), True)]), "detour_splice")
+            out.append((i, int(best[0]), best[1], best[2]) if best[1] and best[0] <= floor else self.recompute(u, v, i))
+        return out
+
+    def _weighted(self, u: int, v: int, eps: float, rules: tuple[str, ...]) -> list[tuple[int, int | None, list[int] | None, str]]:
+        span = range(self.s, self.e + 1)
         hd, hp = self.search(self.hull, u, v)
         if v not in hd and "no_hull_path" in rules:
             return [(i, None, None, "no_hull_path") for i in span]
@@ -136,8 +341,7 @@ class Segment:
                 out.append(self.recompute(u, v, i))
                 continue
             if maps is None:  # only once a member is still open
-                deep = None if self.weighted or c == inf else int(c) - 2
-                maps = self.search(self.hull, u, None, deep), self.search(self.back, v, None, deep)
+                maps = self.search(self.hull, u), self.search(self.back, v)
                 extras = self.extras()
             (du, pu), (dv, pv) = maps
             bound = [(du[a] + w + dv[b], a, b) for a, b, w in extras.get(i, ()) if a in du and b in dv]
@@ -161,5 +365,13 @@ class Segment:
         return out
 
     def recompute(self, u: int, v: int, i: int) -> tuple[int, int | None, list[int] | None, str]:
+        if u == v:
+            return i, 0, [u], "recompute"
+        if not self.weighted:
+            pu, pv = self.place(u), self.place(v)
+            if pu < 0 or pv < 0:
+                return i, None, None, "recompute"
+            dist, via = self.living(i)[2].levels(pu, pv)
+            return (i, int(dist[pv]), self._walk(self._steps(via, pv)), "recompute") if dist[pv] >= 0 else (i, None, None, "recompute")
         d, p = self.search(self.member(i), u, v)
         return (i, d[v], path(p, v), "recompute") if v in d else (i, None, None, "recompute")

@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -28,13 +30,14 @@ def query_pairs(series: Series, q: int) -> DataFrame:
 def per_segment(series: Series, segments: DataFrame, kernel, schema: str, parts: int = 1) -> DataFrame:
     """kernel(part, Segment) -> rows, once for each segment and part with all the segment's runs in one task."""
     blank = segments.select("segment_id", F.col("first").alias("s"), F.col("last").alias("e"), *(F.lit(None).cast(t).alias(c) for c, t in (("src", "long"), ("dst", "long"), ("first", "int"), ("last", "int"), ("w", "long"))))
-    weighted, names = series.weighted, [x.split()[0] for x in schema.split(", ")]
+    weighted = series.weighted
 
     def run(t: pa.Table) -> pa.Table:
         s, e, k = t["s"][0].as_py(), t["e"][0].as_py(), t["part"][0].as_py()
-        rows = [r for r in zip(*(t[c].to_pylist() for c in ("src", "dst", "first", "last", "w")), strict=True) if r[0] is not None]
+        t = t.filter(pc.is_valid(t["src"]))
+        rows = np.column_stack([t[c].to_numpy().astype(np.int64) for c in ("src", "dst", "first", "last", "w")])
         out = list(kernel(k, Segment(s, e, rows, weighted)))
-        return pa.Table.from_pylist([dict(zip(names, r, strict=True)) for r in out], arrow)
+        return pa.table([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), arrow, strict=True)] if out else [pa.array([], f.type) for f in arrow], schema=arrow)
 
     kinds = {"int": pa.int32(), "long": pa.int64(), "double": pa.float64(), "string": pa.string(), "array<long>": pa.list_(pa.int64()), "boolean": pa.bool_()}
     arrow = pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in schema.split(", ")])
