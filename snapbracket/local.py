@@ -8,6 +8,7 @@ are made from the arrays on first use. Ties go to the smallest parent, so result
 from __future__ import annotations
 
 import heapq
+import time
 from collections import defaultdict
 from functools import cached_property
 
@@ -94,6 +95,7 @@ class Segment:
     """
 
     def __init__(self, s: int, e: int, rows, weighted: bool = False) -> None:
+        began = time.perf_counter()
         self.s, self.e, self.weighted = s, e, weighted
         rows = np.asarray(rows, np.int64).reshape(-1, 5)
         rows = rows[np.lexsort(rows.T[2::-1])] if len(rows) else rows
@@ -111,6 +113,9 @@ class Segment:
         self._members: dict[int, Adj] = {}
         self._kept: dict[int, tuple[np.ndarray, np.ndarray, Graph]] = {}
         self._extras: dict[int, list[tuple[int, int, int]]] | None = None
+        #: Seconds spent on the first searches of hull and core, and on searches of members (without weights).
+        self.spent = {"probe": 0.0, "recompute": 0.0}
+        self.built = time.perf_counter() - began
 
     @cached_property
     def runs(self) -> dict[tuple[int, int], list[tuple[int, int, int]]]:
@@ -262,11 +267,13 @@ class Segment:
 
     def _plain(self, u: int, v: int, rules: tuple[str, ...]) -> list[tuple[int, int | None, list[int] | None, str]]:
         span, inf = range(self.s, self.e + 1), float("inf")
+        began = time.perf_counter()
         pu, pv = self.place(u), self.place(v)
         linked = pu >= 0 and pv >= 0
         hd, via = self.hull_graph.levels(pu, pv) if linked else (None, None)
         h = int(hd[pv]) if linked and hd[pv] >= 0 else inf
         if h == inf and "no_hull_path" in rules:
+            self.spent["probe"] += time.perf_counter() - began
             return [(i, None, None, "no_hull_path") for i in span]
         hull_steps = self._steps(via, pv) if h < inf else []
         c, core_steps = inf, []
@@ -276,6 +283,7 @@ class Segment:
             cd, via = self.core_graph.levels(pu, pv)
             if cd[pv] >= 0:
                 c, core_steps = int(cd[pv]), self._steps(via, pv)
+        self.spent["probe"] += time.perf_counter() - began
         core_path = self._walk(core_steps) if core_steps else None
         if core_path and c == h and "tight_bracket" in rules:
             return [(i, h, core_path, "tight_bracket") for i in span]
@@ -368,10 +376,12 @@ class Segment:
         if u == v:
             return i, 0, [u], "recompute"
         if not self.weighted:
+            began = time.perf_counter()
             pu, pv = self.place(u), self.place(v)
             if pu < 0 or pv < 0:
                 return i, None, None, "recompute"
             dist, via = self.living(i)[2].levels(pu, pv)
+            self.spent["recompute"] += time.perf_counter() - began
             return (i, int(dist[pv]), self._walk(self._steps(via, pv)), "recompute") if dist[pv] >= 0 else (i, None, None, "recompute")
         d, p = self.search(self.member(i), u, v)
         return (i, d[v], path(p, v), "recompute") if v in d else (i, None, None, "recompute")

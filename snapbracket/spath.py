@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
@@ -42,14 +44,17 @@ def per_segment(series: Series, segments: DataFrame, kernel, schema: str, parts:
     kinds = {"int": pa.int32(), "long": pa.int64(), "double": pa.float64(), "string": pa.string(), "array<long>": pa.list_(pa.int64()), "boolean": pa.bool_()}
     arrow = pa.schema([(x.split()[0], kinds[x.split()[1]]) for x in schema.split(", ")])
     rows = overlaps(series, segments).unionByName(blank).withColumn("part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
-    return rows.groupBy("segment_id", "part").applyInArrow(run, schema)
+    spark = series.intervals.sparkSession
+    tasks = max(4 * spark.sparkContext.defaultParallelism, int(spark.conf.get("spark.sql.shuffle.partitions")))
+    # a stated number, as few bytes here are much work and would otherwise be brought together in few tasks
+    return rows.repartition(tasks, "segment_id", "part").groupBy("segment_id", "part").applyInArrow(run, schema)
 
 
 def parts_of(series: Series, segments: DataFrame, pairs: int) -> int:
     """Into how many parts the pairs are split: few segments alone would leave most cores without work. Runs are sent to
     each part, so there are at most 16."""
     cores = series.intervals.sparkSession.sparkContext.defaultParallelism
-    return max(1, min(16, pairs, 2 * cores // max(1, segments.count())))
+    return max(1, min(16, pairs, 4 * cores // max(1, segments.count())))
 
 
 def bracketed_shortest_paths(series: Series, queries: DataFrame, alpha: float = 0.95, rules: tuple[str, ...] = RULES, strategy: str = "auto", eps: float = 0.0, segments: DataFrame | None = None, want_path: bool = True) -> DataFrame:
@@ -73,6 +78,28 @@ def bracketed_shortest_paths(series: Series, queries: DataFrame, alpha: float =
     return out if want_path else out.drop("path")
 
 
+def time_split(series: Series, queries: DataFrame, segments: DataFrame) -> dict[str, float]:
+    """Seconds, summed over tasks, that answers without weights spend on making a segment's graphs from its runs
+    (decompress), on the first searches of hull and core (probe), on bounds and splices (certify) and on members that
+    are searched again (recompute). Reading and shuffling are not in it."""
+    pairs = [tuple(r) for r in queries.select("u", "v").limit(LOCAL_PAIRS + 1).collect()]
+    if series.weighted or len(pairs) > LOCAL_PAIRS:
+        raise ValueError("the split is of series without weights and of at most as many pairs as one task takes")
+
+    def kernel(_, s: Segment):
+        t = time.perf_counter()
+        s.hull_graph, s.back_graph, s.core_graph  # noqa: B018
+        made = time.perf_counter() - t + s.built
+        t = time.perf_counter()
+        for u, v in pairs:
+            s.answer(u, v)
+        yield made, s.spent["probe"], time.perf_counter() - t - sum(s.spent.values()), s.spent["recompute"]
+
+    names = ("decompress", "probe", "certify", "recompute")
+    got = per_segment(series, segments, kernel, ", ".join(f"{c} double" for c in names)).agg(*(F.sum(c).alias(c) for c in names)).first()
+    return {c: round(got[c] or 0.0, 3) for c in names}
+
+
 def bracketed_weighted_paths(series: Series, queries: DataFrame, alpha: float = 0.95, eps: float = 0.1) -> DataFrame:
     """Paths of a weighted series within the factor 1 + eps of the best; weights must be positive."""
     checked = series.intervals.withColumn("w", F.when(F.col("w") > 0, F.col("w")).otherwise(F.raise_error(F.lit("weights must be positive")).cast("long")))
