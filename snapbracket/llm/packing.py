@@ -33,7 +33,7 @@ class Capacity:
     tokens: int = 2048
     documents: int = 2048
     cost: int = 2048 * 2048
-    weights: tuple[float, float, float] = (1.0, 0.0, 0.0)
+    weights: tuple[float, float, float] = (1.0, 0.2, 0.2)
     score: str = "norm"
 
 
