@@ -1,10 +1,12 @@
 """Toxicity by a linear classifier that is trained to ignore which group a sentence names.
 
 Features are the distinct words of a text and their beginnings; a text's logit is the sum of its words' weights.
-Training minimises logistic loss with an L1 penalty and, for every labelled text that names a group, the squared change
-of the logit when the name is swapped for each other name of its family: so a name's own weight is pulled to that of
-its counterparts, and neutral mentions of a group stop looking toxic. Only features whose frequencies in the two
-classes differ by `screen` standard errors take part.
+Training minimises logistic loss with an L1 penalty and the squared change of every labelled text's logit when a name in
+it is swapped for each other name of its family: so a name's own weight is pulled to that of its counterparts. A labelled
+text that names no group is given a mention, the names being dealt in turn within each class: a mention then tells nothing
+of the class, and taking it away again is a change that is penalised as well. So neutral mentions of a group do not look
+toxic. Only features whose frequencies in the two classes differ by `screen` standard errors take part, and
+names themselves.
 
 The labelled sample is bounded: at most `most` rows a class, by hash of the id. All documents are scored whole.
 
@@ -17,6 +19,7 @@ from __future__ import annotations
 
 import math
 from collections.abc import Iterator
+from itertools import zip_longest
 
 import numpy as np
 import pyarrow as pa
@@ -62,6 +65,18 @@ def swaps(words: set[str], families: tuple[tuple[str, ...], ...] = FAMILIES) ->
     return [(a, b) for f in families for a in f if a in words for b in f if b not in words]
 
 
+def mentioned(docs: list[set[str]], toxic: list[int], families: tuple[tuple[str, ...], ...] = FAMILIES) -> list[tuple[set[str], str]]:
+    """The texts' words with a group's name added where there is none, and that name or ""; names go round within each
+    class, the families in turn."""
+    names, turn, out = list(dict.fromkeys(a for row in zip_longest(*families) for a in row if a)), [0, 0], []
+    own = set(names)
+    for words, y in zip(docs, toxic, strict=True):
+        name = "" if words & own or not names else names[turn[y] % len(names)]
+        turn[y] += name != ""
+        out.append((words | {name} if name else words, name))
+    return out
+
+
 class Classifier:
     def __init__(self, weights: dict[str, float], bias: float) -> None:
         self.weights, self.bias, self.memo = weights, bias, {}
@@ -79,20 +94,22 @@ class Classifier:
         return 1 / (1 + math.exp(-z)) if z > -700 else 0.0
 
 
-def fit(texts: list[str], toxic: list[int], prior: float | None = None, swap_weight: float = 1.0, l1: float = 2e-4, screen: float = 3.5, steps: int = 600, families: tuple[tuple[str, ...], ...] = FAMILIES) -> Classifier:
+def fit(texts: list[str], toxic: list[int], prior: float | None = None, swap_weight: float = 1.0, l1: float = 2e-4, screen: float = 3.5, steps: int = 600, families: tuple[tuple[str, ...], ...] = FAMILIES, mentions: bool = True) -> Classifier:
     """Proximal gradient with momentum. `prior` is the share of toxic texts in the whole; that of the sample if None."""
     y = np.array(toxic, float)
     if not len(y) or y.min() == y.max():
         share = prior if prior is not None else float(y.mean()) if len(y) else 0.0
         return Classifier({}, math.log(max(share, 1e-9) / max(1 - share, 1e-9)) if len(y) else -800.0)
     docs = [distinct_words(t) for t in texts]
+    given = mentioned(docs, toxic, families) if mentions else [(d, "") for d in docs]
+    docs = [d for d, _ in given]
     seen: dict[str, list[int]] = {}
     for k, d in enumerate(docs):
         for f in {f for w in d for f in features(w)}:
             seen.setdefault(f, [0, 0])[toxic[k]] += 1
     n1, n0 = y.sum(), len(y) - y.sum()
     keep = {}
-    named = {f for d in docs for a, b in swaps(d, families) for w in (a, b) for f in features(w)}
+    named = {features(w)[0] for d in docs for pair in swaps(d, families) for w in pair}
     for f, (c0, c1) in seen.items():
         p = (c0 + c1 + 1) / (len(y) + 2)
         if f in named or abs(c1 / n1 - c0 / n0) >= screen * math.sqrt(p * (1 - p) * (1 / n1 + 1 / n0)):
@@ -104,10 +121,10 @@ def fit(texts: list[str], toxic: list[int], prior: float | None = None, swap_wei
         cols += own
     r, c = np.array(rows, np.int64), np.array(cols, np.int64)
     m, dr, dc, dv = 0, [], [], []
-    for d in docs:
-        for a, b in swaps(d, families):
+    for d, name in given:
+        for a, b in swaps(d, families) + ([(name, "")] if name else []):
             for sign, w in ((-1.0, a), (1.0, b)):
-                own = [keep[f] for f in features(w) if f in keep]
+                own = [keep[f] for f in features(w) if f in keep] if w else []
                 dr += [m] * len(own)
                 dc += own
                 dv += [sign] * len(own)
@@ -115,7 +132,8 @@ def fit(texts: list[str], toxic: list[int], prior: float | None = None, swap_wei
     dr, dc, dv = np.array(dr, np.int64), np.array(dc, np.int64), np.array(dv)
     w, v, bias, vb = np.zeros(len(keep)), np.zeros(len(keep)), float(np.log(n1 / n0)), float(np.log(n1 / n0))
     norm = np.bincount(r, minlength=len(y)).max(initial=1) + 1
-    rate, t = 4.0 / min(norm, 64.0) / (1 + 8 * swap_weight * (m > 0)), 1.0
+    steep = 2 * swap_weight / m * np.bincount(dc).max(initial=0) * np.bincount(dr).max(initial=0) if m else 0.0  # bounds the penalty's curvature
+    rate, t = 1 / (min(norm, 64.0) / 4 + steep), 1.0
     for _ in range(steps):
         z = np.bincount(r, v[c], len(y)) + vb
         g = (1 / (1 + np.exp(-np.clip(z, -50, 50))) - y) / len(y)

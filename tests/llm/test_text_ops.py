@@ -117,6 +117,23 @@ def test_swapping_names_takes_away_the_bias():
     assert np.mean([(fair.score(t) >= 0.5) == b for t, b in held]) > 0.9
 
 
+def test_mentions_are_given_and_held_neutral():
+    r = random.Random(3)
+    rows = [(prose(r, 30) + (" blackguard scum" if k % 3 == 0 else ""), int(k % 3 == 0)) for k in range(600)]
+    texts, y = [t for t, _ in rows], [b for _, b in rows]
+    given = toxicity.mentioned([toxicity.distinct_words(t) for t in texts], y)
+    names = {a for f in toxicity.FAMILIES for a in f}
+    assert all(len(words & names) == 1 and name in words for words, name in given)
+    for b in (0, 1):
+        dealt = Counter(name for (_, name), c in zip(given, y, strict=True) if c == b)
+        assert set(dealt) == names and max(dealt.values()) - min(dealt.values()) <= 1
+    free, fair = toxicity.fit(texts, y, swap_weight=0.0, mentions=False), toxicity.fit(texts, y)
+    assert free.word("black") > 0.3  # it begins as a word of toxic texts does
+    assert max(abs(fair.word(a)) for a in names) < free.word("black") / 2
+    assert sum((fair.score(t) >= 0.5) == b for t, b in rows) > 590
+    assert toxicity.mentioned([{"a"}], [1], ()) == [({"a"}, "")]
+
+
 def test_toxicity_rows(spark, mixed):
     labels = spark.createDataFrame([(i, k % 2) for k, (i, _) in enumerate(mixed) if i is not None], "doc_id long, toxic int")
     got = toxicity.scored(frame(spark, mixed), labels).collect()
@@ -598,6 +615,15 @@ def test_plans_respect_every_capacity(seed, score):
         packing.plan({200: 1}, packing.Capacity(100, 100, 10**6))
 
 
+def test_weights_on_all_capacities_cost_no_sequences():
+    r = random.Random(5)
+    lengths = Counter(n for _ in range(4000) for n in packing.piece_lengths(int(r.lognormvariate(5.5, 1.2)) + 1, 2048))
+    assert min(packing.Capacity().weights) > 0
+    least = -(-sum(n * c for n, c in lengths.items()) // 2048)
+    plans = [packing.plan(lengths, packing.Capacity(weights=w)) for w in ((1.0, 0.0, 0.0), packing.Capacity().weights)]
+    assert all(least <= sum(b for _, b in p) <= least + 1 for p in plans)
+
+
 def test_packed_rows(spark, mixed):
     from tokenizers import Tokenizer
 
