@@ -98,8 +98,37 @@ def _widest(search, adj, universe: set[int], far: int) -> tuple[int, tuple[int,
     return max(best, 0), pair, radius or 0
 
 
+def _plain_diameter(s: Segment, eps: float, rules: tuple[str, ...]):
+    """`segment_diameter` without weights. A few searches give the hull's lower bound: its whole diameter takes as long as
+    a member's, which is exact."""
+    known: dict[bytes, tuple[int, int, tuple[int, int]]] = {}
+    for i in range(s.s, s.e + 1):
+        own = s.vertices(i)
+        far, key = len(own), own.tobytes()
+        if not far:
+            yield i, 0, 0, 0, "tight_bracket"
+            continue
+        if rules and key not in known:
+            (hull, _), (core, pair) = s.far_apart(own, far, "hull", "max", 8), s.far_apart(own, far, "core", "max")
+            known[key] = int(hull.max()), int(core.max()), pair
+        lo, hi, (u, v) = known[key] if rules else (0, far, (0, 0))
+        if "tight_bracket" in rules and hi <= (1 + eps) * lo:
+            yield i, lo, hi, hi, "tight_bracket"
+            continue
+        if "witness" in rules:  # the pair that is widest in the core may be as wide in the member
+            d = int(s.living(i)[2].levels(u, v)[0][v])
+            lo = max(lo, d if d >= 0 else far)
+            if hi <= (1 + eps) * lo:
+                yield i, lo, hi, hi, "witness"
+                continue
+        yield i, lo, hi, int(s.far_apart(own, far, i, "max")[0].max()), "recompute"
+
+
 def segment_diameter(s: Segment, eps: float, rules: tuple[str, ...]):
     """(snap, lo, hi, value, rule); penalty mode, so the hull's diameter is a lower and the core's an upper bound."""
+    if not s.weighted:
+        yield from _plain_diameter(s, eps, rules)
+        return
     universe, known = _members(s), {}
     for i in range(s.s, s.e + 1):
         own = frozenset(universe[i])
