@@ -7,6 +7,8 @@ more than the sum of the hull's weights) or make closeness 0 ("strict", of close
 
 from __future__ import annotations
 
+from itertools import repeat
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -165,6 +167,12 @@ def eccentricity_series(series: Series) -> DataFrame:
     """(snap, vertex, ecc) with unreachable vertices counted as the number of vertices."""
 
     def kernel(_, s: Segment):
+        if not s.weighted:
+            own = s.vertices(s.s)
+            if len(own):
+                far = s.far_apart(own, len(own), "hull")[0]
+                yield from zip(repeat(s.s), s.names[own].tolist(), far.tolist())
+            return
         own = _members(s)[s.s]
         for u in sorted(own):
             d, _ = s.search(s.hull, u)
