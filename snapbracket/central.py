@@ -182,7 +182,16 @@ def eccentricity_series(series: Series) -> DataFrame:
 
 
 def radius_series(series: Series) -> DataFrame:
-    return eccentricity_series(series).groupBy("snap").agg(F.min("ecc").alias("radius"))
+    """(snap, radius): the least eccentricity of each snapshot that has vertices."""
+    if series.weighted:
+        return eccentricity_series(series).groupBy("snap").agg(F.min("ecc").alias("radius"))
+
+    def kernel(_, s: Segment):
+        own = s.vertices(s.s)
+        if len(own):
+            yield s.s, int(s.far_apart(own, len(own), "hull", "min")[0].min())
+
+    return per_segment(series, one_each(series), kernel, "snap int, radius long")
 
 
 def degrees(series: Series) -> DataFrame:
