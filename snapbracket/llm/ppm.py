@@ -37,6 +37,8 @@ ORDER = 5
 BLOCK = 4096
 #: Bytes of context by which windows are dealt into parts, and distinct windows in a part.
 SPLIT, PART = 3, 1 << 19
+#: Bytes of text whose windows are made at once.
+PIECE = 1 << 20
 
 
 def plain_bytes(text: str | None) -> bytes:
@@ -209,6 +211,47 @@ def _run_lengths(x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return x[first], np.diff(np.append(first, len(x)))
 
 
+def _merged(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct keys of several lists and the sums of their counts."""
+    if not keys:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    k, c = np.concatenate(keys), np.concatenate(counts)
+    order = np.argsort(k, kind="stable")
+    k, c = k[order], c[order]
+    del order
+    first = np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]])) if len(k) else np.zeros(0, np.int64)
+    return k[first], np.add.reduceat(c, first) if len(k) else c
+
+
+def _pieces(texts: list[bytes]):
+    """Runs of texts of PIECE bytes or a little more."""
+    a = 0
+    while a < len(texts):
+        b, room = a, PIECE
+        while b < len(texts) and room > 0:
+            room -= len(texts[b]) + 1
+            b += 1
+        yield a, b
+        a = b
+
+
+def _block_windows(texts: list[str | None], train: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct windows of a block's texts, and how often each occurs in those learned from. Pieces are brought
+    together as they come, so that what is held is about twice the answer."""
+    keys, counts, fresh = [], [], 0
+    for learned in (True, False):
+        own = [plain_bytes(x) for x, is_train in zip(texts, train, strict=True) if is_train == learned]
+        for a, b in _pieces(own):
+            k, m = _run_lengths(windows(own[a:b], order)[0])
+            keys.append(k)
+            counts.append(m * learned)
+            fresh += len(k)
+            if len(keys) > 1 and fresh > len(keys[0]) // 2:
+                k, m = _merged(keys, counts)
+                keys, counts, fresh = [k], [m], 0
+    return _merged(keys, counts)
+
+
 def _block_words(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     """Hashes of the words of a block's texts in order, and each text's first word."""
     parts, firsts, at = [], [], 0
@@ -246,18 +289,10 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
         mine = np.repeat(train, np.diff(first))
         h, back = np.unique(words, return_inverse=True)
         c = np.bincount(back[mine], minlength=len(h)).astype(np.int64)
-        keys, n = [], []
-        for learned in (True, False):
-            texts = [plain_bytes(x.as_py()) for x, own in zip(t["text"], train, strict=True) if own == learned]
-            for a in range(0, len(texts), 512):
-                k, m = _run_lengths(windows(texts[a : a + 512], order)[0])
-                keys.append(k)
-                n.append(m * learned)
-        k, back = np.unique(np.concatenate([*keys, np.zeros(0, np.uint64)]), return_inverse=True)
-        m = np.bincount(back, np.concatenate([*n, np.zeros(0)]), len(k)).astype(np.int64)
+        k, m = _block_windows(t["text"].to_pylist(), train, order)
         own = t["block"][0].as_py()
         kinds = np.concatenate([np.zeros(len(h), np.int32), np.ones(len(k), np.int32)])
-        return pa.table({"kind": kinds, "block": np.full(len(kinds), own, np.int32), "h": signed(np.concatenate([h, k])), "c": np.concatenate([c, m])})
+        return pa.table({"kind": kinds, "block": np.full(len(kinds), own, np.int32), "h": pa.chunked_array([signed(h), signed(k)]), "c": pa.chunked_array([c, m])})
 
     asked = cut(blocked.groupBy("block").applyInArrow(gather, "kind int, block int, h long, c long"))
     wanted = asked.where("kind = 0").select("block", "h", "c")
@@ -302,15 +337,9 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
         base = base + np.log10(trained + 1) - tokens * np.log10(n + v + 1)
         out = np.zeros(len(ids))
         texts = [plain_bytes(t.as_py()) for t in docs_["text"]]
-        a = 0
-        while a < len(texts):
-            b, room = a, 1 << 20
-            while b < len(texts) and (b == a or room > 0):
-                room -= len(texts[b])
-                b += 1
+        for a, b in _pieces(texts):
             keys, at = windows(texts[a:b], order)
             out[a:b] = np.add.reduceat(x[place.find(keys)], at[:-1])
-            a = b
         rest = [r == held for r in crc_bucket(ids, modulo)]
         return pa.table({"doc_id": pa.array(ids, pa.int64()), "held_out": rest, "n_tokens": tokens.astype(np.int64), "n_known": n_known + int(trained > 0), "train_tokens": np.full(len(ids), n, np.int64), "base_score": base, "score": out})
 

@@ -711,3 +711,18 @@ def test_pipeline_near_copies_by_five_words(spark):
     assert want != {i for i, _, c in classes(docs, 4, 85) if i == c}
     rows = corpus_pipeline.one_of_each(spark, frame(spark, docs), SF).collect()
     assert {str(r["doc_id"]) for r in rows} == {str(i) for i in want}
+
+
+def test_ppm_windows_of_a_block_come_together(monkeypatch):
+    """Many small pieces give the counts of one; texts that are not learned from count nothing."""
+    texts = ["one two three " * k for k in range(1, 30)] + [None, "", "é x"]
+    train = np.array([k % 3 > 0 for k in range(len(texts))])
+    want: dict[int, int] = {}
+    for x, own in zip(texts, train, strict=True):
+        for key in ppm.windows([ppm.plain_bytes(x)])[0].tolist():
+            want[key] = want.get(key, 0) + int(own)
+    for piece in (1, 100, 1 << 20):
+        monkeypatch.setattr(ppm, "PIECE", piece)
+        k, c = ppm._block_windows(texts, train, ppm.ORDER)
+        assert k.tolist() == sorted(want) and c.tolist() == [want[x] for x in k.tolist()]
+    assert not len(ppm._block_windows([], train[:0], ppm.ORDER)[0])
