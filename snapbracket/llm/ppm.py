@@ -294,7 +294,7 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
         kinds = np.concatenate([np.zeros(len(h), np.int32), np.ones(len(k), np.int32)])
         return pa.table({"kind": kinds, "block": np.full(len(kinds), own, np.int32), "h": pa.chunked_array([signed(h), signed(k)]), "c": pa.chunked_array([c, m])})
 
-    asked = cut(blocked.groupBy("block").applyInArrow(gather, "kind int, block int, h long, c long"))
+    asked = cut(blocked.groupBy("block").applyInArrow(gather, "kind int, block int, h long, c long"), "zstd")
     wanted = asked.where("kind = 0").select("block", "h", "c")
     counts = wanted.groupBy("h").agg(F.sum("c").alias("total")).where("total > 0")
     answers = cut(wanted.select("block", "h").join(counts, "h"))
@@ -303,7 +303,7 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
     n, v = size["n"] + trained, size["v"] + (trained > 0)
 
     split = min(SPLIT, order)
-    grams = cut(asked.where("kind = 1").groupBy("h").agg(F.sum("c").alias("c")))
+    grams = cut(asked.where("kind = 1").groupBy("h").agg(F.sum("c").alias("c")), "zstd")
     short = spark.sparkContext.broadcast(_short_pairs(grams, split))
 
     def weigh(t: pa.Table) -> pa.Table:
@@ -316,7 +316,7 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
 
     ends = F.shiftrightunsigned("h", 8).bitwiseAND((1 << 8 * split) - 1)
     parted = grams.withColumn("part", F.pmod(F.xxhash64(ends), F.lit(max(1, -(-grams.count() // PART)))))
-    weights = cut(parted.groupBy("part").applyInArrow(weigh, "h long, x double"))
+    weights = cut(parted.groupBy("part").applyInArrow(weigh, "h long, x double"), "zstd")
     told = asked.where("kind = 1").select("block", "h").join(small(weights), "h").select("block", F.lit(1).alias("kind"), "h", "x")
     told = told.union(answers.select("block", F.lit(0).alias("kind"), "h", F.col("total").cast("double").alias("x")))
 
