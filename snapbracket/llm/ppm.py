@@ -23,14 +23,14 @@ text are read.
 from __future__ import annotations
 
 from collections import defaultdict
+from collections.abc import Iterable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from snapbracket.llm.common import crc_bucket, cut, hashed_words, id_bucket, signed, table, words_of
-from snapbracket.llm.jaccard_join import small
+from snapbracket.llm.common import crc_bucket, cut, hashed_words, id_bucket, light_batches, signed, table, words_of
 
 ORDER = 5
 #: Documents in a block.
@@ -223,43 +223,84 @@ def _merged(keys: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarra
     return k[first], np.add.reduceat(c, first) if len(k) else c
 
 
-def _pieces(texts: list[bytes]):
-    """Runs of texts of PIECE bytes or a little more."""
-    a = 0
-    while a < len(texts):
-        b, room = a, PIECE
-        while b < len(texts) and room > 0:
-            room -= len(texts[b]) + 1
-            b += 1
-        yield a, b
-        a = b
-
-
-def _block_windows(texts: list[str | None], train: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted distinct windows of a block's texts, and how often each occurs in those learned from. Pieces are brought
-    together as they come, so that what is held is about twice the answer."""
+def _together(runs: Iterable[tuple[np.ndarray, np.ndarray]]) -> tuple[np.ndarray, np.ndarray]:
+    """As `_merged`, of lists that are brought together as they come, so that what is held is about twice the answer."""
     keys, counts, fresh = [], [], 0
-    for learned in (True, False):
-        own = [plain_bytes(x) for x, is_train in zip(texts, train, strict=True) if is_train == learned]
-        for a, b in _pieces(own):
-            k, m = _run_lengths(windows(own[a:b], order)[0])
-            keys.append(k)
-            counts.append(m * learned)
-            fresh += len(k)
-            if len(keys) > 1 and fresh > len(keys[0]) // 2:
-                k, m = _merged(keys, counts)
-                keys, counts, fresh = [k], [m], 0
+    for k, m in runs:
+        keys.append(k)
+        counts.append(m)
+        fresh += len(k)
+        if len(keys) > 1 and fresh > len(keys[0]) // 2:
+            k, m = _merged(keys, counts)
+            keys, counts, fresh = [k], [m], 0
     return _merged(keys, counts)
 
 
-def _block_words(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
-    """Hashes of the words of a block's texts in order, and each text's first word."""
-    parts, firsts, at = [], [], 0
-    for _, _, h, first in hashed_words(t["text"].combine_chunks()):
-        parts.append(h)
-        firsts.append(first[:-1] + at)
-        at += len(h)
-    return np.concatenate(parts or [np.zeros(0, np.uint64)]), np.concatenate([*firsts, [at]]).astype(np.int64)
+def _pieces(texts: Iterable[str | None]) -> Iterator[tuple[int, int, list[bytes]]]:
+    """Runs of texts of PIECE bytes or a little more: first and last (exclusive) text, and what is scored of each."""
+    a, own, size = 0, [], 0
+    for t in texts:
+        own.append(plain_bytes(t))
+        size += len(own[-1]) + 1
+        if size >= PIECE:
+            yield a, a + len(own), own
+            a, own, size = a + len(own), [], 0
+    if own:
+        yield a, a + len(own), own
+
+
+def _each(column: pa.ChunkedArray) -> Iterator[str | None]:
+    """The texts of a column, one at a time."""
+    return (x.as_py() for x in column)
+
+
+def _block_windows(texts: Iterable[str | None], train: np.ndarray, order: int) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct windows of a block's texts, and how often each occurs in those learned from."""
+
+    def runs():
+        for a, b, texts_ in _pieces(texts):
+            for learned in (True, False):
+                own = [x for x, is_train in zip(texts_, train[a:b], strict=True) if is_train == learned]
+                if own:
+                    k, m = _run_lengths(windows(own, order)[0])
+                    yield k, m * learned
+
+    return _together(runs())
+
+
+def _block_words(texts: pa.ChunkedArray, train: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct hashes of the words of a block's texts, and how often each occurs in those learned from."""
+
+    def runs():
+        for a, b, h, first in hashed_words(texts.combine_chunks()):
+            mine = np.repeat(train[a:b], np.diff(first))
+            for learned in (True, False):
+                k, m = _run_lengths(h[mine == learned])
+                yield k, m * learned
+
+    return _together(runs())
+
+
+def _word_scores(texts: pa.ChunkedArray, h: np.ndarray, total: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of each text the number of words, of those among h, and the sum of log10(count + 1) of all; total has the counts of h."""
+    place, total = Table(h), np.append(total, 0.0)
+    n, known, base = (np.zeros(len(texts), kind) for kind in (np.int64, np.int64, np.float64))
+    for a, b, words, first in hashed_words(texts.combine_chunks()):
+        c = total[place.find(words)]  # place -1: no count
+        n[a:b] = np.diff(first)
+        some, at = a + np.flatnonzero(n[a:b]), first[:-1][n[a:b] > 0]
+        if len(some):
+            known[some], base[some] = np.add.reduceat((c > 0).astype(np.int64), at), np.add.reduceat(np.log10(c + 1), at)
+    return n, known, base
+
+
+def _window_scores(texts: pa.ChunkedArray, keys: np.ndarray, x: np.ndarray, order: int) -> np.ndarray:
+    """Of each text the sum of its windows' scores x, which keys has all of."""
+    place, out = Table(keys), np.zeros(len(texts))
+    for a, b, own in _pieces(_each(texts)):
+        k, at = windows(own, order)
+        out[a:b] = np.add.reduceat(x[place.find(k)], at[:-1])
+    return out
 
 
 def _short_pairs(grams: DataFrame, split: int) -> list[tuple[np.ndarray, np.ndarray]]:
@@ -281,15 +322,13 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
     """(doc_id, held_out, n_tokens, n_known, train_tokens, base_score, score) of every row; documents whose id's crc32
     leaves `held` modulo `modulo` are not learned from."""
     spark = docs.sparkSession
+    light_batches(spark)
     blocked = _blocks(docs, max(1, -(-docs.count() // block)))
 
     def gather(t: pa.Table) -> pa.Table:
-        words, first = _block_words(t)
         train = np.array([r != held for r in crc_bucket(t["doc_id"].to_pylist(), modulo)], bool)
-        mine = np.repeat(train, np.diff(first))
-        h, back = np.unique(words, return_inverse=True)
-        c = np.bincount(back[mine], minlength=len(h)).astype(np.int64)
-        k, m = _block_windows(t["text"].to_pylist(), train, order)
+        h, c = _block_words(t["text"], train)
+        k, m = _block_windows(_each(t["text"]), train, order)
         own = t["block"][0].as_py()
         kinds = np.concatenate([np.zeros(len(h), np.int32), np.ones(len(k), np.int32)])
         return pa.table({"kind": kinds, "block": np.full(len(kinds), own, np.int32), "h": pa.chunked_array([signed(h), signed(k)]), "c": pa.chunked_array([c, m])})
@@ -317,31 +356,18 @@ def scored(docs: DataFrame, modulo: int = 7, held: int = 2, order: int = ORDER,
     ends = F.shiftrightunsigned("h", 8).bitwiseAND((1 << 8 * split) - 1)
     parted = grams.withColumn("part", F.pmod(F.xxhash64(ends), F.lit(max(1, -(-grams.count() // PART)))))
     weights = cut(parted.groupBy("part").applyInArrow(weigh, "h long, x double"), "zstd")
-    told = asked.where("kind = 1").select("block", "h").join(small(weights), "h").select("block", F.lit(1).alias("kind"), "h", "x")
+    told = asked.where("kind = 1").select("block", "h").join(weights, "h").select("block", F.lit(1).alias("kind"), "h", "x")
     told = told.union(answers.select("block", F.lit(0).alias("kind"), "h", F.col("total").cast("double").alias("x")))
 
     def score(docs_: pa.Table, found: pa.Table) -> pa.Table:
-        words, first = _block_words(docs_)
-        h, back = np.unique(words, return_inverse=True)
-        c = np.zeros(len(h))
-        key, x, gram = found["h"].to_numpy().view(np.uint64), found["x"].to_numpy(), found["kind"].to_numpy() == 1
-        c[np.searchsorted(h, key[~gram])] = x[~gram]
-        place, x = Table(key[gram]), x[gram]
-        own, known = np.concatenate([np.log10(c + 1)[back], [0.0]]), np.concatenate([(c > 0)[back], [False]]).astype(np.int64)
-        size_ = np.diff(first)
         ids = docs_["doc_id"].to_pylist()
-        some = size_ > 0
-        base, n_known = np.zeros(len(ids)), np.zeros(len(ids), np.int64)
-        base[some], n_known[some] = np.add.reduceat(own, first[:-1][some]), np.add.reduceat(known, first[:-1][some])
-        tokens = size_ + 1
+        key, x, gram = found["h"].to_numpy().view(np.uint64), found["x"].to_numpy(), found["kind"].to_numpy() == 1
+        words, n_known, base = _word_scores(docs_["text"], key[~gram], x[~gram])
+        tokens = words + 1
         base = base + np.log10(trained + 1) - tokens * np.log10(n + v + 1)
-        out = np.zeros(len(ids))
-        texts = [plain_bytes(t.as_py()) for t in docs_["text"]]
-        for a, b in _pieces(texts):
-            keys, at = windows(texts[a:b], order)
-            out[a:b] = np.add.reduceat(x[place.find(keys)], at[:-1])
+        out = _window_scores(docs_["text"], key[gram], x[gram], order)
         rest = [r == held for r in crc_bucket(ids, modulo)]
-        return pa.table({"doc_id": pa.array(ids, pa.int64()), "held_out": rest, "n_tokens": tokens.astype(np.int64), "n_known": n_known + int(trained > 0), "train_tokens": np.full(len(ids), n, np.int64), "base_score": base, "score": out})
+        return pa.table({"doc_id": pa.array(ids, pa.int64()), "held_out": rest, "n_tokens": tokens, "n_known": n_known + int(trained > 0), "train_tokens": np.full(len(ids), n, np.int64), "base_score": base, "score": out})
 
     schema = "doc_id long, held_out boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double"
     empty = pa.schema([("doc_id", pa.int64()), ("held_out", pa.bool_()), ("n_tokens", pa.int64()), ("n_known", pa.int64()), ("train_tokens", pa.int64()), ("base_score", pa.float64()), ("score", pa.float64())])

@@ -726,3 +726,30 @@ def test_ppm_windows_of_a_block_come_together(monkeypatch):
         k, c = ppm._block_windows(texts, train, ppm.ORDER)
         assert k.tolist() == sorted(want) and c.tolist() == [want[x] for x in k.tolist()]
     assert not len(ppm._block_windows([], train[:0], ppm.ORDER)[0])
+
+
+def test_ppm_blocks_take_bounded_memory(spark, monkeypatch):
+    """Words and windows of a block are counted and scored piece by piece, texts come in small batches, and no table of all
+    windows is sent to every executor."""
+    import tracemalloc
+
+    r = random.Random(4)
+    column = pa.chunked_array([pa.array([prose(r, 4000) for _ in range(60)])])
+    train = np.ones(len(column), bool)
+    monkeypatch.setattr(ppm, "PIECE", 1 << 16)
+    h, c = ppm._block_words(column, train)
+    tracemalloc.start()
+    n, known, base = ppm._word_scores(column, h, c.astype(float))
+    assert tracemalloc.get_traced_memory()[1] < 60 << 20
+    tracemalloc.stop()
+    assert (n == 4000).all() and (known == n).all() and n.sum() == c.sum() and (base > 0).all()
+    assert not ppm._word_scores(column, h[:0], c[:0].astype(float))[1].any()
+
+    sizes = frame(spark, [(k, "x" * 100_000) for k in range(100)]).groupBy("lang").applyInArrow(lambda t: pa.table({"n": [t["text"].num_chunks]}), "n long")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        scored = ppm.scored(frame(spark, [(k, prose(r, 30)) for k in range(20)]), block=8)
+        assert "Broadcast" not in scored._jdf.queryExecution().executedPlan().toString()
+        assert scored.count() == 20 and sizes.first()["n"] > 1
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
