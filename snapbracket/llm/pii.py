@@ -195,7 +195,7 @@ def examples(count: int, seed: int, background: tuple[str, ...] = ()) -> tuple[n
 
 
 @cache
-def trained(background: tuple[str, ...] = (), count: int = 2500, epochs: int = 10, seed: int = 5) -> Tagger:
+def trained(background: tuple[str, ...] = (), count: int = 5000, epochs: int = 10, seed: int = 5) -> Tagger:
     """The tagger, trained from `count` made windows; the same seed and background give the same weights."""
     tagger = Tagger()
     tagger.fit(*examples(count, seed, background), epochs)
@@ -240,11 +240,11 @@ def reconciled(spans: list[tuple[int, int, str, float]]) -> list[tuple[int, int,
     return out[::-1]
 
 
-def tagged(tagger: Tagger, ids: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> Iterator[tuple[int, int, int, str, float, float]]:
+def tagged(tagger: Tagger, emissions: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> Iterator[tuple[int, int, int, str, float, float]]:
     """(row, start, end, kind, weight, mean posterior) of the spans on the best paths of windows that their edges do not
     cut; starts and lengths place the windows in their texts."""
-    path, post = tagger.decode(ids)
-    width = ids.shape[1]
+    path, post = tagger.decoded(emissions)
+    width = emissions.shape[1]
     for row in np.flatnonzero(path.any(axis=1)):
         tags, p, a, length = path[row], post[row], int(starts[row]), int(lengths[row])
         n, s = min(width, length - a), 0
@@ -268,22 +268,23 @@ def candidates(codes: np.ndarray, at: np.ndarray, tagger: Tagger, sure: float =
     found: dict[int, list] = {}
     padded = np.concatenate([codes, np.zeros(LONG, np.uint8)])
     for w in np.unique(width):
-        same, steps, stirred = np.flatnonzero(width == w), np.arange(w)[:, None], []
-
-        def windows(part: np.ndarray, steps: np.ndarray = steps) -> np.ndarray:
-            ids = padded[(at[text[part]] + start[part])[None, :] + steps]
-            ids[steps >= (length[part] - start[part])[None, :]] = 0
-            return ids
-
+        same, steps, rows, waiting = np.flatnonzero(width == w), np.arange(w)[:, None], [], []
         for a in range(0, len(same), SLICE):
             part = same[a : a + SLICE]
-            stirred.append(part[tagger.stirred(windows(part))])
-        hot = np.concatenate(stirred)
-        for a in range(0, len(hot), AGAIN):
-            rows = hot[a : a + AGAIN]
-            for row, s, e, kind, weight, mean in tagged(tagger, np.ascontiguousarray(windows(rows).T).astype(np.int64), start[rows], length[rows]):
-                if mean >= sure:
-                    found.setdefault(int(text[rows[row]]), []).append((s, e, kind, weight))
+            ids = padded[(at[text[part]] + start[part])[None, :] + steps]
+            ids[steps >= (length[part] - start[part])[None, :]] = 0
+            hot, emissions = tagger.stirred(ids)
+            rows += part[hot].tolist()
+            waiting.append(emissions)
+            if len(rows) < AGAIN and a + SLICE < len(same):
+                continue
+            emissions = np.concatenate(waiting)
+            for b in range(0, len(rows), AGAIN):
+                own = rows[b : b + AGAIN]
+                for row, s, e, kind, weight, mean in tagged(tagger, emissions[b : b + AGAIN], start[own], length[own]):
+                    if mean >= sure:
+                        found.setdefault(int(text[own[row]]), []).append((s, e, kind, weight))
+            rows, waiting = [], []
     return found, np.bincount(text, minlength=len(at) - 1)
 
 
@@ -293,8 +294,7 @@ def spans_of(texts: pa.Array, tagger: Tagger, sure: float = 0.9) -> tuple[list[l
     base, added, windows, chars = [[] for _ in range(n)], [[] for _ in range(n)], np.zeros(n, np.int64), np.zeros(n, np.int64)
     signs = with_signs(texts)
     for x, y, data, off in text_slices(texts, GATHER):
-        lead = np.concatenate([[0], np.cumsum(data.view(np.int8) >= -64)])
-        at = lead[off]
+        at = counts_before(data.view(np.int8) >= -64, off)
         found, windows[x:y] = candidates(encode_bytes(data), at, tagger, sure)
         chars[x:y] = np.diff(at)
         for k in sorted(set(np.flatnonzero(signs[x:y]).tolist()) | set(found)):
@@ -312,11 +312,15 @@ def with_signs(texts: pa.Array) -> np.ndarray:
     sign[[*range(48, 58), 64, 40, 91]] = True
     out = np.zeros(len(texts), bool)
     for a, b, data, off in text_slices(texts):
-        total = np.concatenate([[0], np.cumsum(sign[data])])
-        out[a:b] = total[off[1:]] > total[off[:-1]]
+        out[a:b] = np.diff(counts_before(sign[data], off)) > 0
     return out
 
 
+def counts_before(mark: np.ndarray, off: np.ndarray) -> np.ndarray:
+    """How many places are marked before each of the offsets."""
+    return np.cumsum([0, *(np.count_nonzero(mark[a:b]) for a, b in zip(off[:-1].tolist(), off[1:].tolist()))])
+
+
 def gathered(batches: Iterator[pa.RecordBatch], most: int = GATHER) -> Iterator[pa.RecordBatch]:
     """The same rows in batches of about `most` bytes."""
     own, size = [], 0

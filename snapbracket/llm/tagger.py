@@ -55,11 +55,6 @@ def _sigmoid(x: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-x))
 
 
-def _logsum(x: np.ndarray, axis: int) -> np.ndarray:
-    m = x.max(axis=axis, keepdims=True)
-    return (m + np.log(np.exp(x - m).sum(axis=axis, keepdims=True))).squeeze(axis)
-
-
 class Tagger:
     def __init__(self, embed: int = 10, hidden: int = 10, seed: int = 7) -> None:
         r = np.random.default_rng(seed)
@@ -73,7 +68,7 @@ class Tagger:
         n, steps, _ = x.shape
         k, u = self.h, self.p[f"U{d}"]
         pre = x @ self.p[f"W{d}"] + self.p[f"c{d}"]
-        out, h, c, saved = np.empty((n, steps, k), np.float32), np.zeros((n, k), np.float32), np.zeros((n, k), np.float32), []
+        out, h, c, saved = np.empty((n, steps, k), x.dtype), np.zeros((n, k), x.dtype), np.zeros((n, k), x.dtype), []
         for t in range(steps):
             z = pre[:, t] + h @ u
             s = _sigmoid(z[:, : 3 * k])
@@ -88,8 +83,8 @@ class Tagger:
 
     def _lstm_back(self, x: np.ndarray, d: str, saved: list, dout: np.ndarray, grad: dict) -> np.ndarray:
         n, steps, _ = x.shape
-        u, dz = self.p[f"U{d}"], np.empty((n, steps, 4 * self.h), np.float32)
-        dh, dc = np.zeros((n, self.h), np.float32), np.zeros((n, self.h), np.float32)
+        u, dz = self.p[f"U{d}"], np.empty((n, steps, 4 * self.h), x.dtype)
+        dh, dc = np.zeros((n, self.h), x.dtype), np.zeros((n, self.h), x.dtype)
         for t in reversed(range(steps)):
             i, f, o, g, last, tc, before = saved[t]
             dh = dh + dout[:, t]
@@ -109,30 +104,36 @@ class Tagger:
         both = np.concatenate([f, b[:, ::-1]], axis=2)
         return both @ self.p["O"] + self.p["o"], (x, both, sf, sb)
 
-    def sums(self, e: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Forward and backward log sums over tag paths, and their total."""
-        n, steps, k = e.shape
-        step = self.p["T"] + _STEP
-        a, b = np.empty((n, steps, k), np.float32), np.zeros((n, steps, k), np.float32)
-        a[:, 0] = e[:, 0] + _FIRST
-        for t in range(1, steps):
-            a[:, t] = e[:, t] + _logsum(a[:, t - 1, :, None] + step, 1)
-        for t in reversed(range(steps - 1)):
-            b[:, t] = _logsum(step + (e[:, t + 1] + b[:, t + 1])[:, None, :], 2)
-        return a, b, _logsum(a[:, -1], 1)
+    def sums(self, e: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+        """Forward and backward sums over tag paths, those that follow a step with its own emission (all steps x windows x
+        tags), and the log of the total of all paths. Each step's forward sums are scaled to one, and the backward ones
+        so that both multiply to posteriors."""
+        e = e.transpose(1, 0, 2).astype(np.float64)
+        top = e.max(axis=2, keepdims=True)
+        x, move = np.exp(e - top), np.exp(self.p["T"].astype(np.float64) + _STEP)
+        a, b, total = np.empty_like(x), np.ones_like(x), top.sum(axis=(0, 2))
+        for t in range(len(x)):
+            np.multiply(a[t - 1] @ move if t else np.exp(_FIRST), x[t], out=a[t])
+            scale = np.maximum(a[t].sum(axis=1, keepdims=True), 1e-300)
+            a[t] /= scale
+            x[t] /= scale
+            total += np.log(scale[:, 0])
+        for t in reversed(range(len(x) - 1)):
+            x[t + 1] *= b[t + 1]
+            np.matmul(x[t + 1], move.T, out=b[t])
+        return a, b, x, total
 
     def step(self, ids: np.ndarray, tags: np.ndarray) -> tuple[float, dict]:
         e, (x, both, sf, sb) = self.emissions(ids, True)
         n, steps, k = e.shape
-        a, b, z = self.sums(e)
-        mark = np.eye(k, dtype=np.float32)[tags]
-        post = np.exp(a + b - z[:, None, None])
-        move = self.p["T"] + _STEP
+        a, b, after, z = self.sums(e)
+        mark = np.eye(k, dtype=e.dtype)[tags]
+        post = (a * b).transpose(1, 0, 2)
         gold = (e * mark).sum() + self.p["T"][tags[:, :-1], tags[:, 1:]].sum()
         grad = {name: np.zeros_like(v) for name, v in self.p.items()}
-        pair = np.exp(np.clip(a[:, :-1, :, None] + move + (e[:, 1:] + b[:, 1:])[:, :, None, :] - z[:, None, None, None], -60, 0))
-        grad["T"] = (pair.sum(axis=(0, 1)) - np.einsum("nti,ntj->ij", mark[:, :-1], mark[:, 1:])).astype(np.float32)
-        de = post - mark
+        pair = np.exp(self.p["T"] + _STEP) * (a[:-1].reshape(-1, k).T @ after[1:].reshape(-1, k))
+        grad["T"] = pair - mark[:, :-1].reshape(-1, k).T @ mark[:, 1:].reshape(-1, k)
+        de = (post - mark).astype(e.dtype)
         grad["O"], grad["o"] = both.reshape(-1, 2 * self.h).T @ de.reshape(-1, k), de.sum(axis=(0, 1))
         dboth = de @ self.p["O"].T
         dx = self._lstm_back(x, "f", sf, dboth[:, :, : self.h], grad)
@@ -141,7 +142,9 @@ class Tagger:
         return float(z.sum() - gold) / n, {name: g / n for name, g in grad.items()}
 
     def fit(self, ids: np.ndarray, tags: np.ndarray, epochs: int = 24, batch: int = 64, rate: float = 0.02, seed: int = 11) -> list[float]:
+        """Trains in double precision and rounds the weights at the end, so that processors that add in another order give the same."""
         r, m, v, t, losses = np.random.default_rng(seed), {}, {}, 0, []
+        self.p = {name: w.astype(np.float64) for name, w in self.p.items()}
         for epoch in range(epochs):
             total, order = 0.0, r.permutation(len(ids))
             for at in range(0, len(ids), batch):
@@ -155,14 +158,18 @@ class Tagger:
                     g = g * min(1.0, 5.0 / (norm + 1e-9))
                     m[name] = 0.9 * m.get(name, 0) + 0.1 * g
                     v[name] = 0.999 * v.get(name, 0) + 0.001 * g * g
-                    self.p[name] = (self.p[name] - lr * (m[name] / (1 - 0.9**t)) / (np.sqrt(v[name] / (1 - 0.999**t)) + 1e-8)).astype(np.float32)
+                    self.p[name] = self.p[name] - lr * (m[name] / (1 - 0.9**t)) / (np.sqrt(v[name] / (1 - 0.999**t)) + 1e-8)
             losses.append(total / len(ids))
+        self.p = {name: w.astype(np.float32) for name, w in self.p.items()}
         return losses
 
     def decode(self, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Best tag paths and the posterior of each of their tags."""
-        e, _ = self.emissions(ids)
-        a, b, z = self.sums(e)
+        return self.decoded(self.emissions(ids)[0])
+
+    def decoded(self, e: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The same from emissions (windows x steps x tags)."""
+        a, b, *_ = self.sums(e)
         n, steps, k = e.shape
         move, best, back = self.p["T"] + _STEP, e[:, 0] + _FIRST, np.empty((n, steps, k), np.int8)
         for t in range(1, steps):
@@ -173,8 +180,7 @@ class Tagger:
         path[:, -1] = best.argmax(axis=1)
         for t in reversed(range(1, steps)):
             path[:, t - 1] = back[np.arange(n), t, path[:, t]]
-        post = np.exp(a + b - z[:, None, None])
-        return path, np.take_along_axis(post, path[:, :, None], 2)[:, :, 0]
+        return path, np.take_along_axis((a * b).transpose(1, 0, 2), path[:, :, None], 2)[:, :, 0]
 
     def _columns(self, d: str) -> tuple[np.ndarray, np.ndarray]:
         """Input table and recurrent weights with one column a window; the three gates' rows are halved, as
@@ -185,12 +191,15 @@ class Tagger:
         return np.ascontiguousarray(table), np.ascontiguousarray(self.p[f"U{d}"].T * half * 0.5)
 
     def _sweep(self, codes: np.ndarray, d: str, out: np.ndarray) -> None:
-        """Adds each step's share of the emissions to out (steps x tags x windows), in the direction d."""
+        """Sets out (steps x tags x windows) to each step's share of the emissions in the direction "b", or adds that of "f"."""
         k, n = self.h, codes.shape[1]
         table, u = self._columns(d)
         share = np.ascontiguousarray((self.p["O"][:k] if d == "f" else self.p["O"][k:]).T * 0.5)
+        if d == "b":
+            share = np.column_stack([share, self.p["o"]])  # the last row of h is one
         z, r = np.empty((4 * k, n), np.float32), np.empty((4 * k, n), np.float32)
-        h, c, x, e = np.zeros((k, n), np.float32), np.zeros((k, n), np.float32), np.empty((k, n), np.float32), np.empty((TAGS, n), np.float32)
+        h1 = np.concatenate([np.zeros((k, n), np.float32), np.ones((1, n), np.float32)])
+        h, c, x, e = h1[:k], np.zeros((k, n), np.float32), np.empty((k, n), np.float32), np.empty((TAGS, n), np.float32)
         i, f, o, g, gates = z[:k], z[k : 2 * k], z[2 * k : 3 * k], z[3 * k :], z[: 3 * k]
         for t in range(len(codes)) if d == "f" else reversed(range(len(codes))):
             np.take(table, codes[t], axis=1, out=z, mode="clip")
@@ -204,17 +213,26 @@ class Tagger:
             c *= 0.5
             np.tanh(c, out=x)
             np.multiply(o, x, out=h)  # twice the output; u and share are halved for it
-            np.matmul(share, h, out=e)
-            out[t] += e
-
-    def stirred(self, codes: np.ndarray) -> np.ndarray:
-        """Which columns of codes (steps x windows) have a best tag path other than "outside" throughout."""
+            if d == "b":
+                np.matmul(share, h1, out=out[t])
+            else:
+                np.matmul(share, h, out=e)
+                out[t] += e
+
+    def stirred(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Which columns of codes (steps x windows) have a best tag path other than "outside" throughout, and the emissions of
+        these windows (windows x steps x tags)."""
         codes = codes.astype(np.intp)
         steps, n = codes.shape
         e = np.empty((steps, TAGS, n), np.float32)
-        e[:] = self.p["o"][:, None]
         self._sweep(codes, "b", e)
         self._sweep(codes, "f", e)
+        hot = self._beaten(e)
+        return hot, np.take(e, hot, axis=2).transpose(2, 0, 1)
+
+    def _beaten(self, e: np.ndarray) -> np.ndarray:
+        """Places of the windows (emissions steps x tags x windows) whose best path is not the one outside throughout."""
+        steps, _, n = e.shape
         move, into = self.p["T"], [0, *range(1, TAGS, 2)]
         wide = np.ascontiguousarray(move[:, into])[:, :, None]
         begun, within = move[range(1, TAGS, 2), range(2, TAGS, 2)][:, None], move[range(2, TAGS, 2), range(2, TAGS, 2)][:, None]
@@ -232,4 +250,4 @@ class Tagger:
             quiet += move[0, 0]
             quiet += e[t, 0]
             best, new = new, best
-        return best.max(axis=0) > quiet
+        return np.flatnonzero(best.max(axis=0) > quiet)

@@ -753,3 +753,30 @@ def test_ppm_blocks_take_bounded_memory(spark, monkeypatch):
         assert scored.count() == 20 and sizes.first()["n"] > 1
     finally:
         spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_tagger_weights_do_not_hang_on_the_order_of_sums():
+    """Rows of a batch the other way round add up in another order, as on another processor; the weights are the same."""
+
+    class Turned(tagger.Tagger):
+        def step(self, ids, tags):
+            return super().step(np.ascontiguousarray(ids[::-1]), np.ascontiguousarray(tags[::-1]))
+
+    ids, tags = pii.examples(300, 3)
+    one, two = tagger.Tagger(), Turned()
+    one.fit(ids, tags, 6)
+    two.fit(ids, tags, 6)
+    assert all(w.dtype == np.float32 and np.allclose(w, two.p[name], rtol=0, atol=1e-6) for name, w in one.p.items())
+
+
+def test_first_pass_of_the_tagger_gives_paths_and_emissions():
+    """The windows that the first pass finds are those with a tag on the best path, with the emissions of these."""
+    m = tagger.Tagger()
+    m.fit(*pii.examples(200, 3), 2)
+    ids, _ = pii.examples(90, 4)
+    path, post = m.decode(ids)
+    hot, e = m.stirred(np.ascontiguousarray(ids.T).astype(np.uint8))
+    assert hot.tolist() == np.flatnonzero(path.any(axis=1)).tolist() and 0 < len(hot)
+    assert np.allclose(e, m.emissions(ids)[0][hot], atol=1e-3)
+    again, sure = m.decoded(e)
+    assert (again == path[hot]).all() and np.allclose(sure, post[hot], atol=1e-3) and sure.max() <= 1 + 1e-9
