@@ -9,7 +9,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from snapbracket import experiments, functions, plans, queries, segment, spath
-from snapbracket.intervals import from_events
+from snapbracket.intervals import expand, from_events
 from snapbracket.model import DAY, Grid
 from snapbracket.sources import series, snapshots
 from snapbracket.sources.tables import load
@@ -174,6 +174,43 @@ def test_whole_series_against_plain_searches(spark):
     assert max(got) >= experiments._SMALL
 
 
+@pytest.mark.parametrize("name", ["trade", "follow"])
+def test_pairs_solved_near_their_ends(spark, name, monkeypatch):
+    s = experiments._kept(series(spark, SF, name))
+    segments = segment.segment_series(s, 0.9)
+    low = s.intervals.agg(F.min("src")).first()[0]
+    pairs = [tuple(r) for r in spath.query_pairs(s, 4).select("qid", "u", "v").collect()] + [(10, low, low), (11, low, -5), (12, -5, low)]
+    q = spark.createDataFrame(pairs, "qid int, u long, v long")
+    rows = lambda **how: sorted(map(tuple, spath.bracketed_shortest_paths(s, q, segments=segments, **how).select("qid", "snap", "dist", "path", "rule").collect()), key=lambda r: r[:2])
+    want = rows(strategy="local")
+    assert rows(strategy="nearby") == want and len(want) == len(pairs) * s.n
+    monkeypatch.setattr(spath, "LOCAL_EDGES", 0)  # then pairs with any edge near them go through rounds
+    assert [r[:3] for r in rows()] == [r[:3] for r in want]
+
+
+def test_large_hulls_take_no_rounds_where_few_edges_are_near(spark, monkeypatch):
+    ring = [(k, (k + 1) % 500, -1) for k in range(500)] + [(3, 5, 4), (600, 601, -1)]
+    s = from_events("ring", spark.createDataFrame(ring, "src long, dst long, t long"), Grid(0, 1, 8, None), True)
+    segments = segment.segment_series(s, 0.9)
+    assert segments.agg(F.max("hull_edges")).first()[0] > 100
+    monkeypatch.setattr(spath, "LOCAL_EDGES", 100)
+    monkeypatch.setattr(spath, "frontier_paths", None)
+    got = spath.bracketed_shortest_paths(s, spark.createDataFrame([(0, 1, 7), (1, 600, 2)], "qid int, u long, v long"), segments=segments).collect()
+    assert {(r["qid"], r["snap"], r["dist"]) for r in got} == {(0, k, 6 if k < 4 else 5) for k in range(8)} | {(1, k, None) for k in range(8)}
+
+
+def test_symmetric_series_has_the_runs_of_both_arcs(spark):
+    d = spark.createDataFrame([(1, 2, 0), (2, 1, 1), (1, 2, 5), (3, 3, 0), (None, 4, 0), (5, 4, 2)], "src long, dst long, t long")
+    for weighted in (False, True):
+        s = from_events("x", d, Grid(0, 1, 8, 2), True, weighted)
+        at = {}
+        for a, b, t in [(1, 2, 0), (2, 1, 1), (1, 2, 5), (5, 4, 2)]:
+            for k in (t, t + 1):
+                for e in ((a, b), (b, a)):
+                    at[k, *e] = at.get((k, *e), 0) + 1 if weighted else 1
+        assert {(r["snap"], r["src"], r["dst"]): r["w"] for r in expand(s).collect()} == at
+
+
 @pytest.mark.parametrize("name", ["sp_trade", "sp_frontier", "sp_per_snapshot_frontier"])
 def test_whole_paths_against_plain_searches(spark, name):
     s = series(spark, SF, "trade" if name == "sp_trade" else "follow")
