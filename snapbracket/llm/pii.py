@@ -6,8 +6,8 @@ documents (at most `background` stretches of `STRETCH` characters, of the docume
 
 Overlapping windows cover every character of every text, and all are decoded: a text's windows have one width, one
 of WIDTHS, and neighbours share at least OVER characters, which is longer than any span that counts. A
-pass over all windows finds those whose best tag path is anything but "outside" throughout; these are decoded again with
-posteriors. A span cut by a window's edge is left to its neighbour, and of the spans of all windows of a text those of
+pass over all windows, with a bound on the lead of any other path, finds those whose best tag path is anything but "outside"
+throughout; these are decoded again with posteriors. A span cut by a window's edge is left to its neighbour, and of the spans of all windows of a text those of
 greatest total weight without overlap stay. What the tagger adds must not touch a base span and needs a mean posterior of
 `sure`; beyond that only the two checks of the base patterns remain (a card passes Luhn, an address part is at most 255), and
 that it begins and ends with no separator.
@@ -273,12 +273,14 @@ def candidates(codes: np.ndarray, at: np.ndarray, tagger: Tagger, sure: float =
             part = same[a : a + SLICE]
             ids = padded[(at[text[part]] + start[part])[None, :] + steps]
             ids[steps >= (length[part] - start[part])[None, :]] = 0
-            hot, emissions = tagger.stirred(ids)
-            rows += part[hot].tolist()
+            maybe, emissions = tagger.suspected(ids)
+            rows += part[maybe].tolist()
             waiting.append(emissions)
             if len(rows) < AGAIN and a + SLICE < len(same):
                 continue
             emissions = np.concatenate(waiting)
+            hot = tagger.beaten(emissions)
+            rows, emissions = [rows[k] for k in hot.tolist()], emissions[hot]
             for b in range(0, len(rows), AGAIN):
                 own = rows[b : b + AGAIN]
                 for row, s, e, kind, weight, mean in tagged(tagger, emissions[b : b + AGAIN], start[own], length[own]):

@@ -183,16 +183,18 @@ class Tagger:
         return path, np.take_along_axis((a * b).transpose(1, 0, 2), path[:, :, None], 2)[:, :, 0]
 
     def _columns(self, d: str) -> tuple[np.ndarray, np.ndarray]:
-        """Input table and recurrent weights with one column a window; the three gates' rows are halved, as
-        sigmoid(x) = (1 + tanh(x / 2)) / 2."""
+        """Input table for pairs of windows (two floats a place, read as one number) and recurrent weights with one column a
+        window; the three gates' rows are halved, as sigmoid(x) = (1 + tanh(x / 2)) / 2."""
         half = np.ones((4 * self.h, 1), np.float32)
         half[: 3 * self.h] = 0.5
         table = (self.p["E"] @ self.p[f"W{d}"] + self.p[f"c{d}"]).T * half
-        return np.ascontiguousarray(table), np.ascontiguousarray(self.p[f"U{d}"].T * half * 0.5)
+        pairs = np.stack([np.repeat(table, SYMBOLS, axis=1), np.tile(table, SYMBOLS)], axis=2).astype(np.float32)
+        return pairs.view(np.complex64)[:, :, 0], np.ascontiguousarray(self.p[f"U{d}"].T * half * 0.5)
 
-    def _sweep(self, codes: np.ndarray, d: str, out: np.ndarray) -> None:
-        """Sets out (steps x tags x windows) to each step's share of the emissions in the direction "b", or adds that of "f"."""
-        k, n = self.h, codes.shape[1]
+    def _sweep(self, pairs: np.ndarray, d: str, out: np.ndarray) -> None:
+        """Sets out (steps x tags x windows) to each step's share of the emissions in the direction "b", or adds that of "f".
+        Windows are taken two by two: one code of `pairs` (steps x half the windows) is that of both."""
+        k, n = self.h, 2 * pairs.shape[1]
         table, u = self._columns(d)
         share = np.ascontiguousarray((self.p["O"][:k] if d == "f" else self.p["O"][k:]).T * 0.5)
         if d == "b":
@@ -201,8 +203,9 @@ class Tagger:
         h1 = np.concatenate([np.zeros((k, n), np.float32), np.ones((1, n), np.float32)])
         h, c, x, e = h1[:k], np.zeros((k, n), np.float32), np.empty((k, n), np.float32), np.empty((TAGS, n), np.float32)
         i, f, o, g, gates = z[:k], z[k : 2 * k], z[2 * k : 3 * k], z[3 * k :], z[: 3 * k]
-        for t in range(len(codes)) if d == "f" else reversed(range(len(codes))):
-            np.take(table, codes[t], axis=1, out=z, mode="clip")
+        both = z.view(np.complex64)
+        for t in range(len(pairs)) if d == "f" else reversed(range(len(pairs))):
+            np.take(table, pairs[t], axis=1, out=both, mode="clip")
             np.matmul(u, h, out=r)
             z += r
             np.tanh(z, out=z)
@@ -222,26 +225,57 @@ class Tagger:
     def stirred(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Which columns of codes (steps x windows) have a best tag path other than "outside" throughout, and the emissions of
         these windows (windows x steps x tags)."""
-        codes = codes.astype(np.intp)
+        maybe, e = self.suspected(codes)
+        hot = self.beaten(e)
+        return maybe[hot], e[hot]
+
+    def suspected(self, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The same of all columns that a bound does not clear; `beaten` tells which of them have such a path."""
         steps, n = codes.shape
-        e = np.empty((steps, TAGS, n), np.float32)
-        self._sweep(codes, "b", e)
-        self._sweep(codes, "f", e)
-        hot = self._beaten(e)
-        return hot, np.take(e, hot, axis=2).transpose(2, 0, 1)
-
-    def _beaten(self, e: np.ndarray) -> np.ndarray:
-        """Places of the windows (emissions steps x tags x windows) whose best path is not the one outside throughout."""
+        if n % 2:
+            codes = np.column_stack([codes, np.zeros(steps, codes.dtype)])
+        pairs = codes[:, 0::2].astype(np.intp) * SYMBOLS + codes[:, 1::2]
+        e = np.empty((steps, TAGS, codes.shape[1]), np.float32)
+        self._sweep(pairs, "b", e)
+        self._sweep(pairs, "f", e)
+        maybe = np.flatnonzero(self._doubtful(e)[:n])
+        return maybe, np.take(e, maybe, axis=2).transpose(2, 0, 1)
+
+    def _doubtful(self, e: np.ndarray, margin: float = 0.1) -> np.ndarray:
+        """Windows in which some path may beat the one outside throughout, told by a bound: the best lead of any path over that
+        one where all kinds count as one, with the best emission and transition among them at each step. Where it stays
+        below -margin, which is far more than rounding adds up to, no path of the window wins."""
+        move, n = self.p["T"] + _STEP, e.shape[2]
+        gain = (move[:, 1:].max(axis=0) - move[0, 0])[:, None].astype(np.float32)
+        out = np.float32(move[1:, 0].max() - move[0, 0])
+        x, begin, inside = np.empty((TAGS - 1, n), np.float32), np.empty(n, np.float32), np.empty(n, np.float32)
+        lead, gone = np.maximum.reduce(e[0, 1::2], axis=0) - e[0, 0], np.full(n, -np.inf, np.float32)  # still within a span, and out again
+        for t in range(1, len(e)):
+            np.add(e[t, 1:], gain, out=x)
+            np.maximum.reduce(x[0::2], axis=0, out=begin)
+            np.maximum.reduce(x[1::2], axis=0, out=inside)
+            inside += lead
+            begin += np.maximum(lead, 0)
+            lead += out
+            np.maximum(gone, lead, out=gone)
+            np.maximum(begin, inside, out=lead)
+            lead -= e[t, 0]
+        return np.maximum(gone, lead) > -margin
+
+    def beaten(self, e: np.ndarray) -> np.ndarray:
+        """Places of the windows (emissions windows x steps x tags) whose best path is not the one outside throughout."""
+        e = np.ascontiguousarray(e.transpose(1, 2, 0))
         steps, _, n = e.shape
         move, into = self.p["T"], [0, *range(1, TAGS, 2)]
-        wide = np.ascontiguousarray(move[:, into])[:, :, None]
+        wide = [np.ascontiguousarray(move[:, [j]]) for j in into]
         begun, within = move[range(1, TAGS, 2), range(2, TAGS, 2)][:, None], move[range(2, TAGS, 2), range(2, TAGS, 2)][:, None]
         best, new = e[0] + _FIRST[:, None], np.empty((TAGS, n), np.float32)
-        x, y, z = np.empty((TAGS, len(into), n), np.float32), np.empty((len(into), n), np.float32), np.empty((len(KINDS), n), np.float32)
+        x, y, z = np.empty((TAGS, n), np.float32), np.empty((len(into), n), np.float32), np.empty((len(KINDS), n), np.float32)
         quiet = best[0].copy()
         for t in range(1, steps):
-            np.add(best[:, None, :], wide, out=x)
-            np.max(x, axis=0, out=y)
+            for w, into_one in zip(wide, y, strict=True):
+                np.add(best, w, out=x)
+                np.maximum.reduce(x, axis=0, out=into_one)
             new[0], new[1::2] = y[0], y[1:]
             np.add(best[1::2], begun, out=new[2::2])
             np.add(best[2::2], within, out=z)

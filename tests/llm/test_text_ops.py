@@ -780,3 +780,20 @@ def test_first_pass_of_the_tagger_gives_paths_and_emissions():
     assert np.allclose(e, m.emissions(ids)[0][hot], atol=1e-3)
     again, sure = m.decoded(e)
     assert (again == path[hot]).all() and np.allclose(sure, post[hot], atol=1e-3) and sure.max() <= 1 + 1e-9
+
+
+def test_a_bound_clears_quiet_windows_and_no_others():
+    some = 0
+    for seed in (1, 2, 3):
+        for calm in np.arange(-2, 5, 0.25):
+            r = np.random.default_rng(seed)
+            m = tagger.Tagger(seed=seed)
+            m.p["O"], m.p["T"] = m.p["O"] * 15, r.normal(size=m.p["T"].shape).astype(np.float32) * 0.5
+            m.p["o"][0] = calm
+            ids = r.integers(0, tagger.SYMBOLS, (101, 40))  # an odd number, as windows are taken two by two
+            want = np.flatnonzero(m.decode(ids)[0].any(axis=1))
+            maybe, e = m.suspected(np.ascontiguousarray(ids.T).astype(np.uint8))
+            assert set(want) <= set(maybe) and maybe[m.beaten(e)].tolist() == want.tolist()
+            assert np.allclose(e, m.emissions(ids)[0][maybe], atol=1e-3)
+            some += 0 < len(want) <= len(maybe) < len(ids)
+    assert some
