@@ -8,11 +8,11 @@ import duckdb
 import pytest
 from pyspark.sql import functions as F
 
-from snapbracket import experiments, functions, plans, queries, segment, spath
-from snapbracket.intervals import expand, from_events
-from snapbracket.model import DAY, Grid
+from snapbracket import experiments, functions, nearby, plans, queries, segment, spath
+from snapbracket.intervals import expand, from_events, merged
+from snapbracket.model import DAY, Grid, Series
 from snapbracket.sources import series, snapshots
-from snapbracket.sources.tables import load
+from snapbracket.sources.tables import GRIDS, load, trade_edges
 from snapbracket.streaming import archive
 
 SF = "/root/testdata/sf0.001"
@@ -199,6 +199,63 @@ def test_large_hulls_take_no_rounds_where_few_edges_are_near(spark, monkeypatch)
     assert {(r["qid"], r["snap"], r["dist"]) for r in got} == {(0, k, 6 if k < 4 else 5) for k in range(8)} | {(1, k, None) for k in range(8)}
 
 
+@pytest.mark.parametrize(("width", "alpha"), [(60, 0.9), (1, 0.999)])
+def test_search_ends_with_the_members_where_the_core_has_no_path(spark, monkeypatch, width, alpha):
+    runs = [(k, (k + 1) % 300, 0, 7) for k in range(300)] + [(1000, 0, 0, 3), (1000, 10, 4, 7), (2000, 20, 0, 3), (3000, 3001, 0, 7)]
+    both = spark.createDataFrame(runs + [(b, a, x, y) for a, b, x, y in runs], "src long, dst long, first int, last int")
+    s = Series("ring", merged(both).persist(), 8, True)
+    segments = segment.segment_series(s, alpha)
+    assert segments.count() == (1 if width == 60 else 2)
+    q = spark.createDataFrame([(0, 1000, 5), (1, 2000, 25), (2, 25, 2000), (3, 1000, 3000), (4, 7, 9)], "qid int, u long, v long")
+    monkeypatch.setattr(nearby, "ASK_ROWS", 0)
+    monkeypatch.setattr(nearby, "WIDTH", width)
+    near = {tuple(r)[:2]: r["count"] for r in nearby.crossed(s, q, segments).groupBy("qid", "segment_id").count().collect()}
+    assert near[0, 0] < 60 and near[1, 0] < 60 and near[4, 0] < 60
+    rows = lambda how: sorted(tuple(r) for r in spath.bracketed_shortest_paths(s, q, segments=segments, strategy=how).select("qid", "snap", "dist", "path").collect())
+    got = rows("nearby")
+    assert got == rows("local")
+    assert [r[2] for r in got] == [6] * 8 + ([6] * 4 + [None] * 4) * 2 + [None] * 8 + [2] * 8
+
+
+def test_runs_are_merged_in_one_pass(spark):
+    rows = [(a * 7 % 5, 9, a * 13 % 40, a * 13 % 40 + a % 4) for a in range(60)] + [(1, 1 << 40, 0, 3), (1, 1 << 40, 4, 4), (-1, 2, 6, 9), (-1, 2, 0, 2)]
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "3")
+    try:
+        m = merged(spark.createDataFrame(rows, "src long, dst long, first int, last int"))
+        assert "Window" not in m._jdf.queryExecution().toString()
+        got = {}
+        for r in m.orderBy("src", "dst", "first").collect():
+            got.setdefault((r["src"], r["dst"]), []).append((r["first"], r["last"], r["prev_last"], r["w"]))
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    want = {}
+    for a, b, x, y in rows:
+        want.setdefault((a, b), set()).update(range(x, y + 1))
+    for e, at in want.items():
+        assert {i for x, y, *_ in got[e] for i in range(x, y + 1)} == at
+        assert all(y + 1 not in at and before == (got[e][k - 1][1] if k else -1) and w == 1 for k, (_, y, before, w) in enumerate(got[e]))
+    assert got.keys() == want.keys()
+
+
+def test_pairs_are_ranked_by_more_than_one_task(spark):
+    s = experiments._kept(series(spark, SF, "trade"))
+    q = spath.query_pairs(s, 10)
+    assert "SinglePartition" not in q._jdf.queryExecution().toString()
+    v = sorted(r["src"] for r in s.intervals.select("src").distinct().collect())
+    want = [(j, v[37 * j % len(v)], v[(53 * j + 11) % len(v)]) for j in range(10)]
+    assert sorted(map(tuple, q.collect())) == [x for x in want if x[1] != x[2]]
+    assert spath.query_pairs(Series("none", s.intervals.where("src < 0"), s.n, True), 3).isEmpty()
+
+
+@pytest.mark.parametrize("name", ["trade", "trade90"])
+def test_orders_off_the_grid_are_not_joined(spark, name):
+    g = GRIDS[name]
+    dated, every = trade_edges(spark, SF, g), trade_edges(spark, SF)
+    assert 0 < dated.count() < every.count() / 3
+    rows = lambda d: sorted(map(tuple, from_events(name, d, g, True).intervals.collect()))
+    assert rows(dated) == rows(every)
+
+
 def test_symmetric_series_has_the_runs_of_both_arcs(spark):
     d = spark.createDataFrame([(1, 2, 0), (2, 1, 1), (1, 2, 5), (3, 3, 0), (None, 4, 0), (5, 4, 2)], "src long, dst long, t long")
     for weighted in (False, True):
